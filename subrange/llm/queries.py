@@ -15,7 +15,31 @@ def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup_lines(docs).select("doc_id", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
 
 
-QUERIES = {"op2_line_dedup": op2_line_dedup}
+def op3_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.secrets import scan_secrets
+
+    docs = tables(spark, sf_dir, "documents").select("doc_id", "text")
+    return scan_secrets(docs).drop("text")
+
+
+def op5_hilbert_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.sharding import hilbert_shards
+
+    docs = tables(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
+    return hilbert_shards(docs).withColumn("grown_shard", F.lit(None).cast("int"))
+
+
+def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.decontaminate import find_benchmark
+
+    docs = tables(spark, sf_dir, "documents").select("doc_id", "text")
+    found = find_benchmark(docs, tables(spark, sf_dir, "benchmark"))
+    n_items = F.size("item_ids").cast("long").alias("n_items")
+    digest = F.sha2(F.array_join("item_ids", ","), 256).alias("items_sha256")
+    return found.select("doc_id", "n_words", "n_hit", n_items, digest, "contaminated")
+
+
+QUERIES = {f.__name__: f for f in (op2_line_dedup, op3_secrets, op5_hilbert_shards, op9_decontaminate)}
 
 ORACLES = {
     "op2_line_dedup": r"""
@@ -35,4 +59,27 @@ flagged AS (
 SELECT doc_id, count(*) AS n_lines, count(*) FILTER (WHERE gone) AS n_dropped,
        sha256(coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (WHERE NOT gone), '')) AS kept_sha256
 FROM flagged GROUP BY doc_id""",
+    "op9_decontaminate": r"""
+WITH dw AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+           '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda w: w <> '') AS w FROM documents),
+bw AS (
+  SELECT item_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+           '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda w: w <> '') AS w FROM benchmark),
+pats AS (
+  SELECT DISTINCT item_id, array_to_string(w[i : i + least(len(w), 13) - 1], ' ') AS pat, least(len(w), 13) AS n
+  FROM (SELECT item_id, w, unnest(range(1, greatest(len(w) - 12, 1) + 1)) AS i FROM bw WHERE len(w) > 0)),
+lens AS (SELECT DISTINCT n FROM pats),
+wins AS (
+  SELECT doc_id, i, n, array_to_string(w[i : i + n - 1], ' ') AS pat
+  FROM (SELECT doc_id, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM dw, lens WHERE len(w) >= n)),
+occ AS (SELECT doc_id, i, wins.n, item_id FROM wins JOIN pats ON wins.pat = pats.pat AND wins.n = pats.n),
+hit AS (SELECT doc_id, count(DISTINCT k) AS n_hit FROM (SELECT doc_id, unnest(range(i, i + n)) AS k FROM occ) GROUP BY doc_id),
+items AS (
+  SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS ids
+  FROM (SELECT DISTINCT doc_id, CAST(item_id AS VARCHAR) AS item FROM occ) GROUP BY doc_id)
+SELECT dw.doc_id, len(w) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items,
+       sha256(coalesce(ids, '')) AS items_sha256,
+       coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
+FROM dw LEFT JOIN hit ON dw.doc_id = hit.doc_id LEFT JOIN items ON dw.doc_id = items.doc_id""",
 }
