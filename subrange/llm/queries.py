@@ -39,7 +39,27 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_hit", n_items, digest, "contaminated")
 
 
-QUERIES = {f.__name__: f for f in (op2_line_dedup, op3_secrets, op5_hilbert_shards, op9_decontaminate)}
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.language_id import fit_languages, identify_languages, training_rows
+
+    docs = tables(spark, sf_dir, "documents")
+    model = fit_languages(training_rows(docs).select("doc_id", "text", "lang"))
+    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    found = identify_languages(docs.select("doc_id", "text"), model)
+    return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "rejected")
+
+
+def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.sentencepiece import decode, encode, load_vocabulary
+
+    vocabulary = load_vocabulary()
+    docs = tables(spark, sf_dir, "documents").select("doc_id", "text")
+    both = decode(encode(docs, vocabulary), vocabulary)
+    exact = F.col("decoded") == F.coalesce("text", F.lit(""))
+    return both.select("doc_id", F.size("ids").cast("long").alias("n_pieces"), F.xxhash64("ids").alias("ids_hash"), exact.alias("exact"))
+
+
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op9_decontaminate)}
 
 ORACLES = {
     "op2_line_dedup": r"""
