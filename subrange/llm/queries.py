@@ -59,7 +59,13 @@ def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.select("doc_id", F.size("ids").cast("long").alias("n_pieces"), F.xxhash64("ids").alias("ids_hash"), exact.alias("exact"))
 
 
-QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op9_decontaminate)}
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.quality import judge_quality
+
+    return judge_quality(tables(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op9_decontaminate, op10_quality_rules)}
 
 ORACLES = {
     "op2_line_dedup": r"""
