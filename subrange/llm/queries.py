@@ -65,7 +65,13 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge_quality(tables(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op9_decontaminate, op10_quality_rules)}
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.pii import find_pii
+
+    return find_pii(tables(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
+
+
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op7_pii, op9_decontaminate, op10_quality_rules)}
 
 ORACLES = {
     "op2_line_dedup": r"""
