@@ -71,7 +71,13 @@ def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_pii(tables(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
 
 
-QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op7_pii, op9_decontaminate, op10_quality_rules)}
+def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.similar import jaccard_components
+
+    return jaccard_components(tables(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op6_jaccard_join, op7_pii, op9_decontaminate, op10_quality_rules)}
 
 ORACLES = {
     "op2_line_dedup": r"""
