@@ -77,7 +77,14 @@ def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(tables(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op6_jaccard_join, op7_pii, op9_decontaminate, op10_quality_rules)}
+def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subrange.llm.substrings import dedup_substrings
+
+    docs = tables(spark, sf_dir, "documents").select("doc_id", "text")
+    return dedup_substrings(docs).select("doc_id", "n_words", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
+
+
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_line_dedup, op3_secrets, op4_sentencepiece, op5_hilbert_shards, op6_jaccard_join, op7_pii, op8_substring_dedup, op9_decontaminate, op10_quality_rules)}
 
 ORACLES = {
     "op2_line_dedup": r"""
