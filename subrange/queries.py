@@ -663,3 +663,5 @@ def measure_answer_check(spark, sf_dir):
 def measure_error_breakdown(spark, sf_dir):
     s = Setting(spark, sf_dir)
     return _round_all(ME.error_breakdown(s.scored, s.queries.where("part = 'test'"), s.pivots, s.ids, s.cfg), ())
+
+from subrange import surroundings  # noqa: E402, F401  the entries of the operators around search

@@ -14,9 +14,10 @@ from subrange.operators.search import multipivot_join
 
 
 def replay(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
-    """A table's files as a stream, ``files`` a batch."""
+    """A table's files as a stream, ``files`` a batch. The path may name a folder or one file:
+    as a pattern it is taken either way."""
     schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(f"{path[:-1]}[{path[-1]}]")
 
 
 def drain(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
