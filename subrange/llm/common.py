@@ -112,20 +112,26 @@ def word_spans(data: np.ndarray, offs: np.ndarray, table: np.ndarray) -> tuple[n
     return starts, ends, np.searchsorted(offs, starts, "right") - 1
 
 
-class _Powers:
-    """Powers of the hash base and of its inverse, grown on demand."""
+class Powers:
+    """Powers of the hash base and of its inverse, grown on demand; pickled without them, so
+    that what has been computed on the driver doesn't travel with every task."""
 
-    up = np.ones(1, np.uint64)
-    down = np.ones(1, np.uint64)
+    def __init__(self):
+        self.up = self.down = np.ones(1, np.uint64)
 
+    def __reduce__(self):
+        return Powers, ()
 
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_Powers.up) < n:
-        for name, base in (("up", _MUL), ("down", _INV)):
-            a = np.full(max(n, CHUNK_BYTES + 1), base, np.uint64)
-            a[0] = 1
-            setattr(_Powers, name, np.multiply.accumulate(a))
-    return _Powers.up[:n], _Powers.down[:n]
+    def first(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(self.up) < n:
+            for name, base in (("up", _MUL), ("down", _INV)):
+                a = np.full(max(n, CHUNK_BYTES + 1), base, np.uint64)
+                a[0] = 1
+                setattr(self, name, np.multiply.accumulate(a))
+        return self.up[:n], self.down[:n]
+
+
+POWERS = Powers()
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -139,7 +145,7 @@ def mix(h: np.ndarray) -> np.ndarray:
 
 def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """A 64-bit hash of each span's bytes, the same wherever the span lies."""
-    up, down = powers(len(data) + 1)
+    up, down = POWERS.first(len(data) + 1)
     sums = np.zeros(len(data) + 1, np.uint64)
     np.cumsum((data + np.uint64(1)) * up[:-1], out=sums[1:])
     return mix((sums[ends] - sums[starts]) * down[starts])
