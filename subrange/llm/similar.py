@@ -37,7 +37,7 @@ from subrange.llm import common as C
 SKETCH_BITS, SKETCH_ROWS, SKETCH_PARTS = 20, 2, 32
 MOST_MATCHES = 6
 VERIFY_COST = 8.0
-PARITY_BITS = 1024
+PARITY_BITS, FOLDED = 1024, 8
 
 
 def token_sets(batch: pa.RecordBatch, k: int):
@@ -145,66 +145,81 @@ def _prefixes(docs: DataFrame, k: int, percent: int, sketch: np.ndarray) -> Data
     return docs.mapInArrow(run, "id long, n long, cls binary, matches int, parity array<long>, tokens array<long>")
 
 
-def _shared_tokens(classes: DataFrame) -> DataFrame:
-    """(cls, share, token): prefix tokens that may lie in two classes' prefixes."""
-    wide = classes.select("cls", "tokens")
+def folded(parity: np.ndarray) -> np.ndarray:
+    """Rows of parities in FOLDED words: cells that coincide add up."""
+    return np.bitwise_xor.reduce(parity.reshape(len(parity), -1, FOLDED), axis=1)
 
-    def values(batch):
-        yield np.asarray(batch.column(0).flatten(), np.int64).view(np.uint64)
 
-    packed = C.twice_filter(values, wide.select("tokens"), C.filter_bits(wide, per_byte=1.0))
-    twice = classes.sparkSession.sparkContext.broadcast(packed)
-    schema = pa.schema([("cls", pa.binary()), ("share", pa.float64()), ("token", pa.int64())])
+PARITIES = [f"f{i}" for i in range(FOLDED)]
 
-    def keep(batches):
-        for batch in batches:
-            lists = batch.column(1)
-            flat = np.asarray(lists.flatten(), np.int64)
-            row = np.repeat(np.arange(len(lists)), np.asarray(lists.value_lengths(), np.int64))
-            hit = C.suspected(twice.value, flat.view(np.uint64))
-            total = np.bincount(row, minlength=len(lists))
-            share = np.bincount(row[hit], minlength=len(lists)) / np.maximum(total, 1)
-            at = pa.array(row[hit])
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(at), pa.array(share[row[hit]]), pa.array(flat[hit])], schema=schema)
 
-    return wide.mapInArrow(keep, "cls binary, share double, token long")
+def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
+    """(cls, n, matches, size, share, f0, ..., token): prefix tokens that may lie in the prefixes
+    of two classes of like sizes, each with all that decides about a pair. A token stands
+    twice, with the class's size step and the next: linked sets differ by one step at most, so
+    they have keys in common, and tokens shared by sets of unlike sizes are left out."""
+    wide = classes.select("cls", "n", "matches", "parity", "tokens")
+    width = float(np.log(100 / percent)) + 1e-9 if percent < 100 else 1.0
 
+    def keys(batch):
+        """(row, size step of each row, key) of both keys of every token."""
+        lists = batch.column(batch.schema.get_field_index("tokens"))
+        flat = np.asarray(lists.flatten(), np.int64).view(np.uint64)
+        row = np.repeat(np.arange(len(lists)), np.asarray(lists.value_lengths(), np.int64))
+        step = np.floor(np.log(np.maximum(np.asarray(batch.column(batch.schema.get_field_index("n")), np.float64), 1)) / width).astype(np.int64)
+        both = [C.mix(flat ^ C.mix((step[row] + i).view(np.uint64))) for i in (0, 1)]
+        return np.concatenate([row, row]), step, np.concatenate(both)
 
-def _pair_key(cls8: np.ndarray, ids: np.ndarray) -> np.ndarray:
-    return C.mix(cls8 ^ C.mix(ids.view(np.uint64)))
+    def values(batch):
+        if batch.num_rows:
+            yield keys(batch)[2]
 
+    packed = C.twice_filter(values, wide.select("n", "tokens"), C.filter_bits(wide, per_byte=2.0))
+    twice = classes.sparkSession.sparkContext.broadcast(packed)
+    names = ["cls", "n", "matches", "size", "share", *PARITIES, "token"]
 
-def _sets(docs: DataFrame, needed: DataFrame, k: int) -> DataFrame:
-    """(cls, tokens as bytes) of each class in ``needed`` (cls, rep), from its representative."""
+    def keep(batches):
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            row, step, key = keys(batch)
+            hit = C.suspected(twice.value, key)
+            total = np.bincount(row, minlength=batch.num_rows)
+            share = np.bincount(row[hit], minlength=batch.num_rows) / np.maximum(total, 1)
+            odd = folded(np.asarray(batch.column(3).flatten(), np.int64).reshape(batch.num_rows, -1))
+            own = row[hit]
+            at = pa.array(own)
+            cols = [batch.column(i).take(at) for i in range(3)] + [pa.array(step[own]), pa.array(share[own])]
+            cols += [pa.array(np.ascontiguousarray(odd[own, i])) for i in range(FOLDED)] + [pa.array(C.as_long(key[hit]))]
+            yield pa.RecordBatch.from_arrays(cols, names=names)
+
+    return wide.mapInArrow(keep, f"cls binary, n long, matches int, size long, share double, {', '.join(f'{f} long' for f in PARITIES)}, token long")
+
+
+def _sets(docs: DataFrame, pairs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
+    """(cls, set) of each class in ``pairs``: the tokens of its representative, as bytes. Only
+    documents whose id a broadcast filter holds are cut into words again."""
+    needed = C.stored(pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct().join(classes.select("cls", "rep"), "cls"), "needed")
 
     def values(batch):
-        if batch.num_rows:
-            cls8 = np.frombuffer(b"".join(x[:8] for x in batch.column(0).to_pylist()), np.uint64)
-            yield np.repeat(_pair_key(cls8, np.asarray(batch.column(1).fill_null(0), np.int64)), 2)
+        yield np.repeat(C.mix(np.asarray(batch.column(0).fill_null(0), np.int64).view(np.uint64)), 2)
 
-    packed = C.twice_filter(values, needed.select("cls", "rep"), C.filter_bits(needed, per_byte=1.0))
+    packed = C.twice_filter(values, needed.select("rep"), C.filter_bits(needed, per_byte=1.0))
     wanted = docs.sparkSession.sparkContext.broadcast(packed)
-    schema = pa.schema([("cls", pa.binary()), ("set", pa.binary())])
+    schema = pa.schema([("id", pa.int64()), ("cls", pa.binary()), ("set", pa.binary())])
 
     def run(batches):
         for batch in batches:
             ids = np.asarray(batch.column(0).fill_null(0), np.int64)
-            out: list[tuple[bytes, bytes]] = []
-            size = 0
-            for i, tokens in token_sets(batch, k):
-                if not len(tokens):
-                    continue
-                cls = set_digest(tokens)
-                key = _pair_key(np.frombuffer(cls[:8], np.uint64), ids[i : i + 1])
-                if C.suspected(wanted.value, key)[0]:
-                    out.append((cls, tokens.tobytes()))
-                    size += 8 * len(tokens)
-                    if size > 4 << 20:
-                        yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in out], pa.binary()) for j in (0, 1)], schema=schema)
-                        out, size = [], 0
-            yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in out], pa.binary()) for j in (0, 1)], schema=schema)
-
-    found = docs.mapInArrow(run, "cls binary, set binary")
+            some = np.flatnonzero(C.suspected(wanted.value, C.mix(ids.view(np.uint64))))
+            for first in range(0, len(some), 500):
+                part = batch.take(pa.array(some[first : first + 500]))
+                found = [(i, t) for i, t in token_sets(part, k) if len(t)]
+                at = pa.array([i for i, _ in found], pa.int64())
+                yield pa.RecordBatch.from_arrays([part.column(0).take(at), pa.array([set_digest(t) for _, t in found], pa.binary()), pa.array([t.tobytes() for _, t in found], pa.binary())], schema=schema)
+
+    found = docs.mapInArrow(run, "id long, cls binary, set binary")
+    found = found.join(needed.select("cls", "rep"), "cls").where(F.col("id").eqNullSafe(F.col("rep")))
     return found.groupBy("cls").agg(F.any_value("set").alias("set"))
 
 
@@ -253,38 +268,52 @@ def components(edges: DataFrame) -> DataFrame:
     return e.select(F.col("a").alias("node"), F.col("b").alias("root")).union(e.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
-def _may_link(x: str, y: str, percent: int):
+def _may_link(x: str, y: str, percent: int, odd: list[str] | None = None):
     """Whether sizes and parities of two classes allow the link."""
     n, m = F.col(f"{x}n"), F.col(f"{y}n")
-    differ = sum((F.bit_count(F.get(f"{x}parity", i).bitwiseXOR(F.get(f"{y}parity", i))) for i in range(PARITY_BITS // 64)), F.lit(0))
+    if odd:
+        cells = [F.col(f"{x}{f}").bitwiseXOR(F.col(f"{y}{f}")) for f in odd]
+    else:
+        cells = [F.get(f"{x}parity", i).bitwiseXOR(F.get(f"{y}parity", i)) for i in range(PARITY_BITS // 64)]
+    differ = sum((F.bit_count(c) for c in cells), F.lit(0))
     return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * differ <= (100 - percent) * (n + m))
 
 
+COMPONENT_BYTES = 32 << 20
+
+
 def _candidates(tokens: DataFrame, facts: DataFrame, comp: DataFrame | None, percent: int, hubs: int | None) -> DataFrame:
     """Pairs (a, b) to verify among classes that share a prefix token and aren't connected yet:
     with ``hubs`` one hub a class, chosen by that round's order; else every pair that shares
     as many tokens as its prefixes ask for."""
-    t = tokens.select("token", "cls", "share")
-    if comp is not None:
-        t = t.join(comp.withColumnRenamed("node", "cls"), "cls", "left").withColumn("comp", F.coalesce("root", "cls")).drop("root")
+    t = tokens
+    if comp is not None:  # classes that have links: broadcast while they measure little
+        own = C.broadcast_if(comp.withColumnRenamed("node", "cls"), comp.count() * 64, COMPONENT_BYTES)
+        t = t.join(own, "cls", "left").withColumn("comp", F.coalesce("root", "cls")).drop("root")
     else:
         t = t.withColumn("comp", F.col("cls"))
     order = F.struct("share", "cls") if hubs == 0 else F.struct(F.xxhash64("cls", F.lit(hubs or 0)), F.col("cls"))
-    groups = t.groupBy("token").agg(F.max_by("cls", order).alias("hub"), F.max_by("comp", order).alias("hub_comp"), (F.min("comp") != F.max("comp")).alias("open")).where("open").drop("open")
+    hub = F.struct("cls", "n", "comp", *PARITIES)
+    groups = t.groupBy("token").agg(F.max_by(hub, order).alias("h"), (F.min("comp") != F.max("comp")).alias("open")).where("open")
     if hubs is not None:
-        near = t.join(groups, "token").where("comp != hub_comp").groupBy("cls", "hub").agg(F.count("*").alias("c"))
-        of_hub = facts.select(F.col("cls").alias("hub"), F.col("n").alias("h_n"), F.col("parity").alias("h_parity"))
-        near = near.join(facts.select("cls", F.col("n").alias("c_n"), F.col("parity").alias("c_parity")), "cls").join(of_hub, "hub").where(_may_link("c_", "h_", percent))
-        best = near.groupBy("cls").agg(F.max_by("hub", F.struct("c", "hub")).alias("hub"))
-        return best.select(F.least("cls", "hub").alias("a"), F.greatest("cls", "hub").alias("b")).distinct()
-    t = C.stored(t.join(groups.select("token"), "token").join(facts, "cls"), "open-tokens")
-    x, y = (t.select("token", *[F.col(c).alias(f"{s}_{c}") for c in ("cls", "n", "comp", "matches", "parity")]) for s in "xy")
-    pairs = x.join(y, (x.token == y.token) & (F.col("x_cls") < F.col("y_cls")) & (F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
-    counted = pairs.groupBy(F.col("x_cls").alias("a"), F.col("y_cls").alias("b")).agg(F.count("*").alias("c"), F.min(F.least("x_matches", "y_matches")).alias("least"))
-    return counted.where("c >= least").select("a", "b")
-
-
-def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id", hub_rounds: int = 2) -> DataFrame:
+        groups = groups.select("token", *[F.col(f"h.{c}").alias(f"y_{c}") for c in ("cls", "n", "comp", *PARITIES)])
+        x = t.select("token", *[F.col(c).alias(f"x_{c}") for c in ("cls", "n", "comp", *PARITIES)])
+        near = x.join(groups, "token").where((F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent, PARITIES))
+        near = near.groupBy("x_cls", "y_cls").agg(F.count("*").alias("c"))
+        best = near.groupBy("x_cls").agg(F.max_by("y_cls", F.struct("c", "y_cls")).alias("y_cls"))
+        pairs = best.select(F.least("x_cls", "y_cls").alias("a"), F.greatest("x_cls", "y_cls").alias("b")).distinct()
+    else:
+        x, y = (t.select("token", *[F.col(c).alias(f"{s}_{c}") for c in ("cls", "n", "comp", "matches", "size", *PARITIES)]) for s in "xy")
+        met = x.join(y, (x.token == y.token) & (F.col("x_cls") < F.col("y_cls")) & (F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent, PARITIES))
+        counted = met.groupBy(F.col("x_cls").alias("a"), F.col("y_cls").alias("b")).agg(F.count("*").alias("c"), F.min(F.least("x_matches", "y_matches") * (2 - F.abs(F.col("x_size") - F.col("y_size")))).alias("least"))
+        pairs = counted.where("c >= least").select("a", "b")
+    pairs = C.stored(pairs, "near-pairs")
+    x, y = (facts.select(F.col("cls").alias(c), F.col("n").alias(f"{c}_n"), F.col("parity").alias(f"{c}_parity")) for c in "ab")
+    some = C.broadcast_if(pairs, pairs.count() * 64, COMPONENT_BYTES)
+    return x.join(some, "a").join(y, "b").where(_may_link("a_", "b_", percent)).select("a", "b")
+
+
+def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id", hub_rounds: int = 1) -> DataFrame:
     """(id, n_shingles, component_id) of every row: the size of its set and the smallest id
     among the documents that links reach, itself included."""
     docs = docs.select(F.col(id_col).cast("long").alias("id"), "text")
@@ -292,18 +321,15 @@ def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: s
     full = rows.where("n > 0")
     classes = full.groupBy("cls").agg(F.min("id").alias("rep"), F.any_value("n").alias("n"), F.any_value("matches").alias("matches"), F.any_value("parity").alias("parity"), F.any_value("tokens").alias("tokens"))
     classes = C.stored(classes, "classes")
-    tokens = C.stored(_shared_tokens(classes), "shared-tokens")
-    more = tokens.groupBy("token").agg(F.count("*").alias("c")).where("c > 1").select("token")
-    tokens = C.stored(tokens.join(more, "token"), "paired-tokens")
-    needed = C.stored(tokens.select("cls").distinct().join(classes.drop("tokens"), "cls"), "needed")
-    facts = needed.select("cls", "n", "matches", "parity")
-    sets = C.stored(_sets(docs, needed, k), "sets")
+    tokens = C.stored(_shared_tokens(classes, percent), "shared-tokens")
+    facts = classes.select("cls", "n", "matches", "parity")
     comp = tried = None
     for r in [*range(hub_rounds), None]:
         pairs = _candidates(tokens, facts, comp, percent, r)
         if tried is not None:
             pairs = pairs.join(tried.select("a", "b"), ["a", "b"], "left_anti")
-        done = C.stored(verified(pairs, sets, percent), "verified")
+        pairs = C.stored(pairs, "pairs")
+        done = C.stored(verified(pairs, C.stored(_sets(docs, pairs, classes, k), "sets"), percent), "verified")
         tried = done if tried is None else tried.union(done)
         comp = C.stored(components(tried.where("linked").select("a", "b")), "components")
     named = classes.select("cls", "rep").join(comp.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
@@ -316,6 +342,11 @@ def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: s
 def one_of_each(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id") -> DataFrame:
     """``docs`` with one document of each component left, that of the smallest id; of rows that
     share id and text one stays. Documents without words all stay."""
-    found = jaccard_components(docs, k, percent, id_col)
-    go = found.where((F.col("n_shingles") > 0) & (F.col(id_col) != F.col("component_id"))).select(F.col(id_col).alias("_go")).distinct()
-    return docs.join(go, F.col(id_col).cast("long") == F.col("_go"), "left_anti")
+    found = C.stored(jaccard_components(docs, k, percent, id_col).where("n_shingles > 0"), "similar")
+    go = found.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_go")).distinct()
+    own = F.col(id_col).cast("long") == F.col("_go")
+    kept = docs.join(C.broadcast_if(go, found.count() * 16, COMPONENT_BYTES), own, "left_anti")
+    twice = found.groupBy(F.col(id_col).alias("_go")).count().where("count > 1").select("_go")
+    if twice.isEmpty():
+        return kept
+    return kept.join(twice, own, "left_anti").unionByName(kept.join(twice, own, "left_semi").dropDuplicates([id_col, "text"]))
