@@ -21,6 +21,7 @@ COLUMNS = ("experiment", "vectors", "setting", "n_objects", "est_share", "act_sh
 def row(spark: SparkSession, name: str, vectors: str, setting: str, s: Setting, pages: bool = False) -> DataFrame:
     """Estimated and actual pruning power as shares of the other objects, the product of single
     pivots' shares, and mean candidates, answers and pages of a test query."""
+    s.store()
     n = s.objects.count()
     train, test = s.queries.where("part = 'train'"), s.queries.where("part = 'test'")
     pp = CM.pruning_power(CM.statistics(s.scored, train, s.pivots, s.cfg), n, s.m)

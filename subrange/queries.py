@@ -6,6 +6,7 @@ for another engine beside them. Doubles are rounded to 6 places where they are c
 
 from __future__ import annotations
 
+import atexit
 import math
 import uuid
 from collections.abc import Callable
@@ -70,6 +71,16 @@ class Setting:
         self.queries = W.make_queries(self.objects, count, kmin, kmax, mu, sigma)
         self.m = len(self.pivots)
 
+    def store(self) -> Setting:
+        """Scores and queries written and read back, for what uses them many times."""
+        spark = self.scored.sparkSession
+        for name in ("scored", "queries"):
+            path = _scratch(spark, name)
+            getattr(self, name).write.parquet(path)
+            setattr(self, name, spark.read.parquet(path))
+        self.objects = self.scored.select("obj_id", *dim_cols(self.cfg.n))
+        return self
+
 
 def long_scores(scored: DataFrame, m: int, fields=("lo", "hi")) -> DataFrame:
     each = F.array(*[F.struct(F.lit(i).alias("piv_no"), *[F.col(f"p{i}_{f}").alias(f) for f in fields]) for i in range(m)])
@@ -291,7 +302,17 @@ def knn_subspace(spark, sf_dir):
 
 def _scratch(spark: SparkSession, name: str) -> str:
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or "file:///tmp/subrange-shared"
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    atexit.register(_remove, spark, path)
+    return path
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    try:
+        p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+    except Exception:  # the session has ended
+        pass
 
 
 @entry("search_stored_index", _answer())
@@ -526,6 +547,7 @@ class PoolSetting(Setting):
 
     def __init__(self, spark, sf_dir, objective: str = "pp", **more):
         super().__init__(spark, sf_dir, m=POOL, **more)
+        self.store()
         self.n = self.objects.count()
         if objective == "joint":
             self.table = CM.joint_table(self.scored, _train(self), self.pivots, self.cfg, self.n)
