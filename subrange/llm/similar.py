@@ -175,7 +175,16 @@ def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
             yield keys(batch)[2]
 
     packed = C.twice_filter(values, wide.select("n", "tokens"), C.filter_bits(wide, per_byte=2.0))
-    twice = classes.sparkSession.sparkContext.broadcast(packed)
+    first = classes.sparkSession.sparkContext.broadcast(packed)
+
+    def again(batch):
+        if batch.num_rows:
+            key = keys(batch)[2]
+            yield C.mix(key[C.suspected(first.value, key)])
+
+    # a filter that is nearly full lets many single keys pass; a second one, over what passed, doesn't
+    refined = C.twice_filter(again, wide.select("n", "tokens"), C.filter_bits(wide, per_byte=2.0))
+    second = classes.sparkSession.sparkContext.broadcast(refined)
     names = ["cls", "n", "matches", "size", "share", *PARITIES, "token"]
 
     def keep(batches):
@@ -183,7 +192,7 @@ def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
             if not batch.num_rows:
                 continue
             row, step, key = keys(batch)
-            hit = C.suspected(twice.value, key)
+            hit = C.suspected(first.value, key) & C.suspected(second.value, C.mix(key))
             total = np.bincount(row, minlength=batch.num_rows)
             share = np.bincount(row[hit], minlength=batch.num_rows) / np.maximum(total, 1)
             odd = folded(np.asarray(batch.column(3).flatten(), np.int64).reshape(batch.num_rows, -1))
