@@ -16,7 +16,10 @@ member. The last round verifies every pair that is left.
 
 Each class carries the parity of its tokens in PARITY_BITS cells. Two sets differ in as many
 tokens at least as their parities differ in cells, so pairs whose parities differ in more
-cells than linked sets may differ in tokens are left out of the join itself, exactly.
+cells than linked sets may differ in tokens are left out of the join itself, exactly. For
+long sets that bound says little; pairs found are held against counts of tokens in a number
+of cells that grows with the set (a byte a cell, modulo 256), which bound the difference in
+the same way, before whole sets are fetched.
 
 Nulls and ends: a text without words (or null) has an empty set, links with nothing and is
 its own component; fewer words than a shingle form one shingle; a null id doesn't name a
@@ -37,7 +40,8 @@ from subrange.llm import common as C
 SKETCH_BITS, SKETCH_ROWS, SKETCH_PARTS = 20, 2, 32
 MOST_MATCHES = 6
 VERIFY_COST = 8.0
-PARITY_BITS, FOLDED = 1024, 8
+PARITY_BITS = 256
+CELL_TOKENS = 8
 
 
 def token_sets(batch: pa.RecordBatch, k: int):
@@ -71,6 +75,19 @@ def parity(tokens: np.ndarray) -> np.ndarray:
     return np.packbits(odd.astype(np.uint8)).view(np.int64)
 
 
+def cells(tokens: np.ndarray) -> bytes:
+    """Number of tokens in each cell, modulo 256; a power of two of cells, CELL_TOKENS tokens a cell at most."""
+    size = 1 << max(4, int(np.ceil(np.log2(max(len(tokens), 1) / CELL_TOKENS))))
+    return np.bincount((tokens >> np.uint64(7)).astype(np.int64) & (size - 1), minlength=size).astype(np.uint8).tobytes()
+
+
+def least_difference(x: np.ndarray, y: np.ndarray) -> int:
+    """Tokens in which sets of these cells differ at least; the finer cells are folded."""
+    size = min(len(x), len(y))
+    x, y = (a.reshape(-1, size).sum(axis=0, dtype=np.uint8) for a in (x, y))
+    return int(np.minimum(x - y, y - x).sum(dtype=np.int64))
+
+
 def _slots(tokens: np.ndarray) -> list[np.ndarray]:
     return [(tokens >> np.uint64(20 * r)).astype(np.int64) & ((1 << SKETCH_BITS) - 1) for r in range(SKETCH_ROWS)]
 
@@ -124,10 +141,10 @@ def prefix(tokens: np.ndarray, sketch: np.ndarray, noise: float, percent: int) -
 
 
 def _prefixes(docs: DataFrame, k: int, percent: int, sketch: np.ndarray) -> DataFrame:
-    """(id, n, cls, matches, parity, tokens) of every document."""
+    """(id, n, cls, matches, parity, cells, tokens) of every document."""
     noise = float(np.median(sketch)) + 1
     shared = docs.sparkSession.sparkContext.broadcast(sketch)
-    schema = pa.schema([("id", pa.int64()), ("n", pa.int64()), ("cls", pa.binary()), ("matches", pa.int32()), ("parity", pa.list_(pa.int64())), ("tokens", pa.list_(pa.int64()))])
+    schema = pa.schema([("id", pa.int64()), ("n", pa.int64()), ("cls", pa.binary()), ("matches", pa.int32()), ("parity", pa.list_(pa.int64())), ("cells", pa.binary()), ("tokens", pa.list_(pa.int64()))])
 
     def run(batches):
         for batch in batches:
@@ -135,22 +152,17 @@ def _prefixes(docs: DataFrame, k: int, percent: int, sketch: np.ndarray) -> Data
             out = {f: [] for f in schema.names}
             for i, tokens in token_sets(batch, k):
                 head, matches = prefix(tokens, shared.value, noise, percent)
-                for f, v in zip(schema.names, (ids[i], len(tokens), set_digest(tokens), matches, parity(tokens), C.as_long(head)), strict=True):
+                for f, v in zip(schema.names, (ids[i], len(tokens), set_digest(tokens), matches, parity(tokens), cells(tokens), C.as_long(head)), strict=True):
                     out[f].append(v.as_py() if f == "id" else v)
                 if len(out["id"]) >= 500:
                     yield pa.RecordBatch.from_pydict(out, schema)
                     out = {f: [] for f in schema.names}
             yield pa.RecordBatch.from_pydict(out, schema)
 
-    return docs.mapInArrow(run, "id long, n long, cls binary, matches int, parity array<long>, tokens array<long>")
+    return docs.mapInArrow(run, "id long, n long, cls binary, matches int, parity array<long>, cells binary, tokens array<long>")
 
 
-def folded(parity: np.ndarray) -> np.ndarray:
-    """Rows of parities in FOLDED words: cells that coincide add up."""
-    return np.bitwise_xor.reduce(parity.reshape(len(parity), -1, FOLDED), axis=1)
-
-
-PARITIES = [f"f{i}" for i in range(FOLDED)]
+PARITIES = [f"f{i}" for i in range(PARITY_BITS // 64)]
 
 
 def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
@@ -194,15 +206,15 @@ def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
             row, step, key = keys(batch)
             hit = C.suspected(first.value, key) & C.suspected(second.value, C.mix(key))
             total = np.bincount(row, minlength=batch.num_rows)
-            share = np.bincount(row[hit], minlength=batch.num_rows) / np.maximum(total, 1)
-            odd = folded(np.asarray(batch.column(3).flatten(), np.int64).reshape(batch.num_rows, -1))
+            share = (255 * np.bincount(row[hit], minlength=batch.num_rows) // np.maximum(total, 1)).astype(np.int32)
+            odd = np.asarray(batch.column(3).flatten(), np.int64).reshape(batch.num_rows, -1)
             own = row[hit]
             at = pa.array(own)
             cols = [batch.column(i).take(at) for i in range(3)] + [pa.array(step[own]), pa.array(share[own])]
-            cols += [pa.array(np.ascontiguousarray(odd[own, i])) for i in range(FOLDED)] + [pa.array(C.as_long(key[hit]))]
+            cols += [pa.array(np.ascontiguousarray(odd[own, i])) for i in range(PARITY_BITS // 64)] + [pa.array(C.as_long(key[hit]))]
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return wide.mapInArrow(keep, f"cls binary, n long, matches int, size long, share double, {', '.join(f'{f} long' for f in PARITIES)}, token long")
+    return wide.mapInArrow(keep, f"cls binary, n long, matches int, size long, share int, {', '.join(f'{f} long' for f in PARITIES)}, token long")
 
 
 def _sets(docs: DataFrame, pairs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
@@ -228,7 +240,7 @@ def _sets(docs: DataFrame, pairs: DataFrame, classes: DataFrame, k: int) -> Data
                 yield pa.RecordBatch.from_arrays([part.column(0).take(at), pa.array([set_digest(t) for _, t in found], pa.binary()), pa.array([t.tobytes() for _, t in found], pa.binary())], schema=schema)
 
     found = docs.mapInArrow(run, "id long, cls binary, set binary")
-    found = found.join(needed.select("cls", "rep"), "cls").where(F.col("id").eqNullSafe(F.col("rep")))
+    found = found.join(C.broadcast_if(needed.select("cls", "rep"), needed.count() * 64, COMPONENT_BYTES), "cls").where(F.col("id").eqNullSafe(F.col("rep")))
     return found.groupBy("cls").agg(F.any_value("set").alias("set"))
 
 
@@ -277,17 +289,29 @@ def components(edges: DataFrame) -> DataFrame:
     return e.select(F.col("a").alias("node"), F.col("b").alias("root")).union(e.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
-def _may_link(x: str, y: str, percent: int, odd: list[str] | None = None):
+def _may_link(x: str, y: str, percent: int):
     """Whether sizes and parities of two classes allow the link."""
     n, m = F.col(f"{x}n"), F.col(f"{y}n")
-    if odd:
-        cells = [F.col(f"{x}{f}").bitwiseXOR(F.col(f"{y}{f}")) for f in odd]
-    else:
-        cells = [F.get(f"{x}parity", i).bitwiseXOR(F.get(f"{y}parity", i)) for i in range(PARITY_BITS // 64)]
-    differ = sum((F.bit_count(c) for c in cells), F.lit(0))
+    differ = sum((F.bit_count(F.col(f"{x}{f}").bitwiseXOR(F.col(f"{y}{f}"))) for f in PARITIES), F.lit(0))
     return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * differ <= (100 - percent) * (n + m))
 
 
+def _near_enough(pairs: DataFrame, percent: int) -> DataFrame:
+    """(a, b) of the pairs (a, b, a_n, b_n, a_cells, b_cells) whose cells allow the link."""
+
+    def run(batches):
+        for batch in batches:
+            n, m = (np.asarray(batch.column(i), np.int64) for i in (2, 3))
+            near = np.zeros(batch.num_rows, bool)
+            for i in range(batch.num_rows):
+                x, y = (np.frombuffer(batch.column(j)[i].as_buffer(), np.uint8) for j in (4, 5))
+                near[i] = (100 + percent) * least_difference(x, y) <= (100 - percent) * int(n[i] + m[i])
+            at = pa.array(np.flatnonzero(near))
+            yield pa.RecordBatch.from_arrays([batch.column(i).take(at) for i in (0, 1)], names=["a", "b"])
+
+    return pairs.select("a", "b", "a_n", "b_n", "a_cells", "b_cells").mapInArrow(run, "a binary, b binary")
+
+
 COMPONENT_BYTES = 32 << 20
 
 
@@ -307,19 +331,20 @@ def _candidates(tokens: DataFrame, facts: DataFrame, comp: DataFrame | None, per
     if hubs is not None:
         groups = groups.select("token", *[F.col(f"h.{c}").alias(f"y_{c}") for c in ("cls", "n", "comp", *PARITIES)])
         x = t.select("token", *[F.col(c).alias(f"x_{c}") for c in ("cls", "n", "comp", *PARITIES)])
-        near = x.join(groups, "token").where((F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent, PARITIES))
+        near = x.join(groups, "token").where((F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
         near = near.groupBy("x_cls", "y_cls").agg(F.count("*").alias("c"))
         best = near.groupBy("x_cls").agg(F.max_by("y_cls", F.struct("c", "y_cls")).alias("y_cls"))
         pairs = best.select(F.least("x_cls", "y_cls").alias("a"), F.greatest("x_cls", "y_cls").alias("b")).distinct()
     else:
         x, y = (t.select("token", *[F.col(c).alias(f"{s}_{c}") for c in ("cls", "n", "comp", "matches", "size", *PARITIES)]) for s in "xy")
-        met = x.join(y, (x.token == y.token) & (F.col("x_cls") < F.col("y_cls")) & (F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent, PARITIES))
+        met = x.join(y, (x.token == y.token) & (F.col("x_cls") < F.col("y_cls")) & (F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
         counted = met.groupBy(F.col("x_cls").alias("a"), F.col("y_cls").alias("b")).agg(F.count("*").alias("c"), F.min(F.least("x_matches", "y_matches") * (2 - F.abs(F.col("x_size") - F.col("y_size")))).alias("least"))
         pairs = counted.where("c >= least").select("a", "b")
     pairs = C.stored(pairs, "near-pairs")
-    x, y = (facts.select(F.col("cls").alias(c), F.col("n").alias(f"{c}_n"), F.col("parity").alias(f"{c}_parity")) for c in "ab")
+    x, y = (facts.select(F.col("cls").alias(c), F.col("n").alias(f"{c}_n"), F.col("cells").alias(f"{c}_cells")) for c in "ab")
     some = C.broadcast_if(pairs, pairs.count() * 64, COMPONENT_BYTES)
-    return x.join(some, "a").join(y, "b").where(_may_link("a_", "b_", percent)).select("a", "b")
+    y = y.join(C.broadcast_if(pairs.select("b").distinct(), pairs.count() * 64, COMPONENT_BYTES), "b", "left_semi")
+    return _near_enough(x.join(some, "a").join(y, "b"), percent)
 
 
 def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id", hub_rounds: int = 1) -> DataFrame:
@@ -328,10 +353,10 @@ def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: s
     docs = docs.select(F.col(id_col).cast("long").alias("id"), "text")
     rows = C.stored(_prefixes(docs, k, percent, frequency_sketch(docs, k)), "prefixes")
     full = rows.where("n > 0")
-    classes = full.groupBy("cls").agg(F.min("id").alias("rep"), F.any_value("n").alias("n"), F.any_value("matches").alias("matches"), F.any_value("parity").alias("parity"), F.any_value("tokens").alias("tokens"))
+    classes = full.groupBy("cls").agg(F.min("id").alias("rep"), F.any_value("n").alias("n"), F.any_value("matches").alias("matches"), F.any_value("parity").alias("parity"), F.any_value("cells").alias("cells"), F.any_value("tokens").alias("tokens"))
     classes = C.stored(classes, "classes")
     tokens = C.stored(_shared_tokens(classes, percent), "shared-tokens")
-    facts = classes.select("cls", "n", "matches", "parity")
+    facts = classes.select("cls", "n", "cells")
     comp = tried = None
     for r in [*range(hub_rounds), None]:
         pairs = _candidates(tokens, facts, comp, percent, r)
