@@ -315,14 +315,44 @@ def _near_enough(pairs: DataFrame, percent: int) -> DataFrame:
 COMPONENT_BYTES = 32 << 20
 
 
-def _candidates(tokens: DataFrame, facts: DataFrame, comp: DataFrame | None, percent: int, hubs: int | None) -> DataFrame:
+def _split(tokens: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(duets, crowded): the pairs of rows that a token of two rows makes and that may link, and the
+    rows of tokens with more rows. Most shared tokens are shared by two classes, by chance; one
+    aggregation settles those, and only crowded tokens are joined."""
+    cols = ["cls", "n", "matches", "size", *PARITIES]
+    row = F.struct("share", *cols)
+    groups = tokens.groupBy("token").agg(F.count("*").alias("c"), F.min(row).alias("x"), F.max(row).alias("y")).where("c > 1")
+    groups = groups.select("token", "c", *[F.col(f"{s}.{c}").alias(f"{s}_{c}") for s in "xy" for c in cols])
+    met = C.stored(groups.where((F.col("c") > 2) | _may_link("x_", "y_", percent)).select("token", "c", *[F.when(F.col("c") == 2, F.col(f"{s}_{c}")).alias(f"{s}_{c}") for s in "xy" for c in cols[:4]]), "met")
+
+    def values(batch):
+        yield np.repeat(np.asarray(batch.column(0), np.int64).view(np.uint64), 2)
+
+    many = met.where("c > 2").select("token")
+    packed = C.twice_filter(values, many, C.filter_bits(many, per_byte=2.0))
+    kept = tokens.sparkSession.sparkContext.broadcast(packed)
+
+    def crowded(batches):
+        for batch in batches:
+            token = np.asarray(batch.column(batch.schema.get_field_index("token")), np.int64).view(np.uint64)
+            yield batch.take(pa.array(np.flatnonzero(C.suspected(kept.value, token))))
+
+    return met.where("c = 2").drop("token", "c"), C.stored(tokens.mapInArrow(crowded, tokens.schema), "crowded")
+
+
+def _candidates(duets: DataFrame, tokens: DataFrame, facts: DataFrame, comp: DataFrame | None, percent: int, hubs: int | None) -> DataFrame:
     """Pairs (a, b) to verify among classes that share a prefix token and aren't connected yet:
     with ``hubs`` one hub a class, chosen by that round's order; else every pair that shares
     as many tokens as its prefixes ask for."""
     t = tokens
     if comp is not None:  # classes that have links: broadcast while they measure little
-        own = C.broadcast_if(comp.withColumnRenamed("node", "cls"), comp.count() * 64, COMPONENT_BYTES)
+        size = comp.count() * 64
+        own = C.broadcast_if(comp.withColumnRenamed("node", "cls"), size, COMPONENT_BYTES)
         t = t.join(own, "cls", "left").withColumn("comp", F.coalesce("root", "cls")).drop("root")
+        for s in "xy":
+            root = C.broadcast_if(comp.select(F.col("node").alias(f"{s}_cls"), F.col("root").alias(f"{s}_root")), size, COMPONENT_BYTES)
+            duets = duets.join(root, f"{s}_cls", "left")
+        duets = duets.where(F.coalesce("x_root", "x_cls") != F.coalesce("y_root", "y_cls"))
     else:
         t = t.withColumn("comp", F.col("cls"))
     order = F.struct("share", "cls") if hubs == 0 else F.struct(F.xxhash64("cls", F.lit(hubs or 0)), F.col("cls"))
@@ -332,13 +362,15 @@ def _candidates(tokens: DataFrame, facts: DataFrame, comp: DataFrame | None, per
         groups = groups.select("token", *[F.col(f"h.{c}").alias(f"y_{c}") for c in ("cls", "n", "comp", *PARITIES)])
         x = t.select("token", *[F.col(c).alias(f"x_{c}") for c in ("cls", "n", "comp", *PARITIES)])
         near = x.join(groups, "token").where((F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
-        near = near.groupBy("x_cls", "y_cls").agg(F.count("*").alias("c"))
+        near = near.select("x_cls", "y_cls").union(duets.select("x_cls", "y_cls")).groupBy("x_cls", "y_cls").agg(F.count("*").alias("c"))
         best = near.groupBy("x_cls").agg(F.max_by("y_cls", F.struct("c", "y_cls")).alias("y_cls"))
         pairs = best.select(F.least("x_cls", "y_cls").alias("a"), F.greatest("x_cls", "y_cls").alias("b")).distinct()
     else:
         x, y = (t.select("token", *[F.col(c).alias(f"{s}_{c}") for c in ("cls", "n", "comp", "matches", "size", *PARITIES)]) for s in "xy")
         met = x.join(y, (x.token == y.token) & (F.col("x_cls") < F.col("y_cls")) & (F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
-        counted = met.groupBy(F.col("x_cls").alias("a"), F.col("y_cls").alias("b")).agg(F.count("*").alias("c"), F.min(F.least("x_matches", "y_matches") * (2 - F.abs(F.col("x_size") - F.col("y_size")))).alias("least"))
+        least = (F.least("x_matches", "y_matches") * (2 - F.abs(F.col("x_size") - F.col("y_size")))).alias("least")
+        both = met.select("x_cls", "y_cls", least).union(duets.select(F.least("x_cls", "y_cls"), F.greatest("x_cls", "y_cls"), least))
+        counted = both.groupBy(F.col("x_cls").alias("a"), F.col("y_cls").alias("b")).agg(F.count("*").alias("c"), F.min("least").alias("least"))
         pairs = counted.where("c >= least").select("a", "b")
     pairs = C.stored(pairs, "near-pairs")
     x, y = (facts.select(F.col("cls").alias(c), F.col("n").alias(f"{c}_n"), F.col("cells").alias(f"{c}_cells")) for c in "ab")
@@ -356,10 +388,11 @@ def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: s
     classes = full.groupBy("cls").agg(F.min("id").alias("rep"), F.any_value("n").alias("n"), F.any_value("matches").alias("matches"), F.any_value("parity").alias("parity"), F.any_value("cells").alias("cells"), F.any_value("tokens").alias("tokens"))
     classes = C.stored(classes, "classes")
     tokens = C.stored(_shared_tokens(classes, percent), "shared-tokens")
+    duets, tokens = _split(tokens, percent)
     facts = classes.select("cls", "n", "cells")
     comp = tried = None
     for r in [*range(hub_rounds), None]:
-        pairs = _candidates(tokens, facts, comp, percent, r)
+        pairs = _candidates(duets, tokens, facts, comp, percent, r)
         if tried is not None:
             pairs = pairs.join(tried.select("a", "b"), ["a", "b"], "left_anti")
         pairs = C.stored(pairs, "pairs")
