@@ -82,6 +82,12 @@ def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = CHUNK_BYTES
         first = end
 
 
+def slices(batch: pa.RecordBatch, rows: int = 500) -> Iterator[pa.RecordBatch]:
+    """Consecutive parts of a batch, so that arrays made for a part stay small."""
+    for i in range(0, batch.num_rows, rows):
+        yield batch.slice(i, rows)
+
+
 def byte_table(members: bytes, other: bool = False) -> np.ndarray:
     """A table of 256 flags: ``other`` for the bytes listed, its opposite for the rest."""
     table = np.full(256, not other)
@@ -224,8 +230,8 @@ def twice_filter(hash_rows, df: DataFrame, bits: int) -> np.ndarray:
         seen = SeenTwice(bits)
         for batch in batches:
             for h in hash_rows(batch):
-                if len(h):
-                    seen.add(h)
+                for i in range(0, len(h), 1 << 18):
+                    seen.add(h[i : i + (1 << 18)])
         yield from seen.rows()
 
     def merge(table: pa.Table) -> pa.Table:

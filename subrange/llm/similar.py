@@ -183,15 +183,15 @@ def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
         return np.concatenate([row, row]), step, np.concatenate(both)
 
     def values(batch):
-        if batch.num_rows:
-            yield keys(batch)[2]
+        for part in C.slices(batch):
+            yield keys(part)[2]
 
     packed = C.twice_filter(values, wide.select("n", "tokens"), C.filter_bits(wide, per_byte=2.0))
     first = classes.sparkSession.sparkContext.broadcast(packed)
 
     def again(batch):
-        if batch.num_rows:
-            key = keys(batch)[2]
+        for part in C.slices(batch):
+            key = keys(part)[2]
             yield C.mix(key[C.suspected(first.value, key)])
 
     # a filter that is nearly full lets many single keys pass; a second one, over what passed, doesn't
@@ -200,9 +200,7 @@ def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
     names = ["cls", "n", "matches", "size", "share", *PARITIES, "token"]
 
     def keep(batches):
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in (part for whole in batches for part in C.slices(whole)):
             row, step, key = keys(batch)
             hit = C.suspected(first.value, key) & C.suspected(second.value, C.mix(key))
             total = np.bincount(row, minlength=batch.num_rows)
