@@ -193,31 +193,30 @@ def probe_bits(h: np.ndarray, bits: int) -> list[np.ndarray]:
 
 
 class SeenTwice:
-    """State of one task: flag 1 on bits that an insertion set, flag 2 on bits set again."""
+    """State of one task, two bits a cell: those an insertion set and those set again."""
 
     def __init__(self, bits: int):
-        self.bits, self.state = bits, np.zeros(1 << bits, np.uint8)
+        self.bits = bits
+        self.once, self.twice = (np.zeros((1 << bits) // 8, np.uint8) for _ in range(2))
 
     def add(self, h: np.ndarray) -> None:
         """Insert values; equal ones within the call count as often as they come."""
         h, n = np.unique(h, return_counts=True)
-        at = probe_bits(h, self.bits)
-        again = n > 1
+        at = [(a >> 3, np.uint8(128) >> (a & 7).astype(np.uint8)) for a in probe_bits(h, self.bits)]
         seen = np.ones(len(h), bool)
-        for a in at:
-            seen &= self.state[a] > 0
-        again |= seen
-        for a in at:
-            self.state[a] |= 1
-        for a in at:
-            self.state[a[again]] |= 2
+        for a, bit in at:
+            seen &= (self.once[a] & bit) > 0
+        again = seen | (n > 1)
+        for a, bit in at:
+            np.bitwise_or.at(self.once, a, bit)
+            np.bitwise_or.at(self.twice, a[again], bit[again])
 
     def rows(self) -> Iterator[pa.RecordBatch]:
-        size = 1 << min(SEGMENT_BITS, self.bits)
-        for k in range(0, len(self.state), size):
-            part = self.state[k : k + size]
-            if part.any():
-                once, twice = (zlib.compress(np.packbits((part & f) > 0).tobytes(), 1) for f in (1, 2))
+        size = (1 << min(SEGMENT_BITS, self.bits)) // 8
+        for k in range(0, len(self.once), size):
+            part = [p[k : k + size] for p in (self.once, self.twice)]
+            if part[0].any():
+                once, twice = (zlib.compress(p.tobytes(), 1) for p in part)
                 yield pa.RecordBatch.from_pydict({"segment": [k // size], "once": [once], "twice": [twice]}, pa.schema([("segment", pa.int32()), ("once", pa.binary()), ("twice", pa.binary())]))
 
 
