@@ -90,7 +90,7 @@ def bounds(spark: SparkSession, d: str) -> DataFrame:
     """Candidates of one batch by form of the bound; answers must not change."""
     out = []
     for form in ("scaled", "flat", "both"):
-        s = Setting(spark, d, p=math.inf, name="emb", n=64, m=5, kmin=2, kmax=20, mu=0.05, sigma=0.01, count=12, bound=form if form != "flat" else "both")
+        s = Setting(spark, d, p=math.inf, name="emb", n=64, m=5, kmin=2, kmax=20, mu=0.05, sigma=0.01, bound=form if form != "flat" else "both")
         q = s.queries.join(F.broadcast(s.queries.select("qid")), "qid", "left_semi")
         met = s.scored.join(F.broadcast(ME.batch_plan(q, s.pivots, s.cfg)), F.lit(True))
         keep = F.lit(True)

@@ -10,7 +10,8 @@ import math
 from subrange.functions.distance import ERF, ERF_P
 
 N, M, KMIN, KMAX, SEED = 32, 3, 2, 6, 42
-Q, MU, SIGMA = 40, 0.05, 0.02
+#: At most so many queries a batch, half for statistics and half for test; all objects where there are fewer.
+Q, MU, SIGMA = 2000, 0.05, 0.02
 QDIMS, QVALS, QEPS = (3, 11, 27), (0.2, 0.3, 0.5), 0.08
 
 

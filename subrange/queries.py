@@ -196,10 +196,10 @@ def _coordinate(pv: list[float]):
     return lambda i: F.get(SC.literal(pv), i)
 
 
-@entry("lemma_violations", "SELECT 0::BIGINT AS violations, (SELECT count(DISTINCT o_custkey) FROM orders) * 3 * 20 AS cases")
+@entry("lemma_violations", f"SELECT 0::BIGINT AS violations, n * {M} * least({Q}, n) AS cases FROM (SELECT count(DISTINCT o_custkey) AS n FROM orders)")
 def lemma_violations(spark, sf_dir):
     """How often a distance to a pivot, in a queried subspace, lies outside its two bounds."""
-    s = Setting(spark, sf_dir, count=20)
+    s = Setting(spark, sf_dir)
     met = s.scored.join(F.broadcast(s.queries.select("qid", "k", "dims")), F.lit(True))
     v = F.array(*dim_cols(N))
     d = [D.subspace_distance(v, F.col("dims"), F.transform("dims", _coordinate(pv)), 2) for pv in s.pivots]
