@@ -108,10 +108,15 @@ def chosen(spark: SparkSession, d: str) -> DataFrame:
     """Random pivots against pivots chosen by the model and by the joint count; the model's
     value and what is excluded in fact."""
     s = PoolSetting(spark, d, name="level", kmin=2, kmax=4, mu=0.01, sigma=0.005)
-    joint = CM.joint_table(s.scored, s.queries.where("part = 'train'"), s.pivots, s.cfg, s.n)
-    test = CM.joint_table(s.scored, s.queries.where("part = 'test'"), s.pivots, s.cfg, s.n)
+    joint = CM.joint_table(s.scored, s.queries.where("part = 'train'"), s.pivots, s.cfg, s.ids)
+    test = s.queries.where("part = 'test'")
     sets = {"random": list(range(3)), "model": PV.swap_search(s.table, 3)[0], "joint": PV.swap_search(joint, 3, objective="joint")[0]}
-    rows = [("pivots", k, float(s.table.value(v)) / (s.n - 3), float(joint.value(v)) / (s.n - 3), float(test.value(v)) / (s.n - 3)) for k, v in sets.items()]
+
+    def actual(chosen: list[int]) -> float:
+        own = s.scored.select("obj_id", *[F.col(f"p{i}_{f}").alias(f"p{j}_{f}") for j, i in enumerate(chosen) for f in ("lo", "hi")])
+        return ME.error_breakdown(own, test, [s.pivots[i] for i in chosen], [s.ids[i] for i in chosen], s.cfg).first()["union"]
+
+    rows = [("pivots", k, float(s.table.value(v)) / (s.n - 3), float(joint.value(v)) / (s.n - 3), float(actual(v))) for k, v in sets.items()]
     return spark.createDataFrame(rows, "experiment string, setting string, model_share double, joint_share double, act_share double")
 
 

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from subrange.config import RangeConfig
 from subrange.functions.distance import std_normal_cdf
+from subrange.functions.scores import prune_flags
 from subrange.operators.search import batch_plan
 
 
@@ -77,7 +78,7 @@ class PoolTable:
     """pr_c of each candidate pivot and k, and the weight of each k: the swap search's only data."""
 
     def __init__(self, probability: np.ndarray, sizes: Sequence[int], weights: Sequence[float], n_objects: int):
-        self.c, self.k, self.w, self.n = probability, np.array(sizes), np.array(weights), n_objects
+        self.c, self.k, self.w, self.n, self.size = probability, np.array(sizes), np.array(weights), n_objects, len(probability)
 
     def value(self, chosen: Sequence[int], objective: str = "pp") -> float:
         """Expected pruning power of a set of candidates, or less its expected cost."""
@@ -100,23 +101,39 @@ def pool_table(scored: DataFrame, train: DataFrame, pool: Sequence[Sequence[floa
 
 
 class JointTable:
-    """Which candidate excludes which (sampled object, training query) pair: no independence."""
+    """Counts of all (object, query) pairs by the set of candidates that exclude them: no
+    independence, no sample. ``own`` is the candidate that the object is, or -1."""
 
-    def __init__(self, excluded: np.ndarray, n_objects: int):
-        self.x, self.n = excluded, n_objects  # (candidates, pairs)
+    def __init__(self, own: np.ndarray, masks: np.ndarray, counts: np.ndarray, size: int, n_queries: int):
+        self.own, self.masks, self.counts, self.size, self.n_queries = own, masks, counts, size, n_queries
 
     def value(self, chosen: Sequence[int], objective: str = "joint") -> float:
-        return float(self.x[list(chosen)].any(axis=0).mean() * (self.n - len(chosen)))
-
-
-def joint_table(scored: DataFrame, train: DataFrame, pool: Sequence[Sequence[float]], cfg: RangeConfig, n_objects: int, most: int = 600) -> JointTable:
-    """From at most ``most`` sampled objects and the training queries (both small, on the driver)."""
-    objects = scored.orderBy(F.xxhash64("obj_id")).limit(most).select(*[f"p{i}_{s}" for i in range(len(pool)) for s in ("lo", "hi")]).collect()
-    queries = batch_plan(train, pool, cfg).select("k", "eps", *[f"lq{i}" for i in range(len(pool))]).limit(most).collect()
-    o, q = np.array([list(r) for r in objects]), np.array([list(r) for r in queries], float)
-    k, eps = q[:, 0][:, None], q[:, 1][:, None]
-    cube = np.stack([((k * o[:, 2 * i + 1] < q[:, 2 + i][:, None] - eps) | (k * o[:, 2 * i] > q[:, 2 + i][:, None] + eps)).ravel() for i in range(len(pool))])
-    return JointTable(cube, n_objects)
+        """Mean number of the other objects that a set of candidates excludes, over the queries."""
+        bits = sum(1 << i for i in chosen)
+        hit = (self.masks & bits != 0) & ~np.isin(self.own, list(chosen))
+        return float(self.counts[hit].sum() / max(self.n_queries, 1))
+
+
+#: Candidates of a joint table: a task keeps at most 2 ** JOINT_MOST counters for pairs of other objects.
+JOINT_MOST = 16
+
+
+def joint_table(scored: DataFrame, train: DataFrame, pool: Sequence[Sequence[float]], cfg: RangeConfig, ids: Sequence[int]) -> JointTable:
+    """All objects against all training queries, counted by bit mask; ``ids`` name the pool's objects."""
+    if len(pool) > JOINT_MOST:
+        raise ValueError(f"{len(pool)} candidates; at most {JOINT_MOST}")
+    own = F.lit(-1)
+    for i, x in enumerate(ids):
+        own = F.when(F.col("obj_id") == x, i).otherwise(own)
+    objects = scored.select(own.alias("own"), *[f"p{i}_{s}" for i in range(len(pool)) for s in ("lo", "hi")])
+    met = objects.join(F.broadcast(batch_plan(train, pool, cfg)), F.lit(True))
+    mask = F.lit(0)
+    for i in range(len(pool)):
+        hi, lo = prune_flags(F.col("k"), F.col(f"lq{i}"), F.col("eps"), F.col(f"p{i}_lo"), F.col(f"p{i}_hi"))
+        mask = mask + F.when(hi | lo, 1 << i).otherwise(0)
+    rows = met.groupBy("own", mask.alias("mask")).agg(F.count("*").alias("n")).collect()
+    of = np.array([(r.own, r.mask, r.n) for r in rows], np.int64).reshape(-1, 3)
+    return JointTable(of[:, 0], of[:, 1], of[:, 2], len(pool), train.count())
 
 
 def product(xs: Sequence[float]) -> float:

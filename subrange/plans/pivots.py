@@ -28,7 +28,7 @@ def swap_search(table, m: int, max_failures: int = 50, max_swaps: int = 200, res
     """Sets of m candidates improved by random swaps, kept only if the objective rises; several
     starts, the best kept. Works on a small table and runs no job. Same seed, same result."""
     rng = random.Random(seed)
-    pool = list(range(len(table.c) if hasattr(table, "c") else len(table.x)))
+    pool = list(range(table.size))
     m = min(m, len(pool))
     best, best_value, trace = [], -np.inf, []
     for r in range(restarts):

@@ -550,7 +550,7 @@ class PoolSetting(Setting):
         self.store()
         self.n = self.objects.count()
         if objective == "joint":
-            self.table = CM.joint_table(self.scored, _train(self), self.pivots, self.cfg, self.n)
+            self.table = CM.joint_table(self.scored, _train(self), self.pivots, self.cfg, self.ids)
         else:
             self.table = CM.pool_table(self.scored, _train(self), self.pivots, self.cfg, W.size_frequencies(self.queries), self.n)
 

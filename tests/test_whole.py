@@ -1,9 +1,16 @@
 """Registered entries work on whole tables: no fixed cut of queries, objects or candidates."""
 
+import math
+
 import duckdb
+import numpy as np
 import pytest
 
+from subrange.config import RangeConfig, dim_cols
+from subrange.functions import scores as SC
+from subrange.plans import costmodel as CM
 from subrange.queries import ORACLES, QUERIES, Setting
+from subrange.sources import workload as W
 
 
 @pytest.fixture(scope="module")
@@ -21,3 +28,23 @@ def test_a_batch_has_2000_queries_or_all_objects(spark, sf_dir, con):
     assert parts == {"train": (min(2000, n) + 1) // 2, "test": min(2000, n) // 2}
     assert con.sql(ORACLES["queries_split"]).df().n.sum() == min(2000, n)
     assert Setting(spark, sf_dir, name="level").queries.count() == min(2000, n)
+
+
+def test_joint_table_counts_all_objects(spark):
+    rng = np.random.default_rng(5)
+    x = rng.random((1500, 6))
+    t = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(x)], "obj_id long, " + ", ".join(f"{c} double" for c in dim_cols(6))).repartition(4).cache()
+    cfg, ids = RangeConfig(6, 2, 2, 3), [4, 90, 1200]
+    pivots = [list(map(float, x[i])) for i in ids]
+    scored = SC.add_scores(t, pivots, cfg).cache()
+    train = W.make_queries(t, 700, 2, 3, 0.05, 0.02).cache()
+    table = CM.joint_table(scored, train, pivots, cfg, ids)
+    assert table.counts.sum() == 1500 * 700
+    s, q = scored.toPandas(), train.toPandas()
+    for chosen in ([0], [2, 1], [0, 1, 2]):
+        others = s[~s.obj_id.isin([ids[i] for i in chosen])]
+        k, eps, out = q.k.to_numpy()[:, None], q.eps.to_numpy()[:, None], 0
+        for i in chosen:
+            lq = np.array([math.dist([pivots[i][d] for d in r.dims], r.qv) for r in q.itertuples()])[:, None]
+            out = out | (k * others[f"p{i}_hi"].to_numpy() < lq - eps - 1e-9 * (1 + lq + eps)) | (k * others[f"p{i}_lo"].to_numpy() > lq + eps + 1e-9 * (1 + lq + eps))
+        assert table.value(chosen) == pytest.approx(out.sum() / 700)
