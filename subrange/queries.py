@@ -587,16 +587,15 @@ def sort_choice(spark, sf_dir):
 
 @entry("interval_choice")
 def interval_choice(spark, sf_dir):
-    """Cut points of [kmin, kmax] by expected cost, with scores of each interval from a sample."""
-    s = Setting(spark, sf_dir)
+    """Cut points of [kmin, kmax] by expected cost, with scores of each interval from all objects."""
+    s = Setting(spark, sf_dir).store()
     n = s.objects.count()
-    sample = W.hash_sample(s.objects, "obj_id", 20)
     costs = {}
     for a in range(KMIN, KMAX + 1):
         for b in range(a, KMAX + 1):
             cfg = RangeConfig(N, 2, a, b)
             q = s.queries.where(F.col("k").between(a, b) & (F.col("part") == "train"))
-            pp = CM.pruning_power(CM.statistics(SC.add_scores(sample, s.pivots, cfg), q, s.pivots, cfg), n, s.m)
+            pp = CM.pruning_power(CM.statistics(SC.add_scores(s.objects, s.pivots, cfg), q, s.pivots, cfg), n, s.m)
             costs[a, b] = CM.computation_cost(pp, n, s.m).agg(F.sum("cc")).first()[0] or 0.0
     cuts = PV.choose_intervals(lambda a, b: costs[a, b], KMIN, KMAX, 2)
     return spark.createDataFrame([(c, float(costs[KMIN, c] + costs[c + 1, KMAX]), float(costs[KMIN, KMAX])) for c in cuts], "cut int, cost_split double, cost_whole double")

@@ -305,17 +305,28 @@ def udtf_subspaces(spark, sf_dir):
     return spark.sql("SELECT dims[0] AS d0, dims[1] AS d1, dims[2] AS d2 FROM subspaces(8, 3, 3)")
 
 
-@entry("udaf_joint_pruning")
-def udaf_joint_pruning(spark, sf_dir):
-    """Share of sampled (object, query) pairs that any pivot excludes, by a grouped Arrow UDF."""
-    s = Setting(spark, sf_dir)
-    rows = ME.flagged(W.hash_sample(s.scored, "obj_id", 30), s.queries, s.pivots, s.cfg)
+#: About so many pairs go to one call of the grouped function below.
+PAIRS = 1 << 20
 
-    @F.pandas_udf("double")
-    def joint(a: pd.Series, b: pd.Series, c: pd.Series) -> float:
-        return float((a | b | c).mean())
 
-    return rows.groupBy("k").agg(joint("x0", "x1", "x2").alias("share"))
+@entry("udaf_joint_pruning")
+def udaf_joint_pruning(spark, sf_dir):
+    """Share of all (object, query) pairs that any pivot excludes, by a grouped Arrow UDF on
+    parts of each group, whose counts add up."""
+    s = Setting(spark, sf_dir).store()
+    parts = 1 + s.objects.count() * s.queries.count() // PAIRS
+    rows = ME.flagged(s.scored, s.queries, s.pivots, s.cfg).withColumn("part", F.pmod(F.xxhash64("obj_id"), F.lit(parts)))
+
+    @F.pandas_udf("long")
+    def joint(a: pd.Series, b: pd.Series, c: pd.Series) -> int:
+        return int((a | b | c).sum())
+
+    @F.pandas_udf("long")
+    def pairs(a: pd.Series) -> int:
+        return len(a)
+
+    counts = rows.groupBy("k", "part").agg(joint("x0", "x1", "x2").alias("hit"), pairs("x0").alias("n"))
+    return counts.groupBy("k").agg((F.sum("hit") / F.sum("n")).alias("share"))
 
 
 # -- streams ------------------------------------------------------------------------------

@@ -6,10 +6,11 @@ import duckdb
 import numpy as np
 import pytest
 
+from subrange import oracles as O
 from subrange.config import RangeConfig, dim_cols
 from subrange.functions import scores as SC
 from subrange.plans import costmodel as CM
-from subrange.queries import ORACLES, QUERIES, Setting
+from subrange.queries import _BATCH, ORACLES, QUERIES, Setting
 from subrange.sources import workload as W
 
 
@@ -48,3 +49,11 @@ def test_joint_table_counts_all_objects(spark):
             lq = np.array([math.dist([pivots[i][d] for d in r.dims], r.qv) for r in q.itertuples()])[:, None]
             out = out | (k * others[f"p{i}_hi"].to_numpy() < lq - eps - 1e-9 * (1 + lq + eps)) | (k * others[f"p{i}_lo"].to_numpy() > lq + eps + 1e-9 * (1 + lq + eps))
         assert table.value(chosen) == pytest.approx(out.sum() / 700)
+
+
+def test_intervals_and_joint_shares_use_all_objects(spark, sf_dir, con):
+    whole = con.sql(ORACLES["model_cc_by_k"]).df().cc.sum()
+    assert [r.cost_whole for r in QUERIES["interval_choice"](spark, sf_dir).collect()] == [pytest.approx(whole, rel=1e-5)]
+    want = con.sql(O.sql("SELECT k, avg(CASE WHEN kept THEN 0.0 ELSE 1.0 END) AS share FROM kept GROUP BY k", *_BATCH, O.FLAGS)).df()
+    got = QUERIES["udaf_joint_pruning"](spark, sf_dir).toPandas()
+    assert dict(zip(got.k, got.share, strict=True)) == pytest.approx(dict(zip(want.k, want.share, strict=True)))
