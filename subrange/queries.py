@@ -116,15 +116,15 @@ def coords_roundtrip(spark, sf_dir):
     return V.to_coords(back).select("obj_id", "dim", r6("val").alias("val"))
 
 
-@entry("coords_pivot", O.sql("SELECT obj_id, " + ", ".join(f"round(max(val) FILTER (WHERE dim = {i}), 6) AS {dim_col(i)}" for i in range(8)) + " FROM c GROUP BY obj_id", O.base()))
+@entry("coords_pivot", O.sql("SELECT obj_id, " + ", ".join(f"round(max(val) FILTER (WHERE dim = {i}), 6) AS {dim_col(i)}" for i in range(N)) + " FROM c GROUP BY obj_id", O.base()))
 def coords_pivot(spark, sf_dir):
-    t = V.from_coords(V.to_coords(objects(spark, sf_dir)).where("dim < 8"), 8)
-    return t.select("obj_id", *[r6(c).alias(c) for c in dim_cols(8)])
+    t = V.from_coords(V.to_coords(objects(spark, sf_dir)), N)
+    return t.select("obj_id", *[r6(c).alias(c) for c in dim_cols(N)])
 
 
-@entry("coords_unpivot", O.sql(_COORDS + " WHERE dim < 8", O.base()))
+@entry("coords_unpivot", O.sql(_COORDS, O.base()))
 def coords_unpivot(spark, sf_dir):
-    t = objects(spark, sf_dir).unpivot("obj_id", dim_cols(8), "name", "val")
+    t = objects(spark, sf_dir).unpivot("obj_id", dim_cols(N), "name", "val")
     return t.select("obj_id", F.substring("name", 2, 3).cast("int").alias("dim"), r6("val").alias("val"))
 
 

@@ -123,9 +123,14 @@ EVENT_TYPES = ("click", "view", "purchase", "signup", "error")
 
 
 def user_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Counts and summed cents by kind of event, kinds ranked by name, and the summed ``k``."""
+    """Counts and summed cents by kind of event, kinds ranked by name, and the summed ``k``.
+
+    There are columns for as many kinds as EVENT_TYPES has; events of more kinds are refused."""
     t = read_table(spark, sf_dir, "events")
-    kinds = [r[0] for r in t.select("event_type").distinct().orderBy("event_type").limit(5).collect()]
+    most = len(EVENT_TYPES)
+    kinds = [r[0] for r in t.select("event_type").distinct().orderBy("event_type").limit(most + 1).collect()]
+    if len(kinds) > most:
+        raise ValueError(f"events of over {most} kinds: {kinds}")
     k = F.coalesce(F.get_json_object("props", "$.k").cast("long"), F.lit(0))
     cents = F.round(F.col("value") * 100).cast("long")
     own = [F.col("event_type") == x for x in kinds]

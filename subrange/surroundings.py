@@ -185,10 +185,17 @@ def topk_by_distance(spark, sf_dir):
     return t.select("obj_id", r6("dist").alias("dist"))
 
 
-@entry("sorted_list", O.sql("SELECT obj_id, round(lo, 6) AS lo FROM sc WHERE piv_no = 0 ORDER BY sc.lo, obj_id LIMIT 100", O.base(), O.pivots(1), O.scores(2)))
+@entry("sorted_list", O.sql("SELECT row_number() OVER (ORDER BY lo, obj_id) AS rank, obj_id, round(lo, 6) AS lo FROM sc WHERE piv_no = 0", O.base(), O.pivots(1), O.scores(2)))
 def sorted_list(spark, sf_dir):
-    s = Setting(spark, sf_dir, m=1)
-    return s.scored.orderBy("p0_lo", "obj_id").limit(100).select("obj_id", r6("p0_lo").alias("lo"))
+    """The whole list with its ranks: parts of the list are ranked each for itself, after the
+    counts of the parts before."""
+    s = Setting(spark, sf_dir, m=1).store()
+    t = s.scored.select("obj_id", "p0_lo", S.list_part(F.col("p0_lo"), S.list_bounds(s.scored)).alias("part_no"))
+    counts = t.groupBy("part_no").agg(F.count("*").alias("n"))
+    before = counts.select("part_no", F.coalesce(F.sum("n").over(Window.orderBy("part_no").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("r0"))
+    own = F.row_number().over(Window.partitionBy("part_no").orderBy("p0_lo", "obj_id"))
+    ranked = t.withColumn("own", own).join(F.broadcast(before), "part_no")
+    return ranked.select((F.col("r0") + F.col("own")).alias("rank"), "obj_id", r6("p0_lo").alias("lo")).orderBy("rank")
 
 
 @entry("score_ntile", O.sql("SELECT CAST(piv_no AS INT) AS piv_no, CAST(t AS INT) AS t, count(*) AS n, round(min(lo), 6) AS least FROM (SELECT piv_no, lo, ntile(4) OVER (PARTITION BY piv_no ORDER BY lo, obj_id) AS t FROM sc) GROUP BY piv_no, t", O.base(), O.pivots(), O.scores(2)))

@@ -11,6 +11,7 @@ from subrange.config import RangeConfig, dim_cols
 from subrange.functions import scores as SC
 from subrange.plans import costmodel as CM
 from subrange.queries import _BATCH, ORACLES, QUERIES, Setting
+from subrange.sources import vectors as V
 from subrange.sources import workload as W
 
 
@@ -57,3 +58,26 @@ def test_intervals_and_joint_shares_use_all_objects(spark, sf_dir, con):
     want = con.sql(O.sql("SELECT k, avg(CASE WHEN kept THEN 0.0 ELSE 1.0 END) AS share FROM kept GROUP BY k", *_BATCH, O.FLAGS)).df()
     got = QUERIES["udaf_joint_pruning"](spark, sf_dir).toPandas()
     assert dict(zip(got.k, got.share, strict=True)) == pytest.approx(dict(zip(want.k, want.share, strict=True)))
+
+
+def test_lists_and_coordinates_are_whole(spark, sf_dir, con):
+    n = con.sql("SELECT count(DISTINCT o_custkey) AS n FROM orders").df().iat[0, 0]
+    got = QUERIES["sorted_list"](spark, sf_dir).toPandas()
+    want = con.sql(ORACLES["sorted_list"] + " ORDER BY rank").df()
+    assert list(got["rank"]) == list(range(1, n + 1)) == list(want["rank"])
+    assert list(got.obj_id) == list(want.obj_id)
+    wide = QUERIES["coords_pivot"](spark, sf_dir).toPandas()
+    assert wide.shape == (n, 1 + O.N)
+    both = wide.merge(con.sql(ORACLES["coords_pivot"]).df(), on="obj_id")
+    assert len(both) == n
+    assert all(both[f"{c}_x"].to_numpy() == pytest.approx(both[f"{c}_y"].to_numpy(), abs=2e-6) for c in dim_cols(O.N))
+    long = QUERIES["coords_unpivot"](spark, sf_dir).toPandas()
+    assert len(long) == n * O.N
+    assert long.val.sum() == pytest.approx(con.sql(ORACLES["coords_unpivot"]).df().val.sum())
+
+
+def test_a_sixth_kind_of_event_is_refused(spark, tmp_path):
+    rows = [(1, f"kind{i}", 1.0, "{}") for i in range(6)]
+    spark.createDataFrame(rows, "user_id long, event_type string, value double, props string").write.parquet(str(tmp_path / "events.parquet"))
+    with pytest.raises(ValueError, match="kinds"):
+        V.user_profile(spark, str(tmp_path))
