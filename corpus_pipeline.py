@@ -6,6 +6,9 @@ for the next. All stages but the last return the columns of documents, with n_ch
 step where a stage changes the text.
 """
 
+from collections.abc import Callable
+from itertools import count
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,20 +20,33 @@ from subrange.llm.sentencepiece import encode
 from subrange.llm.similar import one_of_each
 
 
+def beside(docs: DataFrame, names: tuple[str, ...], stage: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """What ``stage`` makes of ``docs``, with columns of ``docs`` that have the names of its own
+    results carried past it under other names."""
+    low = {n.lower() for n in names}
+    taken = {c.lower() for c in docs.columns}
+    aside = {c: next(n for i in count() if (n := f"_{c}_{i}") not in taken) for c in docs.columns if c.lower() in low}
+    out = stage(docs.select([F.col(f"`{c}`").alias(aside.get(c, c)) for c in docs.columns]))
+    return out.select([F.col(f"`{aside.get(c, c)}`").alias(c) for c in docs.columns])
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without a letter or far from every language's centroids."""
     model = fit_languages(training_rows(docs).select("doc_id", "text", "lang"))
-    found = identify_languages(docs, model)
-    return found.where("not rejected").select(docs.columns)
+    return beside(docs, ("lang_pred", "score", "rejected"), lambda d: identify_languages(d, model).where("not rejected"))
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Takes repeated lines out of all documents but one."""
-    kept = dedup_lines(docs)
-    if "n_chars" in docs.columns:
-        kind = docs.schema["n_chars"].dataType
-        kept = kept.withColumn("n_chars", F.when(F.col("n_dropped") > 0, F.length("text").cast(kind)).otherwise(F.col("n_chars")))
-    return kept.select(docs.columns)
+    """Takes repeated lines out of all documents but one; n_chars, if there, follows the text."""
+
+    def stage(rows: DataFrame) -> DataFrame:
+        kept = dedup_lines(rows)
+        if "n_chars" not in rows.columns:
+            return kept
+        kind = rows.schema["n_chars"].dataType
+        return kept.withColumn("n_chars", F.when(F.col("n_dropped") > 0, F.length("text").cast(kind)).otherwise(F.col("n_chars")))
+
+    return beside(docs, ("n_lines", "n_dropped"), stage)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
