@@ -15,10 +15,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 19
 WHITE = b" \t\n\x0b\x0c\r"
 
 _MUL = 0x9E3779B97F4A7C15 | 1
@@ -212,12 +213,30 @@ class SeenTwice:
             np.bitwise_or.at(self.twice, a[again], bit[again])
 
     def rows(self) -> Iterator[pa.RecordBatch]:
-        size = (1 << min(SEGMENT_BITS, self.bits)) // 8
+        size, task = (1 << min(SEGMENT_BITS, self.bits)) // 8, TaskContext.get().partitionId()
         for k in range(0, len(self.once), size):
             part = [p[k : k + size] for p in (self.once, self.twice)]
             if part[0].any():
                 once, twice = (zlib.compress(p.tobytes(), 1) for p in part)
-                yield pa.RecordBatch.from_pydict({"segment": [k // size], "once": [once], "twice": [twice]}, pa.schema([("segment", pa.int32()), ("once", pa.binary()), ("twice", pa.binary())]))
+                yield pa.RecordBatch.from_pydict({"segment": [k // size], "task": [task], "once": [once], "twice": [twice]}, SEGMENTS)
+
+
+SEGMENTS = pa.schema([("segment", pa.int32()), ("task", pa.int32()), ("once", pa.binary()), ("twice", pa.binary())])
+#: Tasks that keep a fixed-size state, at most, and rows of states that one task merges at a time.
+STATE_TASKS, MERGED_TASKS = 4096, 64
+
+
+def few_tasks(df: DataFrame) -> DataFrame:
+    """``df`` in STATE_TASKS partitions at most, so that the states of all tasks together have a bound."""
+    return df.coalesce(STATE_TASKS)
+
+
+def merged(states: DataFrame, part: str, merge) -> DataFrame:
+    """The states of all tasks merged, a row for each value of ``part``: first those of each
+    MERGED_TASKS tasks, then what these gave; a task streams through at most that many rows of
+    a part (STATE_TASKS is the square of MERGED_TASKS)."""
+    some = states.groupBy(part, F.pmod("task", F.lit(MERGED_TASKS))).applyInArrow(merge, states.schema)
+    return some.groupBy(part).applyInArrow(merge, states.schema)
 
 
 def twice_filter(hash_rows, df: DataFrame, bits: int) -> np.ndarray:
@@ -233,22 +252,23 @@ def twice_filter(hash_rows, df: DataFrame, bits: int) -> np.ndarray:
                     seen.add(h[i : i + (1 << 18)])
         yield from seen.rows()
 
-    def merge(table: pa.Table) -> pa.Table:
-        once = twice = None
-        for a, b in zip(table["once"], table["twice"], strict=True):
-            a, b = (np.frombuffer(zlib.decompress(x.as_py()), np.uint8) for x in (a, b))
-            if once is None:
-                once, twice = a.copy(), b.copy()
-            else:
-                twice |= b | (once & a)
-                once |= a
-        return pa.table({"segment": table["segment"][:1], "twice": pa.array([zlib.compress(twice.tobytes(), 1)], pa.binary())})
-
-    parts = df.mapInArrow(build, "segment int, once binary, twice binary")
-    merged = parts.groupBy("segment").applyInArrow(merge, "segment int, twice binary")
+    def merge(held: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        once = twice = segment = None
+        for batch in held:
+            segment = batch.column(0)[0].as_py()
+            for a, b in zip(batch.column(2), batch.column(3), strict=True):
+                a, b = (np.frombuffer(zlib.decompress(x.as_py()), np.uint8) for x in (a, b))
+                if once is None:
+                    once, twice = a.copy(), b.copy()
+                else:
+                    twice |= b | (once & a)
+                    once |= a
+        yield pa.RecordBatch.from_pydict({"segment": [segment], "task": [0], "once": [zlib.compress(once.tobytes(), 1)], "twice": [zlib.compress(twice.tobytes(), 1)]}, SEGMENTS)
+
+    parts = few_tasks(df).mapInArrow(build, "segment int, task int, once binary, twice binary")
     size = (1 << min(SEGMENT_BITS, bits)) // 8
     out = np.zeros((1 << bits) // 8, np.uint8)
-    for row in merged.collect():
+    for row in merged(parts, "segment", merge).select("segment", "twice").collect():
         out[row.segment * size : (row.segment + 1) * size] = np.frombuffer(zlib.decompress(row.twice), np.uint8)
     return out
 

@@ -29,10 +29,12 @@ component unless no id of the component does. Repeated rows are copies of each o
 from __future__ import annotations
 
 import zlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark import TaskContext
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subrange.llm import common as C
@@ -95,6 +97,7 @@ def _slots(tokens: np.ndarray) -> list[np.ndarray]:
 def frequency_sketch(docs: DataFrame, k: int) -> np.ndarray:
     """(rows, slots) counts of the documents' tokens: 8 MB for any input."""
     size = (1 << SKETCH_BITS) // SKETCH_PARTS
+    parts = pa.schema([("part", pa.int32()), ("task", pa.int32()), ("counts", pa.binary())])
 
     def count(batches):
         total = np.zeros((SKETCH_ROWS, 1 << SKETCH_BITS), np.int64)
@@ -111,15 +114,20 @@ def frequency_sketch(docs: DataFrame, k: int) -> np.ndarray:
             total[r] += np.bincount(at, minlength=1 << SKETCH_BITS)
         if total.any():
             for p in range(SKETCH_PARTS):
-                yield pa.RecordBatch.from_pydict({"part": [p], "counts": [zlib.compress(total[:, p * size : (p + 1) * size].tobytes(), 1)]}, pa.schema([("part", pa.int32()), ("counts", pa.binary())]))
+                yield pa.RecordBatch.from_pydict({"part": [p], "task": [TaskContext.get().partitionId()], "counts": [zlib.compress(total[:, p * size : (p + 1) * size].tobytes(), 1)]}, parts)
 
-    def add(table: pa.Table) -> pa.Table:
-        total = sum(np.frombuffer(zlib.decompress(x.as_py()), np.int64) for x in table["counts"])
-        return pa.table({"part": table["part"][:1], "counts": pa.array([zlib.compress(total.astype(np.float32).tobytes(), 1)], pa.binary())})
+    def add(held: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total, part = 0, 0
+        for batch in held:
+            part = batch.column(0)[0].as_py()
+            for x in batch.column(2):
+                total = total + np.frombuffer(zlib.decompress(x.as_py()), np.int64)
+        yield pa.RecordBatch.from_pydict({"part": [part], "task": [0], "counts": [zlib.compress(total.tobytes(), 1)]}, parts)
 
+    counted = C.few_tasks(docs.select("text")).mapInArrow(count, "part int, task int, counts binary")
     out = np.zeros((SKETCH_ROWS, 1 << SKETCH_BITS), np.float32)
-    for row in docs.select("text").mapInArrow(count, "part int, counts binary").groupBy("part").applyInArrow(add, "part int, counts binary").collect():
-        out[:, row.part * size : (row.part + 1) * size] = np.frombuffer(zlib.decompress(row.counts), np.float32).reshape(SKETCH_ROWS, size)
+    for row in C.merged(counted, "part", add).collect():
+        out[:, row.part * size : (row.part + 1) * size] = np.frombuffer(zlib.decompress(row.counts), np.int64).reshape(SKETCH_ROWS, size)
     return out
 
 
@@ -140,85 +148,92 @@ def prefix(tokens: np.ndarray, sketch: np.ndarray, noise: float, percent: int) -
     return tokens[order[: n - need + matches]], matches
 
 
+def size_step(n: np.ndarray, percent: int) -> np.ndarray:
+    """Number of the step of set sizes; sizes of linked sets lie in the same step or in neighbours."""
+    width = float(np.log(100 / percent)) + 1e-9 if percent < 100 else 1.0
+    return np.floor(np.log(np.maximum(np.asarray(n, np.float64), 1)) / width).astype(np.int64)
+
+
+PREFIXES = pa.schema([("id", pa.int64()), ("key", pa.int64()), ("n", pa.int64()), ("size", pa.int64()), ("cls", pa.binary()), ("matches", pa.int32()), ("parity", pa.list_(pa.int64())), ("cells", pa.binary()), ("tokens", pa.list_(pa.int64()))])
+
+
 def _prefixes(docs: DataFrame, k: int, percent: int, sketch: np.ndarray) -> DataFrame:
-    """(id, n, cls, matches, parity, cells, tokens) of every document."""
+    """(id, key, n, size, cls, matches, parity, cells, tokens) of every document."""
     noise = float(np.median(sketch)) + 1
     shared = docs.sparkSession.sparkContext.broadcast(sketch)
-    schema = pa.schema([("id", pa.int64()), ("n", pa.int64()), ("cls", pa.binary()), ("matches", pa.int32()), ("parity", pa.list_(pa.int64())), ("cells", pa.binary()), ("tokens", pa.list_(pa.int64()))])
 
     def run(batches):
         for batch in batches:
-            ids = batch.column(0)
-            out = {f: [] for f in schema.names}
+            ids, text_keys = batch.column(0), batch.column(1)
+            out = {f: [] for f in PREFIXES.names}
             for i, tokens in token_sets(batch, k):
                 head, matches = prefix(tokens, shared.value, noise, percent)
-                for f, v in zip(schema.names, (ids[i], len(tokens), set_digest(tokens), matches, parity(tokens), cells(tokens), C.as_long(head)), strict=True):
-                    out[f].append(v.as_py() if f == "id" else v)
+                size = int(size_step(len(tokens), percent))
+                for f, v in zip(PREFIXES.names, (ids[i].as_py(), text_keys[i].as_py(), len(tokens), size, set_digest(tokens), matches, parity(tokens), cells(tokens), C.as_long(head)), strict=True):
+                    out[f].append(v)
                 if len(out["id"]) >= 500:
-                    yield pa.RecordBatch.from_pydict(out, schema)
-                    out = {f: [] for f in schema.names}
-            yield pa.RecordBatch.from_pydict(out, schema)
+                    yield pa.RecordBatch.from_pydict(out, PREFIXES)
+                    out = {f: [] for f in PREFIXES.names}
+            yield pa.RecordBatch.from_pydict(out, PREFIXES)
 
-    return docs.mapInArrow(run, "id long, n long, cls binary, matches int, parity array<long>, cells binary, tokens array<long>")
+    return docs.mapInArrow(run, "id long, key long, n long, size long, cls binary, matches int, parity array<long>, cells binary, tokens array<long>")
 
 
 PARITIES = [f"f{i}" for i in range(PARITY_BITS // 64)]
 
 
-def _shared_tokens(classes: DataFrame, percent: int) -> DataFrame:
-    """(cls, n, matches, size, share, f0, ..., token): prefix tokens that may lie in the prefixes
-    of two classes of like sizes, each with all that decides about a pair. A token stands
-    twice, with the class's size step and the next: linked sets differ by one step at most, so
-    they have keys in common, and tokens shared by sets of unlike sizes are left out."""
-    wide = classes.select("cls", "n", "matches", "parity", "tokens")
-    width = float(np.log(100 / percent)) + 1e-9 if percent < 100 else 1.0
+def _shared_tokens(classes: DataFrame) -> DataFrame:
+    """(num, share, token): prefix tokens that may lie in the prefixes of two classes of like
+    sizes, 32 bytes a row; what else decides about a pair stays in the table of classes. A token
+    stands twice, with the class's size step and the next: linked sets differ by one step at
+    most, so they have keys in common, and tokens shared by sets of unlike sizes are left out."""
+    wide = classes.select("num", "size", "tokens")
 
     def keys(batch):
-        """(row, size step of each row, key) of both keys of every token."""
-        lists = batch.column(batch.schema.get_field_index("tokens"))
+        """(row, key) of both keys of every token."""
+        lists = batch.column(2)
         flat = np.asarray(lists.flatten(), np.int64).view(np.uint64)
         row = np.repeat(np.arange(len(lists)), np.asarray(lists.value_lengths(), np.int64))
-        step = np.floor(np.log(np.maximum(np.asarray(batch.column(batch.schema.get_field_index("n")), np.float64), 1)) / width).astype(np.int64)
+        step = np.asarray(batch.column(1), np.int64)
         both = [C.mix(flat ^ C.mix((step[row] + i).view(np.uint64))) for i in (0, 1)]
-        return np.concatenate([row, row]), step, np.concatenate(both)
+        return np.concatenate([row, row]), np.concatenate(both)
 
     def values(batch):
         for part in C.slices(batch):
-            yield keys(part)[2]
+            yield keys(part)[1]
 
-    packed = C.twice_filter(values, wide.select("n", "tokens"), C.filter_bits(wide, per_byte=2.0))
-    first = classes.sparkSession.sparkContext.broadcast(packed)
+    bits = C.filter_bits(wide, per_byte=2.0)
+    first = classes.sparkSession.sparkContext.broadcast(C.twice_filter(values, wide, bits))
 
     def again(batch):
         for part in C.slices(batch):
-            key = keys(part)[2]
+            key = keys(part)[1]
             yield C.mix(key[C.suspected(first.value, key)])
 
     # a filter that is nearly full lets many single keys pass; a second one, over what passed, doesn't
-    refined = C.twice_filter(again, wide.select("n", "tokens"), C.filter_bits(wide, per_byte=2.0))
-    second = classes.sparkSession.sparkContext.broadcast(refined)
-    names = ["cls", "n", "matches", "size", "share", *PARITIES, "token"]
+    second = classes.sparkSession.sparkContext.broadcast(C.twice_filter(again, wide, bits))
 
     def keep(batches):
         for batch in (part for whole in batches for part in C.slices(whole)):
-            row, step, key = keys(batch)
-            hit = C.suspected(first.value, key) & C.suspected(second.value, C.mix(key))
+            row, key = keys(batch)
+            hit = C.suspected(first.value, key)
+            hit[hit] = C.suspected(second.value, C.mix(key[hit]))
             total = np.bincount(row, minlength=batch.num_rows)
             share = (255 * np.bincount(row[hit], minlength=batch.num_rows) // np.maximum(total, 1)).astype(np.int32)
-            odd = np.asarray(batch.column(3).flatten(), np.int64).reshape(batch.num_rows, -1)
             own = row[hit]
-            at = pa.array(own)
-            cols = [batch.column(i).take(at) for i in range(3)] + [pa.array(step[own]), pa.array(share[own])]
-            cols += [pa.array(np.ascontiguousarray(odd[own, i])) for i in range(PARITY_BITS // 64)] + [pa.array(C.as_long(key[hit]))]
-            yield pa.RecordBatch.from_arrays(cols, names=names)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(own)), pa.array(share[own]), pa.array(C.as_long(key[hit]))], names=["num", "share", "token"])
 
-    return wide.mapInArrow(keep, f"cls binary, n long, matches int, size long, share int, {', '.join(f'{f} long' for f in PARITIES)}, token long")
+    tokens = C.stored(wide.mapInArrow(keep, "num long, share int, token long"), "shared-tokens")
+    for used in (first, second):
+        used.unpersist()
+    return tokens
 
 
 def _sets(docs: DataFrame, pairs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
-    """(cls, set) of each class in ``pairs``: the tokens of its representative, as bytes. Only
+    """(num, set) of each class in ``pairs``: the tokens of its representative, as bytes. Only
     documents whose id a broadcast filter holds are cut into words again."""
-    needed = C.stored(pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct().join(classes.select("cls", "rep"), "cls"), "needed")
+    needed = pairs.select(F.explode(F.array("a", "b")).alias("num")).distinct().join(classes.select("num", "cls", "rep"), "num")
+    needed = C.stored(needed, "needed")
 
     def values(batch):
         yield np.repeat(C.mix(np.asarray(batch.column(0).fill_null(0), np.int64).view(np.uint64)), 2)
@@ -238,13 +253,15 @@ def _sets(docs: DataFrame, pairs: DataFrame, classes: DataFrame, k: int) -> Data
                 yield pa.RecordBatch.from_arrays([part.column(0).take(at), pa.array([set_digest(t) for _, t in found], pa.binary()), pa.array([t.tobytes() for _, t in found], pa.binary())], schema=schema)
 
     found = docs.mapInArrow(run, "id long, cls binary, set binary")
-    found = found.join(C.broadcast_if(needed.select("cls", "rep"), needed.count() * 64, COMPONENT_BYTES), "cls").where(F.col("id").eqNullSafe(F.col("rep")))
-    return found.groupBy("cls").agg(F.any_value("set").alias("set"))
+    found = found.join(C.broadcast_if(needed, needed.count() * 64, COMPONENT_BYTES), "cls").where(F.col("id").eqNullSafe(F.col("rep")))
+    sets = C.stored(found.groupBy("num").agg(F.any_value("set").alias("set")), "sets")
+    wanted.unpersist()
+    return sets
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """(a, b, linked) of pairs of classes: 100 * intersection >= percent * union, exactly."""
-    a, b = (sets.select(F.col("cls").alias(x), F.col("set").alias(f"set_{x}")) for x in "ab")
+    a, b = (sets.select(F.col("num").alias(x), F.col("set").alias(f"set_{x}")) for x in "ab")
     both = pairs.select("a", "b").join(a, "a").join(b, "b")
 
     def run(batches):
@@ -257,7 +274,7 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                     linked[i] = 100 * common >= percent * (len(x) + len(y) - common)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(linked)], names=["a", "b", "linked"])
 
-    return both.select("a", "b", "set_a", "set_b").mapInArrow(run, "a binary, b binary, linked boolean")
+    return both.select("a", "b", "set_a", "set_b").mapInArrow(run, "a long, b long, linked boolean")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -307,111 +324,144 @@ def _near_enough(pairs: DataFrame, percent: int) -> DataFrame:
             at = pa.array(np.flatnonzero(near))
             yield pa.RecordBatch.from_arrays([batch.column(i).take(at) for i in (0, 1)], names=["a", "b"])
 
-    return pairs.select("a", "b", "a_n", "b_n", "a_cells", "b_cells").mapInArrow(run, "a binary, b binary")
+    return pairs.select("a", "b", "a_n", "b_n", "a_cells", "b_cells").mapInArrow(run, "a long, b long")
 
 
 COMPONENT_BYTES = 32 << 20
+#: Rows of a crowded token that one task pairs with all others of it.
+TOKEN_ROWS = 256
 
 
-def _split(tokens: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
-    """(duets, crowded): the pairs of rows that a token of two rows makes and that may link, and the
-    rows of tokens with more rows. Most shared tokens are shared by two classes, by chance; one
-    aggregation settles those, and only crowded tokens are joined."""
-    cols = ["cls", "n", "matches", "size", *PARITIES]
-    row = F.struct("share", *cols)
-    groups = tokens.groupBy("token").agg(F.count("*").alias("c"), F.min(row).alias("x"), F.max(row).alias("y")).where("c > 1")
-    groups = groups.select("token", "c", *[F.col(f"{s}.{c}").alias(f"{s}_{c}") for s in "xy" for c in cols])
-    met = C.stored(groups.where((F.col("c") > 2) | _may_link("x_", "y_", percent)).select("token", "c", *[F.when(F.col("c") == 2, F.col(f"{s}_{c}")).alias(f"{s}_{c}") for s in "xy" for c in cols[:4]]), "met")
+def _with_facts(pairs: DataFrame, facts: DataFrame) -> DataFrame:
+    """``pairs`` (x, y) with what the table of classes holds about both."""
+    for s in "xy":
+        pairs = pairs.join(facts.select(*[F.col(c).alias(s if c == "num" else f"{s}_{c}") for c in facts.columns]), s)
+    return pairs
+
+
+def _least(x: str = "x_", y: str = "y_") -> Column:
+    """Keys that two classes must share: each asks for its matches; a token gives two keys to
+    classes of one size step and one to neighbours."""
+    return F.least(f"{x}matches", f"{y}matches") * (2 - F.abs(F.col(f"{x}size") - F.col(f"{y}size")))
+
+
+def _split(tokens: DataFrame, facts: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(duets, crowded): pairs (x, y, c, least) of classes that share c keys which nobody else
+    has and that may link; and the rows of keys of three classes or more. Most shared keys are
+    shared by two classes, by chance; one aggregation settles those, and only crowded keys are
+    joined."""
+    groups = tokens.groupBy("token").agg(F.count("*").alias("c"), F.min("num").alias("x"), F.max("num").alias("y")).where("c > 1")
+    met = C.stored(groups, "met")
+    duets = met.where("c = 2").groupBy("x", "y").agg(F.count("*").alias("c"))
+    duets = _with_facts(duets, facts).where(_may_link("x_", "y_", percent)).select("x", "y", "c", _least().alias("least"))
+    duets = C.stored(duets, "duets")
 
     def values(batch):
         yield np.repeat(np.asarray(batch.column(0), np.int64).view(np.uint64), 2)
 
     many = met.where("c > 2").select("token")
-    packed = C.twice_filter(values, many, C.filter_bits(many, per_byte=2.0))
-    kept = tokens.sparkSession.sparkContext.broadcast(packed)
+    kept = tokens.sparkSession.sparkContext.broadcast(C.twice_filter(values, many, C.filter_bits(many, per_byte=2.0)))
 
     def crowded(batches):
         for batch in batches:
-            token = np.asarray(batch.column(batch.schema.get_field_index("token")), np.int64).view(np.uint64)
+            token = np.asarray(batch.column(2), np.int64).view(np.uint64)
             yield batch.take(pa.array(np.flatnonzero(C.suspected(kept.value, token))))
 
-    return met.where("c = 2").drop("token", "c"), C.stored(tokens.mapInArrow(crowded, tokens.schema), "crowded")
+    rows = C.stored(tokens.mapInArrow(crowded, tokens.schema), "crowded")
+    kept.unpersist()
+    return duets, rows
+
+
+def _apart(pairs: DataFrame, comp: DataFrame | None) -> DataFrame:
+    """The pairs (x, y) of classes that no links connect yet."""
+    if comp is None:
+        return pairs
+    size = comp.count() * 64
+    for s in "xy":
+        pairs = pairs.join(C.broadcast_if(comp.select(F.col("node").alias(s), F.col("root").alias(f"{s}_root")), size, COMPONENT_BYTES), s, "left")
+    return pairs.where(F.coalesce("x_root", "x") != F.coalesce("y_root", "y")).drop("x_root", "y_root")
 
 
-def _candidates(duets: DataFrame, tokens: DataFrame, facts: DataFrame, comp: DataFrame | None, percent: int, hubs: int | None) -> DataFrame:
+def _candidates(duets: DataFrame, crowded: DataFrame, facts: DataFrame, comp: DataFrame | None, percent: int, hubs: int | None) -> DataFrame:
     """Pairs (a, b) to verify among classes that share a prefix token and aren't connected yet:
     with ``hubs`` one hub a class, chosen by that round's order; else every pair that shares
     as many tokens as its prefixes ask for."""
-    t = tokens
+    t = crowded.withColumn("comp", F.col("num"))
     if comp is not None:  # classes that have links: broadcast while they measure little
-        size = comp.count() * 64
-        own = C.broadcast_if(comp.withColumnRenamed("node", "cls"), size, COMPONENT_BYTES)
-        t = t.join(own, "cls", "left").withColumn("comp", F.coalesce("root", "cls")).drop("root")
-        for s in "xy":
-            root = C.broadcast_if(comp.select(F.col("node").alias(f"{s}_cls"), F.col("root").alias(f"{s}_root")), size, COMPONENT_BYTES)
-            duets = duets.join(root, f"{s}_cls", "left")
-        duets = duets.where(F.coalesce("x_root", "x_cls") != F.coalesce("y_root", "y_cls"))
-    else:
-        t = t.withColumn("comp", F.col("cls"))
-    order = F.struct("share", "cls") if hubs == 0 else F.struct(F.xxhash64("cls", F.lit(hubs or 0)), F.col("cls"))
-    hub = F.struct("cls", "n", "comp", *PARITIES)
-    groups = t.groupBy("token").agg(F.max_by(hub, order).alias("h"), (F.min("comp") != F.max("comp")).alias("open")).where("open")
+        own = C.broadcast_if(comp.withColumnRenamed("node", "num"), comp.count() * 64, COMPONENT_BYTES)
+        t = crowded.join(own, "num", "left").withColumn("comp", F.coalesce("root", "num")).drop("root")
+    mixed = F.shiftrightunsigned(F.xxhash64("num", F.lit(hubs or 0)), 16)
+    order = F.shiftleft(F.col("share").cast("long"), 48) + mixed if hubs == 0 else mixed
+    groups = t.groupBy("token").agg(F.max_by("num", order).alias("hub"), F.count("*").alias("rows"), F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 != c1")
     if hubs is not None:
-        groups = groups.select("token", *[F.col(f"h.{c}").alias(f"y_{c}") for c in ("cls", "n", "comp", *PARITIES)])
-        x = t.select("token", *[F.col(c).alias(f"x_{c}") for c in ("cls", "n", "comp", *PARITIES)])
-        near = x.join(groups, "token").where((F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
-        near = near.select("x_cls", "y_cls").union(duets.select("x_cls", "y_cls")).groupBy("x_cls", "y_cls").agg(F.count("*").alias("c"))
-        best = near.groupBy("x_cls").agg(F.max_by("y_cls", F.struct("c", "y_cls")).alias("y_cls"))
-        pairs = best.select(F.least("x_cls", "y_cls").alias("a"), F.greatest("x_cls", "y_cls").alias("b")).distinct()
+        near = t.join(groups.select("token", "hub"), "token").where("num != hub").groupBy(F.col("num").alias("x"), F.col("hub").alias("y")).agg(F.count("*").alias("c"))
+        near = _with_facts(_apart(near, comp), facts).where(_may_link("x_", "y_", percent)).select("x", "y", "c")
+        near = near.union(_apart(duets, comp).select("x", "y", "c")).groupBy("x", "y").agg(F.sum("c").alias("c"))
+        best = near.groupBy("x").agg(F.max_by("y", F.shiftleft("c", 40) + F.shiftrightunsigned(F.xxhash64("y"), 24)).alias("y"))
+        pairs = best.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     else:
-        x, y = (t.select("token", *[F.col(c).alias(f"{s}_{c}") for c in ("cls", "n", "comp", "matches", "size", *PARITIES)]) for s in "xy")
-        met = x.join(y, (x.token == y.token) & (F.col("x_cls") < F.col("y_cls")) & (F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
-        least = (F.least("x_matches", "y_matches") * (2 - F.abs(F.col("x_size") - F.col("y_size")))).alias("least")
-        both = met.select("x_cls", "y_cls", least).union(duets.select(F.least("x_cls", "y_cls"), F.greatest("x_cls", "y_cls"), least))
-        counted = both.groupBy(F.col("x_cls").alias("a"), F.col("y_cls").alias("b")).agg(F.count("*").alias("c"), F.min("least").alias("least"))
-        pairs = counted.where("c >= least").select("a", "b")
-    pairs = C.stored(pairs, "near-pairs")
-    x, y = (facts.select(F.col("cls").alias(c), F.col("n").alias(f"{c}_n"), F.col("cells").alias(f"{c}_cells")) for c in "ab")
-    some = C.broadcast_if(pairs, pairs.count() * 64, COMPONENT_BYTES)
-    y = y.join(C.broadcast_if(pairs.select("b").distinct(), pairs.count() * 64, COMPONENT_BYTES), "b", "left_semi")
-    return _near_enough(x.join(some, "a").join(y, "b"), percent)
-
-
-def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id", hub_rounds: int = 1) -> DataFrame:
-    """(id, n_shingles, component_id) of every row: the size of its set and the smallest id
-    among the documents that links reach, itself included."""
-    docs = docs.select(F.col(id_col).cast("long").alias("id"), "text")
+        # a crowded token's rows are cut into runs of about TOKEN_ROWS, each paired with all rows of it
+        salts = F.ceil(F.col("rows") / TOKEN_ROWS)
+        t = t.join(groups.select("token", salts.alias("salts")), "token").join(facts, "num")
+        x = t.withColumn("salt", F.pmod(F.xxhash64("num"), F.col("salts"))).drop("salts", "share")
+        y = t.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts") - 1))).drop("salts", "share")
+        x, y = (d.select("token", "salt", *[F.col(c).alias(s if c == "num" else f"{s}_{c}") for c in ("num", "comp", "n", "matches", "size", *PARITIES)]) for s, d in (("x", x), ("y", y)))
+        met = x.join(y, ["token", "salt"]).where((F.col("x") < F.col("y")) & (F.col("x_comp") != F.col("y_comp")) & _may_link("x_", "y_", percent))
+        both = met.select("x", "y", F.lit(1).cast("long").alias("c"), _least().alias("least")).union(_apart(duets, comp))
+        counted = both.groupBy("x", "y").agg(F.sum("c").alias("c"), F.min("least").alias("least"))
+        pairs = counted.where("c >= least").select(F.col("x").alias("a"), F.col("y").alias("b"))
+    return C.stored(pairs, "near-pairs")
+
+
+def _linked(docs: DataFrame, k: int, percent: int, hub_rounds: int) -> DataFrame:
+    """(id, key, n, component_id, component_key) of every row (id, key, text): the size of its set
+    and the first row, by id and key with null ids last, among those that links reach."""
     rows = C.stored(_prefixes(docs, k, percent, frequency_sketch(docs, k)), "prefixes")
-    full = rows.where("n > 0")
-    classes = full.groupBy("cls").agg(F.min("id").alias("rep"), F.any_value("n").alias("n"), F.any_value("matches").alias("matches"), F.any_value("parity").alias("parity"), F.any_value("cells").alias("cells"), F.any_value("tokens").alias("tokens"))
-    classes = C.stored(classes, "classes")
-    tokens = C.stored(_shared_tokens(classes, percent), "shared-tokens")
-    duets, tokens = _split(tokens, percent)
-    facts = classes.select("cls", "n", "cells")
+    first = F.min(F.struct(F.col("id").isNull().alias("none"), "id", "key"))
+    classes = rows.where("n > 0").groupBy("cls").agg(first.alias("first"), *[F.any_value(c).alias(c) for c in ("n", "size", "matches", "parity", "cells", "tokens")])
+    odd = [F.get("parity", i).alias(f) for i, f in enumerate(PARITIES)]
+    classes = C.stored(classes.select(F.monotonically_increasing_id().alias("num"), "cls", "first", F.col("first.id").alias("rep"), "n", "size", "matches", *odd, "cells", "tokens"), "classes")
+    facts = classes.select("num", "n", "matches", "size", *PARITIES)
+    duets, crowded = _split(_shared_tokens(classes), facts, percent)
     comp = tried = None
     for r in [*range(hub_rounds), None]:
-        pairs = _candidates(duets, tokens, facts, comp, percent, r)
+        pairs = _candidates(duets, crowded, facts, comp, percent, r)
+        n = pairs.count() * 64
+        x, y = (classes.select(F.col("num").alias(c), F.col("n").alias(f"{c}_n"), F.col("cells").alias(f"{c}_cells")) for c in "ab")
+        y = y.join(C.broadcast_if(pairs.select("b").distinct(), n, COMPONENT_BYTES), "b", "left_semi")
+        pairs = _near_enough(x.join(C.broadcast_if(pairs, n, COMPONENT_BYTES), "a").join(y, "b"), percent)
         if tried is not None:
             pairs = pairs.join(tried.select("a", "b"), ["a", "b"], "left_anti")
         pairs = C.stored(pairs, "pairs")
-        done = C.stored(verified(pairs, C.stored(_sets(docs, pairs, classes, k), "sets"), percent), "verified")
+        done = C.stored(verified(pairs, _sets(docs.drop("key"), pairs, classes, k), percent), "verified")
         tried = done if tried is None else tried.union(done)
         comp = C.stored(components(tried.where("linked").select("a", "b")), "components")
-    named = classes.select("cls", "rep").join(comp.withColumnRenamed("node", "cls"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
-    least = named.groupBy("root").agg(F.min("rep").alias("component_id"))
-    of_class = named.join(least, "root").select("cls", "component_id")
-    out = rows.select("id", "n", "cls").join(of_class, "cls", "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("id")).alias("component_id"))
+    named = classes.select("num", "cls", "first").join(comp.withColumnRenamed("node", "num"), "num", "left").withColumn("root", F.coalesce("root", "num"))
+    least = named.groupBy("root").agg(F.min("first").alias("least"))
+    of_class = named.join(least, "root").select("cls", F.col("least.id").alias("component_id"), F.col("least.key").alias("component_key"))
+    return rows.select("id", "key", "n", "cls").join(of_class, "cls", "left").drop("cls")
+
+
+def jaccard_components(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id", hub_rounds: int = 1) -> DataFrame:
+    """(id, n_shingles, component_id) of every row: the size of its set and the smallest id
+    among the documents that links reach, itself included."""
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.lit(0).cast("long").alias("key"), "text")
+    found = _linked(rows, k, percent, hub_rounds)
+    return found.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("id")).alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id") -> DataFrame:
-    """``docs`` with one document of each component left, that of the smallest id; of rows that
-    share id and text one stays. Documents without words all stay."""
-    found = C.stored(jaccard_components(docs, k, percent, id_col).where("n_shingles > 0"), "similar")
-    go = found.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_go")).distinct()
-    own = F.col(id_col).cast("long") == F.col("_go")
-    kept = docs.join(C.broadcast_if(go, found.count() * 16, COMPONENT_BYTES), own, "left_anti")
-    twice = found.groupBy(F.col(id_col).alias("_go")).count().where("count > 1").select("_go")
+    """``docs`` with one row of each component left, the first by id and, where ids repeat, by
+    a hash of the text; null ids come last. Rows are told apart by id and text: a row stays or
+    goes by its own text, whatever other rows have its id, and of rows that share both one
+    stays. Rows without words all stay. Any columns may be present."""
+    key, own_id = F.xxhash64("text"), F.col(f"`{id_col}`").cast("long")
+    found = C.stored(_linked(docs.select(own_id.alias("id"), key.alias("key"), "text"), k, percent, 1).where("n > 0"), "similar")
+    stays = F.col("id").eqNullSafe(F.col("component_id")) & (F.col("key") == F.col("component_key"))
+    go = found.where(~stays).select(F.col("id").alias("_go"), F.col("key").alias("_go_key")).distinct()
+    same = own_id.eqNullSafe(F.col("_go")) & (key == F.col("_go_key"))
+    kept = docs.join(C.broadcast_if(go, found.count() * 24, COMPONENT_BYTES), same, "left_anti")
+    twice = found.where(stays).groupBy(F.col("id").alias("_go"), F.col("key").alias("_go_key")).count().where("count > 1").select("_go", "_go_key")
     if twice.isEmpty():
         return kept
-    return kept.join(twice, own, "left_anti").unionByName(kept.join(twice, own, "left_semi").dropDuplicates([id_col, "text"]))
+    return kept.join(twice, same, "left_anti").unionByName(kept.join(twice, same, "left_semi").dropDuplicates([id_col, "text"]))
