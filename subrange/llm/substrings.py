@@ -1,22 +1,25 @@
 """Substring deduplication with suffix automata of reference shards.
 
 A window of ``window`` words is repeated if its word sequence starts anywhere else, in the
-same document or another. Removing every word of repeated windows takes these steps:
+same document or another; every word of repeated windows is removed. The corpus is its own
+reference, cut into shards so that each text meets one shard only:
 
 1. Each window picks an anchor, the least hash of the short word runs in it, so that equal
-   windows pick equal anchors. A twice-seen filter over all anchors (2**27 bits at most)
-   leaves the windows that may be repeated.
-2. Each task writes the stretches of text that such windows cover, marked with its part
-   number, and sends its part's distinct window hashes (128 bits, with a flag for those it
-   holds twice) to buckets by hash, one packed row a bucket. A bucket answers each part with
-   one bit a window: repeated or not. A window that a third of all documents hold is one
-   value a part.
-3. The repeated text of a part is its reference: distinct stretches, cut into shards of at
-   most SHARD_WORDS words. A suffix automaton of each shard is handed to that part, whose
-   stretches stream through it; maximal matches of ``window`` words or more are removed.
-
-``match_reference`` does step 3 alone against a given reference table: automata of its
-shards are broadcast in turn, and documents stream through them.
+   windows pick equal anchors. Two twice-seen filters, over anchors and over the windows that
+   pass the first, drop windows that can't be repeated. They only save work: what passes by
+   chance is decided below.
+2. Consecutive windows of one anchor form a segment, and each window lies in one segment. A
+   task sends each distinct segment twice at most; equal ones are counted together.
+3. A shard holds the segments of the anchors that hash to it. Its suffix automaton knows how
+   often each word sequence occurs in the shard, copies included, which for windows is how
+   often they occur in the corpus. The shard's segments stream through it for their matching
+   statistics, and maximal spans of windows that occur twice or more are removed.
+4. An anchor with more than ``crowded`` distinct segments is dealt anew by the hash of each
+   whole window, so that no shard has to hold it.
+
+Automata are built where their shard's segments meet instead of being broadcast, since the
+reference grows with the corpus. ``match_reference`` is the form for a given reference table:
+automata of its shards are broadcast in turn, and documents stream through them.
 
 Nulls and ends: a null text has no words; fewer words than a window are never removed;
 copies of a document lose the same words; an empty table gives an empty table.
@@ -29,34 +32,42 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subrange.llm import common as C
 
 ANCHOR = 8
-SHARD_WORDS = 60_000
-BUCKET_BYTES = 16 << 20
+#: Text of a shard, about: 60,000 words.
+SHARD_BYTES = 400_000
+CROWDED = 1000
+#: Segments and documents that a task remembers to have sent.
+REMEMBERED = 400_000
 
 
 class Automaton:
-    """Suffix automaton of word numbers; 0 marks a stretch's end and matches nothing."""
+    """Suffix automaton of stretches of word numbers, each with a weight: how often it occurs.
+    0 marks a stretch's end and matches nothing."""
 
-    def __init__(self, stretches: list[list[int]]):
+    def __init__(self, stretches: list[list[int]], weights: list[int] | None = None):
         self.next: list[dict[int, int]] = [{}]
-        self.link, self.size = [-1], [0]
+        self.link, self.size, self.count = [-1], [0], [0]
         last = 0
-        for stretch in stretches:
+        for stretch, weight in zip(stretches, weights or [1] * len(stretches), strict=True):
             for c in (*stretch, 0):
-                last = self._add(last, c)
+                last = self._add(last, c, weight)
+        order = np.argsort(np.asarray(self.size))[::-1].tolist()
+        link, count = self.link, self.count
+        for state in order[:-1]:  # longest first; what ends in a state ends in its link
+            count[link[state]] += count[state]
 
-    def _add(self, last: int, c: int) -> int:
+    def _add(self, last: int, c: int, weight: int) -> int:
         nxt, link, size = self.next, self.link, self.size
         state = len(size)
         size.append(size[last] + 1)
         nxt.append({})
         link.append(0)
+        self.count.append(weight)
         p = last
         while p >= 0 and c not in nxt[p]:
             nxt[p][c] = state
@@ -70,17 +81,19 @@ class Automaton:
                 size.append(size[p] + 1)
                 nxt.append(dict(nxt[q]))
                 link.append(link[q])
+                self.count.append(0)
                 link[q] = link[state] = copy
                 while p >= 0 and nxt[p].get(c) == q:
                     nxt[p][c] = copy
                     p = link[p]
         return state
 
-    def spans(self, words: list[int], least: int) -> list[tuple[int, int]]:
-        """[start, end) of the words covered by matches of ``least`` words or more, joined."""
+    def spans(self, words: list[int], least: int, times: int = 1) -> list[tuple[int, int]]:
+        """[start, end) of the words covered by runs of ``least`` words that occur ``times`` times
+        or more in the stretches, joined."""
         out: list[list[int]] = []
         state = length = 0
-        nxt, link, size = self.next, self.link, self.size
+        nxt, link, size, count = self.next, self.link, self.size, self.count
         for i, c in enumerate(words):
             while state and c not in nxt[state]:
                 state = link[state]
@@ -91,28 +104,20 @@ class Automaton:
             else:
                 state = length = 0
             if length >= least:
-                if out and i + 1 - least <= out[-1][1]:
-                    out[-1][1] = i + 1
-                else:
-                    out.append([i + 1 - length, i + 1])
+                length = least  # the state of the last ``least`` words alone
+                while size[link[state]] >= least:
+                    state = link[state]
+                if count[state] >= times:
+                    if out and i + 1 - least <= out[-1][1]:
+                        out[-1][1] = i + 1
+                    else:
+                        out.append([i + 1 - least, i + 1])
         return [(a, b) for a, b in out]
 
 
-def _runs(flags: np.ndarray) -> list[tuple[int, int]]:
-    edge = np.flatnonzero(np.diff(np.concatenate([[0], flags.astype(np.int8), [0]])))
-    return list(zip(edge[::2].tolist(), edge[1::2].tolist(), strict=True))
-
-
-def _words(batch: pa.RecordBatch, column: str = "text"):
-    """(first row, bytes, starts, ends, word hashes, first word of each row) of each chunk."""
-    for first, end, data, offs in C.chunks(batch, column):
-        s, e, row = C.word_spans(data, offs, C.NOT_WHITE)
-        yield first, data, s, e, C.span_hashes(data, s, e), np.searchsorted(row, np.arange(end - first + 1))
-
-
 def anchors(h: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
-    """(place, value) of the anchor of each window of one document's word hashes: the first
-    of the least short runs in it. Equal windows at different places have different places."""
+    """(place, value) of the anchor of each window of word hashes: the first of the least short
+    runs in it. Equal windows at different places have different places."""
     grams = C.gram_hashes(h, min(ANCHOR, window), seed=5)
     width = len(grams) - len(h) + window  # grams in a window
     at, done = np.arange(len(grams)), 1
@@ -121,155 +126,208 @@ def anchors(h: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
         a, b = at[: len(at) - step], at[step:]
         at = np.where(grams[a] <= grams[b], a, b)
         done += step
-    at = at[: len(h) - window + 1]
+    at = at[: max(len(h) - window + 1, 0)]
     return at, grams[at]
 
 
-def _anchor_values(batch: pa.RecordBatch, window: int) -> Iterator[np.ndarray]:
-    """The value of each anchor, once for each place."""
-    for _, _, _, _, h, at in _words(batch):
-        found = []
-        for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
-            if b - a >= window:
-                place, value = anchors(h[a:b], window)
-                found.append(value[np.concatenate([[True], place[1:] != place[:-1]])])
-        if found:
-            yield np.concatenate(found)
+def run_hashes(h: np.ndarray, starts: np.ndarray, ends: np.ndarray, seed: int) -> np.ndarray:
+    """A 64-bit hash of each run [start, end) of word hashes, the same wherever the run lies."""
+    up, down = C.POWERS.first(len(h) + 1)
+    sums = np.zeros(len(h) + 1, np.uint64)
+    np.cumsum(C.mix(h + np.uint64(seed)) * up[:-1], out=sums[1:])
+    return C.mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+
 
+class Windows:
+    """The windows of a chunk of texts: starts (word numbers in the chunk), anchors' places and values."""
 
-def window_keys(h: np.ndarray, window: int) -> np.ndarray:
-    """(windows, 2) 128-bit hashes of the windows of one document."""
-    return np.stack([C.gram_hashes(h, window, seed=11), C.gram_hashes(h, window, seed=29)], axis=1)
+    def __init__(self, data: np.ndarray, offs: np.ndarray, window: int):
+        self.data, self.window = data, window
+        self.s, self.e, self.row = C.word_spans(data, offs, C.NOT_WHITE)
+        self.h = C.span_hashes(data, self.s, self.e)
+        self.first = np.searchsorted(self.row, np.arange(len(offs)))  # of each row, and the end
+        self.starts = self.place = np.zeros(0, np.int64)
+        self.value = np.zeros(0, np.uint64)
+        if len(self.h) >= window:
+            place, value = anchors(self.h, window)
+            self.starts = np.flatnonzero(np.arange(len(place)) + window <= self.first[self.row[: len(place)] + 1])
+            self.place, self.value = place[self.starts], value[self.starts]
 
+    def only(self, held: np.ndarray) -> Windows:
+        self.starts, self.place, self.value = self.starts[held], self.place[held], self.value[held]
+        return self
 
-def _distinct(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(sorted distinct rows, number of the distinct row of each, counts)."""
-    if not len(keys):
-        return keys, np.zeros(0, np.int64), np.zeros(0, np.int64)
-    order = np.lexsort((keys[:, 1], keys[:, 0]))
-    k = keys[order]
-    new = np.concatenate([[True], (k[1:] != k[:-1]).any(axis=1)])
-    which = np.empty(len(keys), np.int64)
-    which[order] = np.cumsum(new) - 1
-    return k[new], which, np.diff(np.append(np.flatnonzero(new), len(k)))
+    def new_anchor(self) -> np.ndarray:
+        return np.concatenate([[True], self.place[1:] != self.place[:-1]]) if len(self.place) else np.zeros(0, bool)
 
+    def hashes(self) -> np.ndarray:
+        return run_hashes(self.h, self.starts, self.starts + self.window, 11)
 
-def _bucket(keys: np.ndarray, buckets: int) -> np.ndarray:
-    return ((keys[:, 0] >> np.uint64(33)) % np.uint64(buckets)).astype(np.int64)
 
+def _chunk_windows(batch: pa.RecordBatch, window: int, anchor_bits=None, window_bits=None) -> Iterator[Windows]:
+    """Windows of the batch's chunks that pass the filters given."""
+    for _, _, data, offs in C.chunks(batch):
+        w = Windows(data, offs, window)
+        if anchor_bits is not None:
+            new = w.new_anchor()
+            w.only(C.suspected(anchor_bits, w.value[new])[np.cumsum(new) - 1])
+        if window_bits is not None:
+            w.only(C.suspected(window_bits, w.hashes()))
+        yield w
 
-STRETCHES = pa.schema([("part", pa.int64()), ("bucket", pa.int32()), ("doc", pa.binary()), ("at", pa.int64()), ("words", pa.binary())])
 
+SENT = pa.schema([("anchor", pa.int64()), ("digest", pa.binary()), ("words", pa.binary()), ("doc", pa.binary()), ("at", pa.list_(pa.int64())), ("digests", pa.binary())])
+SENT_SQL = "anchor long, digest binary, words binary, doc binary, at array<long>, digests binary"
 
-def _suspects(batches, twice, window: int, buckets: int):
-    """Rows of two sorts: stretches of text that suspected windows cover (bucket -1), and the
-    part's distinct windows of each bucket, with flags of those it holds twice."""
-    part = TaskContext.get().stageId() * (1 << 32) + TaskContext.get().partitionId()
-    keys: list[np.ndarray] = []
+
+def _segments(batches, window: int, anchor_bits, window_bits):
+    """Rows of two sorts: segments (anchor, digest, words: null from the second time on), and for
+    each distinct text (doc) the first words and digests of its segments."""
+    C.tidy()
+    seen: dict[bytes, bool] = {}
+    docs: set[bytes] = set()
     for batch in batches:
-        out: dict[str, list] = {f: [] for f in STRETCHES.names}
-        for _, data, s, e, h, at in _words(batch):
-            raw = data.tobytes()
-            for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
-                if b - a < window:
-                    continue
-                hit = C.suspected(twice.value, anchors(h[a:b], window)[1])
-                if not hit.any():
-                    continue
-                doc = xxhash.xxh3_128_digest(raw[s[a] : e[b - 1]])
-                for x, y in _runs(hit):
-                    own = h[a + x : a + y + window - 1]
-                    keys.append(window_keys(own, window))
-                    text = b" ".join(raw[s[a + x] : e[a + y + window - 2]].split())
-                    for f, v in zip(STRETCHES.names, (part, -1, doc, x, text), strict=True):
-                        out[f].append(v)
-        yield pa.RecordBatch.from_pydict(out, STRETCHES)
-    if keys:
-        k, _, n = _distinct(np.concatenate(keys))
-        b = _bucket(k, buckets)
-        for j in np.unique(b).tolist():
-            own = b == j
-            blob = k[own].tobytes() + np.packbits(n[own] > 1).tobytes()
-            yield pa.RecordBatch.from_pydict({"part": [part], "bucket": [j], "doc": [None], "at": [int(own.sum())], "words": [blob]}, STRETCHES)
-
-
-def _answer(table: pa.Table) -> pa.Table:
-    """For each part's windows of a bucket: which of them are repeated anywhere."""
-    parts = []
-    for n, blob in zip(table["at"].to_pylist(), table["words"], strict=True):
-        raw = blob.as_buffer()
-        keys = np.frombuffer(raw, np.uint64, 2 * n).reshape(n, 2)
-        parts.append((keys, np.unpackbits(np.frombuffer(raw, np.uint8, offset=16 * n))[:n]))
-    _, which, _ = _distinct(np.concatenate([k for k, _ in parts]))
-    total = np.bincount(which, weights=1.0 + np.concatenate([f for _, f in parts])) > 1
-    bits, first = [], 0
-    for k, _ in parts:
-        bits.append(np.packbits(total[which[first : first + len(k)]]).tobytes())
-        first += len(k)
-    return pa.table({"part": table["part"], "bucket": table["bucket"], "bits": pa.array(bits, pa.binary())})
-
-
-def _shards(stretches: list[list[int]]) -> Iterator[list[list[int]]]:
-    held, n = [], 0
-    for s in stretches:
-        held.append(s)
-        n += len(s)
-        if n >= SHARD_WORDS:
-            yield held
-            held, n = [], 0
-    if held:
-        yield held
-
-
-def _removed(stretches: pa.Table, answers: pa.Table, window: int, buckets: int) -> pa.Table:
-    """(doc, spans): the word ranges to remove from each document of a part."""
-    schema = pa.schema([("doc", pa.binary()), ("spans", pa.list_(pa.int64()))])
-    n = len(stretches)
-    if not n:
-        return schema.empty_table()
-    bits = {b: x.as_buffer() for b, x in zip(answers["bucket"].to_pylist(), answers["bits"], strict=True)}
-    texts = [x.as_py() for x in stretches["words"]]
-    keys, split = [], []
-    for t in texts:
-        data = np.frombuffer(t, np.uint8)
-        s, e, _ = C.word_spans(data, np.array([0, len(data)]), C.NOT_WHITE)
-        split.append(len(s))
-        keys.append(window_keys(C.span_hashes(data, s, e), window))
-    k, which, _ = _distinct(np.concatenate(keys))
-    repeated = np.zeros(len(k), bool)
-    bucket = _bucket(k, buckets)
-    for b in np.unique(bucket).tolist():
-        own = np.flatnonzero(bucket == b)
-        repeated[own] = np.unpackbits(np.frombuffer(bits[b], np.uint8))[: len(own)] > 0
-    flags, first = repeated[which], 0
+        for w in _chunk_windows(batch, window, anchor_bits.value, window_bits.value):
+            if not len(w.starts):
+                continue
+            cut = w.new_anchor()
+            cut[1:] |= w.starts[1:] != w.starts[:-1] + 1
+            begin = w.starts[cut]
+            end = w.starts[np.append(np.flatnonzero(cut)[1:], len(w.starts)) - 1] + window
+            digest = np.stack([run_hashes(w.h, begin, end, 23), run_hashes(w.h, begin, end, 41)], axis=1).tobytes()
+            raw = w.data.tobytes()
+            rows: dict[str, list] = {f: [] for f in SENT.names}
+
+            def send(rows=rows, **values):
+                for f in SENT.names:
+                    rows[f].append(values.get(f))
+
+            of = w.row[begin]
+            for i, (a, b, anchor) in enumerate(zip(begin.tolist(), end.tolist(), C.as_long(w.value[cut]).tolist(), strict=True)):
+                d = digest[16 * i : 16 * i + 16]
+                if d not in seen:
+                    seen[d] = False
+                    send(anchor=anchor, digest=d, words=b" ".join(raw[w.s[a] : w.e[b - 1]].split()))
+                elif not seen[d]:
+                    seen[d] = True
+                    send(anchor=anchor, digest=d)
+            for k in np.flatnonzero(np.diff(of, prepend=-1)).tolist():
+                r = int(of[k])
+                a, b = int(w.first[r]), int(w.first[r + 1])
+                doc = xxhash.xxh3_128_digest(raw[w.s[a] : w.e[b - 1]])
+                if doc not in docs:
+                    docs.add(doc)
+                    last = int(np.searchsorted(of, r, "right"))
+                    send(doc=doc, at=(begin[k:last] - a).tolist(), digests=digest[16 * k : 16 * last])
+            yield pa.RecordBatch.from_pydict(rows, SENT)
+            if len(seen) > REMEMBERED:
+                seen = {}
+            if len(docs) > REMEMBERED:
+                docs = set()
+
+
+def _repeated(table: pa.Table, window: int) -> pa.Table:
+    """(digest, spans) of a shard's segments that hold repeated windows, read from the shard's automaton."""
     numbers: dict[bytes, int] = {}
-    reference: dict[tuple[int, ...], list[int]] = {}
-    streams: list[tuple[int, list[int], list[tuple[int, int]]]] = []
-    for i, x in enumerate(keys):
-        own = flags[first : first + len(x)]
-        first += len(x)
-        if own.any():
-            words = [numbers.setdefault(w, len(numbers) + 1) for w in texts[i].split(b" ")]
-            runs = [(a, b + window - 1) for a, b in _runs(own)]
-            streams.append((i, words, runs))
-            for a, b in runs:
-                reference.setdefault(tuple(words[a:b]), []).append(len(streams) - 1)
-    found: dict[bytes, set[tuple[int, int]]] = {}
-    docs, ats = stretches["doc"].to_pylist(), stretches["at"].to_pylist()
-    todo = list(reference)
-    for shard in _shards(todo):
-        automaton = Automaton([list(s) for s in shard])
-        for j in sorted({j for s in shard for j in reference[s]}):
-            i, words, _ = streams[j]
-            for a, b in automaton.spans(words, window):
-                found.setdefault(docs[i], set()).add((ats[i] + a, ats[i] + b))
-    return pa.table({"doc": list(found), "spans": [[v for s in sorted(x) for v in s] for x in found.values()]}, schema=schema)
+    stretches = [[numbers.setdefault(w, len(numbers) + 1) for w in x.as_py().split(b" ")] for x in table["words"]]
+    automaton = Automaton(stretches, table["n"].to_pylist())
+    digests, spans = [], []
+    for d, words in zip(table["digest"].to_pylist(), stretches, strict=True):
+        found = automaton.spans(words, window, 2)
+        if found:
+            digests.append(d)
+            spans.append([v for s in found for v in s])
+    return pa.table({"digest": pa.array(digests, pa.binary()), "spans": pa.array(spans, pa.list_(pa.int64()))})
+
+
+def _shard_answers(reference: DataFrame, window: int) -> DataFrame:
+    """(digest, spans) of the segments (anchor, digest, n, words), shard by shard."""
+    size = reference.agg(F.sum(F.octet_length("words"))).first()[0] or 0
+    shards = reference.withColumn("shard", F.pmod(F.xxhash64("anchor"), F.lit(max(1, -(-size // SHARD_BYTES)))))
+    dealt = shards.select("shard", "digest", "n", "words").groupBy("shard")
+    return dealt.applyInArrow(lambda table: _repeated(table, window), "digest binary, spans array<long>")
+
+
+def _counted(rows: DataFrame) -> DataFrame:
+    """(anchor, digest, n, words): equal segments as one, n being 1 or 2 for more."""
+    n = F.least(F.sum("n"), F.lit(2)).cast("int").alias("n")
+    return rows.groupBy("anchor", "digest").agg(n, F.first("words", ignorenulls=True).alias("words"))
+
+
+def _crowded_answers(reference: DataFrame, window: int) -> DataFrame:
+    """(digest, spans) of segments whose anchors have too many: their windows, counted together,
+    are dealt by the hash of the whole window, and what the automata say goes back."""
+
+    def cut(batches):
+        for batch in (part for whole in batches for part in C.slices(whole)):
+            out: dict[str, list] = {"segment": [], "at": [], "anchor": [], "digest": [], "n": [], "words": []}
+            for d, n, x in zip(batch.column(0), batch.column(1), batch.column(2), strict=True):
+                words = x.as_py().split(b" ")
+                for i in range(len(words) - window + 1):
+                    text = b" ".join(words[i : i + window])
+                    own = xxhash.xxh3_128_digest(text)
+                    for f, v in zip(out, (d.as_py(), i, int.from_bytes(own[:8], "little", signed=True), own, n.as_py(), text), strict=True):
+                        out[f].append(v)
+            yield pa.RecordBatch.from_pydict(out, pa.schema([("segment", pa.binary()), ("at", pa.int64()), ("anchor", pa.int64()), ("digest", pa.binary()), ("n", pa.int32()), ("words", pa.binary())]))
+
+    windows = C.stored(reference.select("digest", "n", "words").mapInArrow(cut, "segment binary, at long, anchor long, digest binary, n int, words binary"), "crowded-windows")
+    twice = C.stored(_shard_answers(C.stored(_counted(windows), "window-reference"), window).select("digest"), "crowded-answers")
+    found = windows.select("segment", "at", "digest").join(twice, "digest", "left_semi")
+    span = F.array(F.col("at"), F.col("at") + window)
+    return found.groupBy(F.col("segment").alias("digest")).agg(F.flatten(F.array_sort(F.collect_list(span))).alias("spans"))
+
+
+def _joined(spans: list[int]) -> list[int]:
+    """The ranges, sorted and joined where they meet."""
+    out: list[int] = []
+    for a, b in sorted(zip(spans[::2], spans[1::2], strict=True)):
+        if out and a <= out[-1]:
+            out[-1] = max(out[-1], b)
+        else:
+            out += [a, b]
+    return out
+
+
+def repeated_spans(docs: DataFrame, window: int = 35, crowded: int = CROWDED) -> DataFrame:
+    """(doc, spans): for each text with repeated windows, known by the 128-bit hash of its text
+    without white space around it, the word ranges that such windows cover."""
+    texts, context = docs.select("text"), docs.sparkSession.sparkContext
+    anchor_bits = context.broadcast(C.twice_filter(lambda b: (w.value[w.new_anchor()] for w in _chunk_windows(b, window)), texts, C.filter_bits(docs, per_byte=0.25)))
+    window_bits = context.broadcast(C.twice_filter(lambda b: (w.hashes() for w in _chunk_windows(b, window, anchor_bits.value)), texts, C.filter_bits(docs, per_byte=1.0)))
+    sent = C.stored(texts.mapInArrow(lambda it: _segments(it, window, anchor_bits, window_bits), SENT_SQL), "segments")
+    for used in (anchor_bits, window_bits):
+        used.unpersist()
+    reference = C.stored(_counted(sent.where("doc is null").select("anchor", "digest", F.lit(1).alias("n"), "words")), "reference")
+    many = C.stored(reference.groupBy("anchor").agg(F.count("*").alias("segments")).where(F.col("segments") > crowded).select("anchor"), "crowded-anchors")
+    n = many.count()
+    if n:
+        hot = C.broadcast_if(many, n * 16, BROADCAST_BYTES)
+        few, most = reference.join(hot, "anchor", "left_anti"), reference.join(hot, "anchor", "left_semi")
+        answers = _shard_answers(few, window).union(_crowded_answers(most, window))
+    else:
+        answers = _shard_answers(reference, window)
+    answers = C.stored(answers, "segment-spans")
+    held = sent.where("doc is not null").groupBy("doc").agg(F.first(F.struct("at", "digests")).alias("s"))
+    held = held.select("doc", "s.digests", F.posexplode("s.at").alias("i", "at"))
+    held = held.select("doc", "at", F.expr("substring(digests, 16 * i + 1, 16)").alias("digest"))
+    size = answers.agg(F.coalesce(F.sum(F.size("spans") * 8 + 48), F.lit(0))).first()[0]
+    held = held.join(C.broadcast_if(answers, size, BROADCAST_BYTES), "digest")
+    spans = held.groupBy("doc").agg(F.flatten(F.collect_list(F.transform("spans", lambda x: x + F.col("at")))).alias("spans"))
+
+    def join_up(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_joined(x.as_py()) for x in batch.column(1)], pa.list_(pa.int64()))], names=["doc", "spans"])
+
+    return C.stored(spans.mapInArrow(join_up, "doc binary, spans array<long>"), "repeated-spans")
+
+
+BROADCAST_BYTES = 16 << 20
 
 
 def _cut(text: bytes, spans: list[int] | None) -> tuple[bytes, int, int]:
     """(kept words joined by blanks, words, words removed)."""
     words = text.split()
-    if not spans:
+    if spans is None or not len(spans):
         return b" ".join(words), len(words), 0
     gone = np.zeros(len(words) + 1, np.int64)
     np.add.at(gone, spans[::2], 1)
@@ -296,25 +354,31 @@ def _doc_key(text: bytes) -> bytes | None:
     return xxhash.xxh3_128_digest(words) if words else None
 
 
-def repeated_spans(docs: DataFrame, window: int = 35) -> DataFrame:
-    """(doc, spans): for each text with repeated windows, known by the 128-bit hash of its text
-    without white space around it, the word ranges that such windows cover."""
-    texts = docs.select("text")
-    packed = C.twice_filter(lambda b: _anchor_values(b, window), texts, C.filter_bits(docs, per_byte=0.25))
-    spark = docs.sparkSession
-    twice = spark.sparkContext.broadcast(packed)
-    buckets = max(16, -(-4 * C.plan_bytes(docs) // BUCKET_BYTES))
-    rows = texts.mapInArrow(lambda it: _suspects(it, twice, window, buckets), "part long, bucket int, doc binary, at long, words binary")
-    rows = C.stored(rows, "suspects")
-    sent = rows.where("bucket >= 0")
-    answers = C.stored(sent.groupBy("bucket").applyInArrow(_answer, "part long, bucket int, bits binary"), "answers")
-    stretches = rows.where("bucket < 0")
-    by_part = stretches.groupBy("part").cogroup(answers.groupBy("part"))
-    spans = by_part.applyInArrow(lambda a, b: _removed(a, b, window, buckets), "doc binary, spans array<long>")
-    return C.stored(spans.groupBy("doc").agg(F.any_value("spans").alias("spans")), "repeated-spans")
-
-
-def dedup_substrings(docs: DataFrame, window: int = 35, broadcast_bytes: int = 48 << 20) -> DataFrame:
+class SpanTable:
+    """Word ranges by document key, as flat arrays sorted by key."""
+
+    def __init__(self, table: pa.Table):
+        keys = np.frombuffer(b"".join(table["doc"].to_pylist()), "<u8").reshape(-1, 2)
+        order = np.lexsort((keys[:, 1], keys[:, 0]))
+        self.high, self.low = keys[order, 0].copy(), keys[order, 1].copy()
+        lists = table["spans"].combine_chunks() if len(table) else pa.array([], pa.list_(pa.int64()))
+        lists = lists.take(pa.array(order))
+        self.ends = np.cumsum(np.append(0, np.asarray(lists.value_lengths(), np.int64)))
+        self.flat = np.asarray(lists.flatten(), np.int32)
+
+    def get(self, key: bytes | None) -> np.ndarray | None:
+        if key is None:
+            return None
+        high, low = np.frombuffer(key, "<u8")
+        i = int(np.searchsorted(self.high, high))
+        while i < len(self.high) and self.high[i] == high:
+            if self.low[i] == low:
+                return self.flat[self.ends[i] : self.ends[i + 1]]
+            i += 1
+        return None
+
+
+def dedup_substrings(docs: DataFrame, window: int = 35, broadcast_bytes: int = BROADCAST_BYTES, crowded: int = CROWDED) -> DataFrame:
     """``docs`` with ``text`` as its kept words joined by blanks, n_words (before) and n_removed;
     columns of these names give way.
 
@@ -322,30 +386,32 @@ def dedup_substrings(docs: DataFrame, window: int = 35, broadcast_bytes: int = 4
     and ranges meet by the hash of the text in a shuffle.
     """
     spark = docs.sparkSession
-    spans = repeated_spans(docs.select("text"), window)
+    spans = repeated_spans(docs.select("text"), window, crowded)
     n, size = spans.agg(F.count("*"), F.coalesce(F.sum(F.size("spans")), F.lit(0))).first()
-    if n * 64 + size * 16 <= broadcast_bytes:
-        table = spans.toArrow()
-        shared = spark.sparkContext.broadcast(dict(zip(table["doc"].to_pylist(), table["spans"].to_pylist(), strict=True)))
+    if n * 24 + size * 4 <= broadcast_bytes:
+        shared = spark.sparkContext.broadcast(SpanTable(spans.toArrow()))
         return C.mapped(docs, lambda b: _results(b, lambda i, text: shared.value.get(_doc_key(text))), ADDED)
+    taken = {c.lower() for c in docs.columns}
+    key, own = (next(f"_{x}{i}" for i in range(len(taken) + 1) if f"_{x}{i}" not in taken) for x in ("doc", "spans"))
 
     def keyed(batch):
-        return {"_doc": pa.array([_doc_key(text) for _, text in C.rows_of(batch)], pa.binary())}
+        return {key: pa.array([_doc_key(text) for _, text in C.rows_of(batch)], pa.binary())}
 
-    wide = C.mapped(docs, keyed, {"_doc": "binary"}).join(spans.select(F.col("doc").alias("_doc"), F.col("spans").alias("_spans")), "_doc", "left").drop("_doc")
+    wide = C.mapped(docs, keyed, {key: "binary"}).join(spans.select(F.col("doc").alias(key), F.col("spans").alias(own)), key, "left").drop(key)
 
     def cut(batch):
-        col = batch.column(batch.schema.get_field_index("_spans")).to_pylist()
+        col = batch.column(batch.schema.get_field_index(own)).to_pylist()
         return _results(batch, lambda i, text: col[i])
 
-    return C.mapped(wide, cut, ADDED).drop("_spans")
+    return C.mapped(wide, cut, ADDED).drop(own)
 
 
 def match_reference(docs: DataFrame, reference: DataFrame, window: int = 35, shard_bytes: int = 1 << 20, together: int = 8) -> DataFrame:
     """``docs`` without the spans of ``window`` words or more that occur in the texts of
     ``reference``: its shards (by hash, about ``shard_bytes`` of text each) become suffix
     automata, which are built on the driver one by one, broadcast ``together`` at a time,
-    and dropped; documents stream through each set of them."""
+    and dropped; documents stream through each set of them. For a reference that is small
+    beside the documents, such as a list of notices."""
     spark = docs.sparkSession
     texts = reference.select(F.coalesce("text", F.lit("")).alias("text"))
     size = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
