@@ -26,12 +26,14 @@ from pyspark.sql import functions as F
 from subrange.llm import common as C
 from subrange.llm.quality import let
 
-#: Base patterns; possessive where nothing that follows could take a character back.
-EMAIL = r"[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
-IP = r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+"
+#: Base patterns, possessive where nothing that follows could take a character back. A run of
+#: the leading class is tried from its start only (or from the end of the match before): what
+#: fails there fails from any later character of the run, so a text is scanned once.
+EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
+IP = r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 CARD = r"[0-9](?:[\x20-]?[0-9])++"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
-SPELLED = r"[A-Za-z0-9._%+-]++\x20?(?:\(at\)|\[at\]|\x20at\x20)\x20?[A-Za-z0-9-]++(?:\x20?(?:\(dot\)|\[dot\]|\x20dot\x20|\.)\x20?[A-Za-z0-9-]++)++"
+SPELLED = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++\x20?(?:\(at\)|\[at\]|\x20at\x20)\x20?[A-Za-z0-9-]++(?:\x20?(?:\(dot\)|\[dot\]|\x20dot\x20|\.)\x20?[A-Za-z0-9-]++)++"
 LOCAL = r"\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}"
 NATIONAL = r"[0-9]{3}-[0-9]{2}-[0-9]{4}"
 ACCOUNT = r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){3,7}(?:\x20?[A-Z0-9]{1,3})?"
@@ -49,29 +51,37 @@ NEEDS = {
 CUES = r"(?i)(mail|phone|tel|call|mobile|cell|contact|reach|fax|text|card|visa|account|iban|bank|ssn|social|passport|address|host|login|write to|id)[^A-Za-z]*\w{0,6}[^A-Za-z]*$"
 AGAINST = r"(?i)(order|part|lot|version|release|invoice|ref|case|serial|model|no|sku|isbn|batch|item)[.:#\x20]*$"
 PART = r"0*(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])"
-FEATURES = ("kind", "cue", "against", "digits", "length", "glued", "separators", "mixed", "luhn", "upper")
+FEATURES = ("kind", "cue", "against", "digits", "length", "glued", "separators", "mixed", "luhn", "upper", "valid")
+SPAN = "array<struct<kind:int,start:int,end:int,s:string,before:string,after:string>>"
+#: Matches whose places are found in one go; the list of a block is copied for each of its matches.
+BLOCK = 256
 
 
 def _matches(text: Column, kind: str) -> Column:
     """array<struct<kind, start, end, s, before, after>> of the leftmost matches of a kind."""
     pattern = PATTERNS[kind]
-    empty = F.lit(None).cast("array<struct<kind:int,start:int,end:int,s:string,before:string,after:string>>")
+    none = F.array().cast(SPAN)
     hits, gaps = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1)
 
     def placed(x: Column) -> Column:
-        start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<kind:int,start:int,end:int,s:string,before:string,after:string>>").alias("out"))
-
         def step(acc: Column, i: Column) -> Column:
             s, gap = F.get(x["hits"], i), F.get(x["gaps"], i)
             begin = acc["at"] + F.length(gap)
             one = F.struct(F.lit(KINDS.index(kind)).alias("kind"), begin.alias("start"), (begin + F.length(s)).alias("end"), s.alias("s"), F.right(gap, F.lit(28)).alias("before"), F.left(F.get(x["gaps"], i + 1), F.lit(2)).alias("after"))
             return F.struct((begin + F.length(s)).alias("at"), F.concat(acc["out"], F.array(one)).alias("out"))
 
+        def block(acc: Column, i: Column) -> Column:
+            within = F.sequence(i, F.least(i + BLOCK, n) - 1)
+            done = F.aggregate(within, F.struct(acc["at"].alias("at"), none.alias("out")), step)
+            return let(done, lambda d: F.struct(d["at"].alias("at"), F.concat(acc["out"], F.array(d["out"])).alias("out")))
+
         n = F.size(x["hits"])
-        return F.when(n == 0, start["out"]).otherwise(F.aggregate(F.sequence(F.lit(0), F.greatest(n - 1, F.lit(0))), start, step)["out"])
+        first = F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{SPAN}>").alias("out"))
+        blocks = F.aggregate(F.sequence(F.lit(0), F.greatest(n - 1, F.lit(0)), F.lit(BLOCK)), first, block)
+        return F.when(n == 0, none).otherwise(F.flatten(blocks["out"]))
 
     found = let(F.struct(hits.alias("hits"), gaps.alias("gaps")), placed)
-    return F.coalesce(F.when(text.rlike(NEEDS[kind]), found).otherwise(empty), F.array().cast("array<struct<kind:int,start:int,end:int,s:string,before:string,after:string>>"))
+    return F.coalesce(F.when(text.rlike(NEEDS[kind]), found), none)
 
 
 def _digits(s: Column) -> Column:
@@ -98,13 +108,25 @@ def base_holds(c: Column) -> Column:
     return F.when(c["kind"] == 0, F.lit(True)).when(c["kind"] == 1, ip).when(c["kind"] == 2, card).when(c["kind"] == 3, n.between(9, 15)).otherwise(F.lit(False))
 
 
+def _valid(c: Column) -> Column:
+    """Whether a candidate's form obeys the rules of its kind beyond its pattern."""
+    forms = {
+        "email": r"\.[A-Za-z]{2,}$", "email_spelled": r"(?:\(dot\)|\[dot\]|\x20dot\x20)\x20?[A-Za-z]{2,6}$|\S\.[a-z]{2,4}$", "phone_local": r"^\(?[2-9][0-9]{2}\)?[\x20.-][2-9]",
+        "national_id": r"^(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)", "account": r"^[A-Z]{2}[0-9]{2}\x20?(?:[A-Z]{4}|[0-9]{4})", "ip6": r"(?i)[a-f]",
+    }
+    out = base_holds(c)
+    for kind, form in forms.items():
+        out = F.when(c["kind"] == KINDS.index(kind), c["s"].rlike(form)).otherwise(out)
+    return out
+
+
 def candidate_features(c: Column) -> Column:
     n = F.length(_digits(c["s"]))
     seps = F.regexp_replace(c["s"], r"[A-Za-z0-9]", "")
     glued = c["before"].rlike(r"[A-Za-z0-9._/@-]$").cast("int") + c["after"].rlike(r"^[A-Za-z0-9@]|^[._/-][A-Za-z0-9]").cast("int")
     values = (
         c["kind"], c["before"].rlike(CUES).cast("int"), c["before"].rlike(AGAINST).cast("int"), n, F.length(c["s"]), glued, F.length(seps),
-        F.size(F.array_distinct(F.split(seps, ""))), F.when(n.between(12, 19), luhn(_digits(c["s"]))).otherwise(F.lit(False)).cast("int"), F.length(F.regexp_replace(c["s"], r"[^A-Z]", "")),
+        F.size(F.array_distinct(F.split(seps, ""))), F.when(n.between(12, 19), luhn(_digits(c["s"]))).otherwise(F.lit(False)).cast("int"), F.length(F.regexp_replace(c["s"], r"[^A-Z]", "")), _valid(c).cast("int"),
     )
     return F.struct(*[v.cast("int").alias(f) for f, v in zip(FEATURES, values, strict=True)])
 
@@ -112,39 +134,76 @@ def candidate_features(c: Column) -> Column:
 # -- boosting ---------------------------------------------------------------------------
 
 #: Generated examples of each kind and class; the model's only input, so its size is fixed.
-EXAMPLES = 24
+EXAMPLES = 240
 
 
-def examples() -> list[tuple[str, int, int]]:
-    """(text, kind, whether the kind's span in it is personal data), from a fixed rule."""
-    state = 12345
+def examples(seed: int = 12345, each: int = EXAMPLES) -> list[tuple[str, int, int]]:
+    """(text, kind, whether the kind's span in it is personal data), from a fixed rule.
+
+    Both classes stand in sentences of the same invented words. Half of the personal ones follow
+    a phrase that introduces them, and a tenth a phrase of things; of the others half follow a
+    phrase of things and a tenth one that introduces. So no phrase decides by itself, and
+    what is glued to other text or breaks the rules of its kind counts too.
+    """
+    state = seed
 
     def pick(n: int) -> int:
         nonlocal state
-        state = (state * 1103515245 + 12345) % (1 << 31)
-        return (state >> 8) % n
+        state = (state * 6364136223846793005 + 1442695040888963407) % (1 << 64)
+        return (state >> 33) % n
 
-    def digits(n: int) -> str:
-        return "".join(str(pick(10)) for _ in range(n))
+    def digits(n: int, first: int = 0) -> str:
+        return "".join(str(first + pick(10 - first) if i == 0 else pick(10)) for i in range(n))
 
     def word() -> str:
-        return "".join("aeioulnrst"[pick(10)] for _ in range(3 + pick(5)))
+        return "".join("aeioulnrstmdk"[pick(13)] for _ in range(3 + pick(6)))
+
+    def card(good: bool) -> str:
+        body = [4 + pick(2), *(pick(10) for _ in range(14))]
+        total = sum(sum(divmod(2 * d, 10)) if i % 2 == 0 else d for i, d in enumerate(body))
+        last = (-total) % 10
+        number = "".join(map(str, [*body, last if good else (last + 1 + pick(9)) % 10]))
+        return " ".join(number[i : i + 4] for i in range(0, 16, 4)) if pick(2) else number
+
+    def octets(most: int) -> str:
+        return ".".join(str(pick(most)) for _ in range(4))
+
+    def spelled(good: bool) -> str:
+        if not good:
+            return f"{word()} at {word()}. {word().capitalize()}"
+        at, dot = ((" (at) ", " (dot) "), (" at ", " dot "), ("[at]", "."), (" [at] ", " [dot] "))[pick(4)]
+        return f"{word()}{at}{word()}{dot}{('com', 'org', 'net', 'info')[pick(4)]}"
+
+    def local(good: bool) -> str:
+        a, b, c = digits(3, 2) if good or pick(4) == 0 else f"{pick(2)}{digits(2)}", digits(3, 2 if good else 0), digits(4)
+        return (f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"{a} {b} {c}")[pick(4)]
+
+    def account(good: bool) -> str:
+        if good:
+            return f"{('DE', 'FR', 'GB', 'NL', 'ES')[pick(5)]}{digits(2)} " + " ".join(digits(4) for _ in range(4 + pick(2))) + f" {digits(2)}"
+        return "".join("ABCDEFGHKX"[pick(10)] for _ in range(2)) + digits(2) + "".join("ABCDEF0123456789"[pick(16)] for _ in range(12 + 4 * pick(3)))
 
-    good = ["call {}", "tel: {}", "contact me at {}", "my number is {} thanks", "reach us: {}", "{}", "{} is where to find me", "send it to {}", "id {}", "account {}", "card {} expires"]
-    bad = ["order {}", "part no. {}", "version {}", "invoice #{}", "serial: {}", "lot {}", "x{}7", "ref. {}", "sku-{}", "case {}9", "model {}a"]
     forms = {
-        "email": lambda: f"{word()}.{word()}@{word()}.com", "ip": lambda: f"{pick(256)}.{pick(256)}.{pick(256)}.{pick(256)}", "card": lambda: f"4{digits(3)} {digits(4)} {digits(4)} {digits(4)}",
-        "phone": lambda: f"+{1 + pick(9)} {digits(3)} {digits(3)} {digits(4)}", "email_spelled": lambda: (f"{word()} (at) {word()} (dot) com", f"{word()} at {word()} dot org", f"{word()}[at]{word()}.net")[pick(3)],
-        "phone_local": lambda: (f"({digits(3)}) {digits(3)}-{digits(4)}", f"{digits(3)}-{digits(3)}-{digits(4)}", f"{digits(3)}.{digits(3)}.{digits(4)}")[pick(3)], "national_id": lambda: f"{digits(3)}-{digits(2)}-{digits(4)}",
-        "account": lambda: f"DE{digits(2)} {digits(4)} {digits(4)} {digits(4)} {digits(4)} {digits(2)}", "ip6": lambda: ":".join("0123456789abcdef"[pick(16)] + digits(3) for _ in range(8)),
+        "email": lambda good: f"{word()}.{word()}@{word()}.{('com', 'org', 'net')[pick(3)]}" if good else f"{word()}@{pick(9)}.{pick(20)}",
+        "ip": lambda good: octets(256) if good else octets(12), "card": card,
+        "phone": lambda good: f"+{1 + pick(98)} {digits(3, 1)} {digits(3)} {digits(3 + pick(2))}" if good else f"+{digits(3)} {digits(2)}.{digits(1)}", "email_spelled": spelled, "phone_local": local,
+        "national_id": lambda good: f"{1 + pick(5)}{digits(2)}-{digits(2, 1)}-{digits(4, 1)}" if good else f"{('000', '666', '9' + digits(2), digits(3), '9' + digits(2))[pick(5)]}-{digits(2)}-{digits(4)}", "account": account,
+        "ip6": lambda good: ":".join("".join("0123456789abcdef"[pick(16)] for _ in range(4)) for _ in range(8)) if good else ":".join(digits(2) for _ in range(8)),
     }
+    towards = ["you can call me on", "his telephone is", "please write to", "her mobile:", "paid by card", "the account is", "reach us under", "lives here, contact", "login from host", "id"]
+    things = ["order", "part no.", "version", "invoice #", "serial:", "lot", "ref.", "see item", "batch", "case", "model", "figure", "page", "built on", "section"]
     out = []
     for kind, form in forms.items():
-        for i in range(EXAMPLES):
-            out.append((good[i % len(good)].format(form()), KINDS.index(kind), 1))
-            out.append((bad[i % len(bad)].format(form()), KINDS.index(kind), 0))
-        if kind == "email_spelled":
-            out += [(f"we met {word()} at {word()}. {word()} dot", KINDS.index(kind), 0) for _ in range(EXAMPLES // 2)]
+        for i in range(2 * each):
+            good = i % 2 == 0
+            r = pick(10)
+            before = "" if r < 4 else (towards if (r < 9) == good else things)[pick(10)] + " "
+            glue = ("x", "", "", "", "")[pick(5)], ("7", "a", "", "", "", "")[pick(6)]
+            lead, tail = ("", "") if good else glue
+            span = form(good)
+            start = f"{word()} {word()} " * pick(2)
+            end = (f", {word()} {word()}", "", f" {word()}")[pick(3)]
+            out.append((f"{start}{before}{lead}{span}{tail}{end}", KINDS.index(kind), int(good)))
     return out
 
 
@@ -197,25 +256,39 @@ def tree_column(node, features: Column) -> Column:
     return F.when(features[FEATURES[f]] < t, tree_column(a, features)).otherwise(tree_column(b, features))
 
 
-def fit_candidates(spark: SparkSession, precision: float = 0.97) -> tuple[list, list[float]]:
-    """(trees, threshold of the log odds for each kind), from the generated examples."""
-    rows = F.array(*[F.struct(F.lit(t).alias("text"), F.lit(k).alias("want"), F.lit(y).alias("y")) for t, k, y in examples()])
-    made = spark.range(1, numPartitions=1).select(F.posexplode(rows).alias("i", "e")).select("i", "e.*")
-    found = made.select("i", "want", "y", F.explode(F.concat(*[_matches(F.col("text"), k) for k in KINDS])).alias("c")).where("c.kind = want")
-    data = sorted((r.i, r.y, *r.f) for r in found.select("i", "y", candidate_features(F.col("c")).alias("f")).collect())
-    x, y = np.array([r[2:] for r in data], float), np.array([r[1] for r in data], float)
-    held = np.array([r[0] // 2 % 3 == 0 for r in data])
+def example_features(spark: SparkSession, made: list[tuple[str, int, int]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(number of the example, label, features) of the candidates that the kinds' own generators
+    find in examples, by the same expressions as for documents."""
+    joined = F.lit("\x01".join(t for t, _, _ in made))
+    kinds, labels = (F.split(F.lit(",".join(str(x[i]) for x in made)), ",") for i in (1, 2))
+    texts = spark.range(1, numPartitions=1).select(F.posexplode(F.split(joined, "\x01")).alias("i", "text"))
+    texts = texts.select("i", "text", F.get(kinds, F.col("i")).cast("int").alias("want"), F.get(labels, F.col("i")).cast("int").alias("y"))
+    found = reduce(DataFrame.unionAll, [texts.where(F.col("want") == k).select("i", "y", F.explode(_matches(F.col("text"), kind)).alias("c")) for k, kind in enumerate(KINDS)])
+    data = np.array(sorted((r.i, r.y, *r.f) for r in found.select("i", "y", candidate_features(F.col("c")).alias("f")).collect()), float)
+    return data[:, 0].astype(int), data[:, 1], data[:, 2:]
+
+
+def odds_of(trees: list, x: np.ndarray) -> np.ndarray:
+    return np.array([sum(tree_value(t, row) for t in trees) for row in x])
+
+
+def fit_candidates(spark: SparkSession, precision: float = 0.93) -> tuple[list, list[float]]:
+    """(trees, threshold of the log odds for each kind). Trees are grown on two thirds of the
+    generated examples; a kind's threshold is the least with that precision on its part of the
+    rest, or above all odds where no threshold has it."""
+    i, y, x = example_features(spark, examples())
+    held = i // 2 % 3 == 0
     trees = grow(x[~held], y[~held])
-    odds = np.array([sum(tree_value(t, row) for t in trees) for row in x])
+    odds = odds_of(trees, x)
     least = []
     for k in range(len(KINDS)):
         own = held & (x[:, 0] == k)
-        pairs = [(s, y[own & (odds >= s)].mean()) for s in sorted(set(odds[own].tolist())) if (own & (odds >= s)).any()]
-        least.append(max(0.0, min((s for s, p in pairs if p >= precision), default=max(odds, default=0) + 1)))
+        pairs = [(s, y[own & (odds >= s)].mean()) for s in sorted(set(odds[own].tolist()))]
+        least.append(float(min((s for s, p in pairs if p >= precision), default=odds.max(initial=0) + 1)))
     return trees, least
 
 
-ADDED = ("n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans")
+ADDED = ("n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "selected", "n_spans")
 
 
 def _listed(spans: Column) -> Column:
@@ -224,30 +297,41 @@ def _listed(spans: Column) -> Column:
 
 
 def find_pii(docs: DataFrame, model: tuple[list, list[float]] | None = None) -> DataFrame:
-    """``docs`` with counts of the base kinds, the digest of the base spans, and all selected
-    spans as ``kind:start:end`` in order; columns of these names give way."""
+    """``docs`` with counts of the base kinds, the digest of the base spans, all spans as
+    ``kind:start:end`` in order, those of them that trees and thresholds select, and the number
+    of spans; columns of these names give way.
+
+    Candidates of every kind are scored. ``spans`` holds each base span that passes its check
+    and each freer one that is selected; ``selected`` leaves out base spans that the trees
+    judge not to be personal data. Freer candidates give way to base spans that they overlap.
+    """
     trees, least = model or fit_candidates(docs.sparkSession)
     text = F.coalesce("text", F.lit(""))
-    out = C.without(docs, *ADDED, "_found", "_base")
+    out = C.without(docs, *ADDED)
+    own = out.columns
+    taken = {c.lower() for c in own}
+    all_found = next(n for i in range(len(own) + 1) if (n := f"_found{i}") not in taken)
     found = F.concat(*[_matches(text, k) for k in KINDS])
     limit = F.array(*[F.lit(float(t)) for t in least])
 
-    def chosen(c: Column) -> Column:
+    def judged(c: Column) -> Column:
         odds = let(candidate_features(c), lambda f: reduce(lambda a, b: a + b, [tree_column(t, f) for t in trees]))
-        return F.when(c["kind"] < BASE, base_holds(c)).otherwise(odds >= F.element_at(limit, c["kind"] + 1))
+        return F.struct(c["start"].alias("start"), c["kind"].alias("kind"), c["end"].alias("end"), (odds >= F.element_at(limit, c["kind"] + 1)).alias("good"), base_holds(c).alias("base"))
 
     def alone(k: Column) -> Column:
-        """Freer candidates give way to base spans that they overlap."""
-        own = lambda c: c["kind"] < BASE
-        return let(F.filter(k, own), lambda b: F.filter(k, lambda c: own(c) | ~F.exists(b, lambda x: (x["start"] < c["end"]) & (x["end"] > c["start"]))))
-
-    kept = let(let(found, lambda a: F.filter(a, chosen)), alone)
-    order = F.transform(kept, lambda c: F.struct(c["start"].alias("start"), c["kind"].alias("kind"), c["end"].alias("end")))
-    out = out.withColumn("_found", F.when(text.rlike(r"[0-9@]|[(\[ ]at[)\] ]|:[0-9A-Fa-f]{1,4}:"), F.array_sort(order)).otherwise(F.array().cast("array<struct<start:int,kind:int,end:int>>")))
-    out = out.withColumn("_base", F.filter("_found", lambda c: c["kind"] < BASE))
-    count = lambda k: F.size(F.filter("_base", lambda c: c["kind"] == k)).cast("long")
-    own = [F.col(f"`{c}`") for c in out.columns if c not in ("_found", "_base")]
-    return out.select(*own, *[count(k).alias(f"n_{KINDS[k]}") for k in range(BASE)], F.sha2(_listed(F.col("_base")), 256).alias("base_sha256"), _listed(F.col("_found")).alias("spans"))
+        is_base = lambda c: c["kind"] < BASE
+        return let(F.filter(k, is_base), lambda b: F.filter(k, lambda c: is_base(c) | ~F.exists(b, lambda x: (x["start"] < c["end"]) & (x["end"] > c["start"]))))
+
+    kept = let(let(F.transform(found, judged), lambda a: F.filter(a, lambda c: c["base"] | ((c["kind"] >= BASE) & c["good"]))), alone)
+    none = F.array().cast("array<struct<start:int,kind:int,end:int,good:boolean,base:boolean>>")
+    out = out.withColumn(all_found, F.when(text.rlike(r"[0-9@]|[(\[ ]at[)\] ]|:[0-9A-Fa-f]{1,4}:"), F.array_sort(kept)).otherwise(none))
+    spans = F.col(all_found)
+    base = F.filter(spans, lambda c: c["kind"] < BASE)
+    count = lambda k: F.size(F.filter(spans, lambda c: c["kind"] == k)).cast("long")
+    return out.select(
+        *[F.col(f"`{c}`") for c in own], *[count(k).alias(f"n_{KINDS[k]}") for k in range(BASE)], F.sha2(_listed(base), 256).alias("base_sha256"),
+        _listed(spans).alias("spans"), _listed(F.filter(spans, lambda c: c["good"])).alias("selected"), F.size(spans).cast("long").alias("n_spans"),
+    )
 
 
 def redact(found: DataFrame) -> DataFrame:
