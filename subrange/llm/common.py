@@ -9,6 +9,7 @@ longer text forms a chunk of its own).
 from __future__ import annotations
 
 import atexit
+import gc
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -61,6 +62,13 @@ def plan_bytes(df: DataFrame) -> int:
     return 0 if n >= 1 << 60 else n
 
 
+def tidy() -> None:
+    """Frees what earlier tasks left in a worker that Spark uses again: their functions and the
+    arrays these hold lie in cycles, and Arrow's pool keeps what it has freed."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+
+
 def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = CHUNK_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, end row, bytes, offsets) of consecutive runs of rows; a null text counts as empty."""
     texts = batch.column(batch.schema.get_field_index(column))
@@ -235,7 +243,7 @@ def merged(states: DataFrame, part: str, merge) -> DataFrame:
     """The states of all tasks merged, a row for each value of ``part``: first those of each
     MERGED_TASKS tasks, then what these gave; a task streams through at most that many rows of
     a part (STATE_TASKS is the square of MERGED_TASKS)."""
-    some = states.groupBy(part, F.pmod("task", F.lit(MERGED_TASKS))).applyInArrow(merge, states.schema)
+    some = states.groupBy(part, F.floor(F.col("task") / MERGED_TASKS)).applyInArrow(merge, states.schema)
     return some.groupBy(part).applyInArrow(merge, states.schema)
 
 
@@ -245,6 +253,7 @@ def twice_filter(hash_rows, df: DataFrame, bits: int) -> np.ndarray:
     set; others seldom have. 2**bits / 8 bytes whatever the input."""
 
     def build(batches):
+        tidy()
         seen = SeenTwice(bits)
         for batch in batches:
             for h in hash_rows(batch):
@@ -313,7 +322,8 @@ def mapped(df: DataFrame, fn, added: dict[str, str]) -> DataFrame:
     names = set(kept)
 
     def run(batches):
-        for batch in batches:
+        tidy()
+        for batch in (part for whole in batches for part in slices(whole, 1000)):
             new = fn(batch)
             cols = [(n, batch.column(i)) for i, n in enumerate(batch.schema.names) if n in names]
             cols += [(n, new[n]) for n in added]

@@ -27,7 +27,7 @@ from subrange.llm import common as C
 
 MARKER = "▁"
 LONG = 48
-ENCODE_BYTES = 2 << 20
+ENCODE_BYTES = 1 << 20
 
 
 class DoubleArray:

@@ -8,15 +8,16 @@ each with a prefix of n - ceil(t n) + l tokens, the prefixes share l tokens at l
 class picks its own l by estimated cost: longer prefixes cost more look-ups, but a pair must
 then share min(l, l') tokens before it is verified.
 
-Only tokens that a twice-seen filter holds are paired. First every class is verified with
+One aggregation by token drops tokens of one class and pairs the two classes that share a token
+with nobody else; tokens of more classes are joined. First every class is verified with
 one hub, at best the class with most of its prefix shared among those that share a token;
 classes linked so far count as one component, and further rounds look only at pairs of
 classes in different components, so that a group of near copies costs about one pair a
 member. The last round verifies every pair that is left.
 
-Each class carries the parity of its tokens in PARITY_BITS cells. Two sets differ in as many
-tokens at least as their parities differ in cells, so pairs whose parities differ in more
-cells than linked sets may differ in tokens are left out of the join itself, exactly. For
+The table of classes holds the parity of each class's tokens in PARITY_BITS cells. Two sets differ
+in as many tokens at least as their parities differ in cells, so pairs whose parities differ in
+more cells than linked sets may differ in tokens are dropped early, exactly. For
 long sets that bound says little; pairs found are held against counts of tokens in a number
 of cells that grows with the set (a byte a cell, modulo 256), which bound the difference in
 the same way, before whole sets are fetched.
@@ -100,6 +101,7 @@ def frequency_sketch(docs: DataFrame, k: int) -> np.ndarray:
     parts = pa.schema([("part", pa.int32()), ("task", pa.int32()), ("counts", pa.binary())])
 
     def count(batches):
+        C.tidy()
         total = np.zeros((SKETCH_ROWS, 1 << SKETCH_BITS), np.int64)
         held, n = [], 0
         for batch in batches:
@@ -156,6 +158,8 @@ def size_step(n: np.ndarray, percent: int) -> np.ndarray:
 
 PREFIXES = pa.schema([("id", pa.int64()), ("key", pa.int64()), ("n", pa.int64()), ("size", pa.int64()), ("cls", pa.binary()), ("matches", pa.int32()), ("parity", pa.list_(pa.int64())), ("cells", pa.binary()), ("tokens", pa.list_(pa.int64()))])
 
+PREFIXES_SQL = "id long, key long, n long, size long, cls binary, matches int, parity array<long>, cells binary, tokens array<long>"
+
 
 def _prefixes(docs: DataFrame, k: int, percent: int, sketch: np.ndarray) -> DataFrame:
     """(id, key, n, size, cls, matches, parity, cells, tokens) of every document."""
@@ -163,6 +167,7 @@ def _prefixes(docs: DataFrame, k: int, percent: int, sketch: np.ndarray) -> Data
     shared = docs.sparkSession.sparkContext.broadcast(sketch)
 
     def run(batches):
+        C.tidy()
         for batch in batches:
             ids, text_keys = batch.column(0), batch.column(1)
             out = {f: [] for f in PREFIXES.names}
@@ -176,57 +181,42 @@ def _prefixes(docs: DataFrame, k: int, percent: int, sketch: np.ndarray) -> Data
                     out = {f: [] for f in PREFIXES.names}
             yield pa.RecordBatch.from_pydict(out, PREFIXES)
 
-    return docs.mapInArrow(run, "id long, key long, n long, size long, cls binary, matches int, parity array<long>, cells binary, tokens array<long>")
+    return docs.mapInArrow(run, PREFIXES_SQL)
 
 
 PARITIES = [f"f{i}" for i in range(PARITY_BITS // 64)]
 
 
-def _shared_tokens(classes: DataFrame) -> DataFrame:
-    """(num, share, token): prefix tokens that may lie in the prefixes of two classes of like
-    sizes, 32 bytes a row; what else decides about a pair stays in the table of classes. A token
-    stands twice, with the class's size step and the next: linked sets differ by one step at
-    most, so they have keys in common, and tokens shared by sets of unlike sizes are left out."""
-    wide = classes.select("num", "size", "tokens")
-
-    def keys(batch):
-        """(row, key) of both keys of every token."""
-        lists = batch.column(2)
-        flat = np.asarray(lists.flatten(), np.int64).view(np.uint64)
-        row = np.repeat(np.arange(len(lists)), np.asarray(lists.value_lengths(), np.int64))
-        step = np.asarray(batch.column(1), np.int64)
-        both = [C.mix(flat ^ C.mix((step[row] + i).view(np.uint64))) for i in (0, 1)]
-        return np.concatenate([row, row]), np.concatenate(both)
+def _classes(rows: DataFrame) -> DataFrame:
+    """One row for each distinct set, numbered: its digest, its first row by id and key (null ids
+    last), and what its rows have in common. Rows whose digest a twice-seen filter doesn't hold
+    are alone and aren't shuffled."""
+    full = rows.where("n > 0")
 
-    def values(batch):
-        for part in C.slices(batch):
-            yield keys(part)[1]
+    def digests(batch):
+        yield np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint64)[::2]
 
-    bits = C.filter_bits(wide, per_byte=2.0)
-    first = classes.sparkSession.sparkContext.broadcast(C.twice_filter(values, wide, bits))
+    few = full.select("cls")
+    twice = rows.sparkSession.sparkContext.broadcast(C.twice_filter(digests, few, C.filter_bits(few, per_byte=2.0)))
 
-    def again(batch):
-        for part in C.slices(batch):
-            key = keys(part)[1]
-            yield C.mix(key[C.suspected(first.value, key)])
+    def picked(again: bool) -> DataFrame:
+        def pick(batches):
+            C.tidy()
+            for batch in batches:
+                h = np.frombuffer(b"".join(batch.column(4).to_pylist()), np.uint64)[::2]
+                yield batch.filter(pa.array(C.suspected(twice.value, h) == again))
 
-    # a filter that is nearly full lets many single keys pass; a second one, over what passed, doesn't
-    second = classes.sparkSession.sparkContext.broadcast(C.twice_filter(again, wide, bits))
+        return full.select(PREFIXES.names).mapInArrow(pick, PREFIXES_SQL)
 
-    def keep(batches):
-        for batch in (part for whole in batches for part in C.slices(whole)):
-            row, key = keys(batch)
-            hit = C.suspected(first.value, key)
-            hit[hit] = C.suspected(second.value, C.mix(key[hit]))
-            total = np.bincount(row, minlength=batch.num_rows)
-            share = (255 * np.bincount(row[hit], minlength=batch.num_rows) // np.maximum(total, 1)).astype(np.int32)
-            own = row[hit]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(own)), pa.array(share[own]), pa.array(C.as_long(key[hit]))], names=["num", "share", "token"])
-
-    tokens = C.stored(wide.mapInArrow(keep, "num long, share int, token long"), "shared-tokens")
-    for used in (first, second):
-        used.unpersist()
-    return tokens
+    own = F.struct(F.col("id").isNull().alias("none"), "id", "key")
+    same = [c for c in PREFIXES.names if c not in ("id", "key", "cls")]
+    alone = picked(False).select("cls", own.alias("first"), *same)
+    equal = picked(True).groupBy("cls").agg(F.min(own).alias("first"), *[F.any_value(c).alias(c) for c in same])
+    odd = [F.get("parity", i).alias(f) for i, f in enumerate(PARITIES)]
+    every = alone.union(equal).select(F.monotonically_increasing_id().alias("num"), "cls", "first", F.col("first.id").alias("rep"), "n", "size", "matches", *odd, "cells", "tokens")
+    classes = C.stored(every, "classes")
+    twice.unpersist()
+    return classes
 
 
 def _sets(docs: DataFrame, pairs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
@@ -243,6 +233,7 @@ def _sets(docs: DataFrame, pairs: DataFrame, classes: DataFrame, k: int) -> Data
     schema = pa.schema([("id", pa.int64()), ("cls", pa.binary()), ("set", pa.binary())])
 
     def run(batches):
+        C.tidy()
         for batch in batches:
             ids = np.asarray(batch.column(0).fill_null(0), np.int64)
             some = np.flatnonzero(C.suspected(wanted.value, C.mix(ids.view(np.uint64))))
@@ -265,6 +256,7 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     both = pairs.select("a", "b").join(a, "a").join(b, "b")
 
     def run(batches):
+        C.tidy()
         for batch in batches:
             linked = np.zeros(batch.num_rows, bool)
             for i in range(batch.num_rows):
@@ -339,35 +331,53 @@ def _with_facts(pairs: DataFrame, facts: DataFrame) -> DataFrame:
     return pairs
 
 
-def _least(x: str = "x_", y: str = "y_") -> Column:
-    """Keys that two classes must share: each asks for its matches; a token gives two keys to
-    classes of one size step and one to neighbours."""
-    return F.least(f"{x}matches", f"{y}matches") * (2 - F.abs(F.col(f"{x}size") - F.col(f"{y}size")))
+def _keys() -> Column:
+    """Keys that a shared token gives classes x and y: two in one size step, one in neighbouring steps."""
+    return 2 - F.abs(F.col("x_size") - F.col("y_size"))
+
 
+def _least() -> Column:
+    """Keys that classes x and y must share: each asks for its matches."""
+    return F.least("x_matches", "y_matches") * _keys()
 
-def _split(tokens: DataFrame, facts: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
-    """(duets, crowded): pairs (x, y, c, least) of classes that share c keys which nobody else
-    has and that may link; and the rows of keys of three classes or more. Most shared keys are
-    shared by two classes, by chance; one aggregation settles those, and only crowded keys are
-    joined."""
-    groups = tokens.groupBy("token").agg(F.count("*").alias("c"), F.min("num").alias("x"), F.max("num").alias("y")).where("c > 1")
-    met = C.stored(groups, "met")
+
+def _split(classes: DataFrame, facts: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(duets, crowded): pairs (x, y, c, least) of classes that share prefix tokens which nobody
+    else has and that may link; and the rows (num, share, token) of tokens of three classes or
+    more, with the share of such tokens in the class's prefix. One aggregation drops tokens of
+    one class and settles those of two, and only crowded tokens are joined.
+
+    A crowded token stands twice, with the class's size step and the next: linked sets differ by
+    one step at most, so they have keys in common, and sets of unlike sizes don't meet. Shared
+    tokens of duets are counted in such keys too."""
+    tokens = classes.select("num", F.explode("tokens").alias("token"))
+    met = tokens.groupBy("token").agg(F.count("*").alias("c"), F.min("num").alias("x"), F.max("num").alias("y")).where("c > 1")
+    met = C.stored(met, "met")
     duets = met.where("c = 2").groupBy("x", "y").agg(F.count("*").alias("c"))
-    duets = _with_facts(duets, facts).where(_may_link("x_", "y_", percent)).select("x", "y", "c", _least().alias("least"))
-    duets = C.stored(duets, "duets")
+    duets = _with_facts(duets, facts).where(_may_link("x_", "y_", percent) & (F.abs(F.col("x_size") - F.col("y_size")) < 2))
+    duets = C.stored(duets.select("x", "y", (F.col("c") * _keys()).alias("c"), _least().alias("least")), "duets")
 
     def values(batch):
         yield np.repeat(np.asarray(batch.column(0), np.int64).view(np.uint64), 2)
 
     many = met.where("c > 2").select("token")
-    kept = tokens.sparkSession.sparkContext.broadcast(C.twice_filter(values, many, C.filter_bits(many, per_byte=2.0)))
+    kept = classes.sparkSession.sparkContext.broadcast(C.twice_filter(values, many, C.filter_bits(many, per_byte=4.0)))
 
     def crowded(batches):
-        for batch in batches:
-            token = np.asarray(batch.column(2), np.int64).view(np.uint64)
-            yield batch.take(pa.array(np.flatnonzero(C.suspected(kept.value, token))))
-
-    rows = C.stored(tokens.mapInArrow(crowded, tokens.schema), "crowded")
+        C.tidy()
+        for batch in (part for whole in batches for part in C.slices(whole)):
+            lists = batch.column(2)
+            flat = np.asarray(lists.flatten(), np.int64).view(np.uint64)
+            total = np.asarray(lists.value_lengths(), np.int64)
+            hit = C.suspected(kept.value, flat)
+            row = np.repeat(np.arange(len(lists)), total)[hit]
+            share = (255 * np.bincount(row, minlength=len(lists)) // np.maximum(total, 1)).astype(np.int32)
+            step = np.asarray(batch.column(1), np.int64)
+            both = [C.mix(flat[hit] ^ C.mix((step[row] + i).view(np.uint64))) for i in (0, 1)]
+            row = np.concatenate([row, row])
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row)), pa.array(share[row]), pa.array(C.as_long(np.concatenate(both)))], names=["num", "share", "token"])
+
+    rows = C.stored(classes.select("num", "size", "tokens").mapInArrow(crowded, "num long, share int, token long"), "crowded")
     kept.unpersist()
     return duets, rows
 
@@ -417,12 +427,9 @@ def _linked(docs: DataFrame, k: int, percent: int, hub_rounds: int) -> DataFrame
     """(id, key, n, component_id, component_key) of every row (id, key, text): the size of its set
     and the first row, by id and key with null ids last, among those that links reach."""
     rows = C.stored(_prefixes(docs, k, percent, frequency_sketch(docs, k)), "prefixes")
-    first = F.min(F.struct(F.col("id").isNull().alias("none"), "id", "key"))
-    classes = rows.where("n > 0").groupBy("cls").agg(first.alias("first"), *[F.any_value(c).alias(c) for c in ("n", "size", "matches", "parity", "cells", "tokens")])
-    odd = [F.get("parity", i).alias(f) for i, f in enumerate(PARITIES)]
-    classes = C.stored(classes.select(F.monotonically_increasing_id().alias("num"), "cls", "first", F.col("first.id").alias("rep"), "n", "size", "matches", *odd, "cells", "tokens"), "classes")
+    classes = _classes(rows)
     facts = classes.select("num", "n", "matches", "size", *PARITIES)
-    duets, crowded = _split(_shared_tokens(classes), facts, percent)
+    duets, crowded = _split(classes, facts, percent)
     comp = tried = None
     for r in [*range(hub_rounds), None]:
         pairs = _candidates(duets, crowded, facts, comp, percent, r)
