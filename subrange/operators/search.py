@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 from collections.abc import Sequence
+from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from subrange.config import RangeConfig, RangeQuery, dim_cols
@@ -94,42 +95,107 @@ def batch_keep(m: int, cfg: RangeConfig) -> Column:
     return keep
 
 
-def list_bounds(scored: DataFrame, parts: int = 64) -> list[float]:
-    """Cut points of the list sorted on the first smallest score: ``parts`` numbers."""
-    cuts = scored.agg(F.percentile_approx("p0_lo", [i / parts for i in range(1, parts)], 10_000)).first()[0]
-    return sorted(set(cuts or []))
+CELLS = 4096
+#: Objects of a part of the list, about, and parts at most.
+PART_ROWS, MOST_PARTS, LEAST_PARTS = 50_000, 1024, 64
+#: Objects of one part that a task joins with its queries when a batch is shuffled.
+SALT_ROWS = 200_000
 
 
-def list_part(value: Column, bounds: list[float]) -> Column:
-    if not bounds:
-        return F.lit(0)
-    return F.size(F.filter(literal(bounds), lambda b: b <= value))
+@dataclass(frozen=True)
+class ListParts:
+    """The list sorted on the first smallest score, cut into parts of like sizes: cells of equal
+    width, the part of each cell, and of each part its least and largest scores and its rows."""
 
+    low: float
+    step: float
+    of_cell: tuple[int, ...]
+    least: tuple[float, ...]
+    most: tuple[float, ...]
+    rows: tuple[int, ...]
 
-def multipivot_join(scored: DataFrame, pivots: Sequence[Sequence[float]], queries: DataFrame, cfg: RangeConfig, bounds: list[float] | None = None, refined: bool = True) -> DataFrame:
-    """Batch search: (qid, obj_id, dist), or (qid, obj_id) of the candidates.
 
-    The sorted list is cut into parts; a query meets the parts up to the one where its smallest
-    scores end (an equi-join, never a nested loop over the whole table), then the score tests
-    and the exact distance. A batch of over BLOCK queries is not broadcast but shuffled.
+def _cell(value: Column, low: float, step: float) -> Column:
+    return F.least(F.greatest(F.floor((value - low) / step), F.lit(0)), F.lit(CELLS - 1)).cast("int")
+
+
+def list_bounds(scored: DataFrame) -> ListParts:
+    """Two aggregates, of which at most CELLS rows come to the driver."""
+    low, high = scored.agg(F.min("p0_lo"), F.max("p0_lo")).first()
+    if low is None:
+        return ListParts(0.0, 1.0, (0,) * CELLS, (), (), ())
+    step = (high - low) / CELLS or 1.0
+    cells = scored.groupBy(_cell(F.col("p0_lo"), low, step).alias("cell")).agg(F.count("*").alias("n"), F.min("p0_lo").alias("lo"), F.max("p0_hi").alias("hi")).collect()
+    total = sum(c.n for c in cells)
+    want = total / min(MOST_PARTS, max(LEAST_PARTS, -(-total // PART_ROWS)))
+    of_cell, least, most, rows, end = [0] * CELLS, [], [], [], 0
+    for c in sorted(cells):
+        if not rows or rows[-1] >= want:
+            least, most, rows = [*least, c.lo], [*most, c.hi], [*rows, 0]
+        most[-1], rows[-1] = max(most[-1], c.hi), rows[-1] + c.n
+        of_cell[end : c.cell + 1] = [len(rows) - 1] * (c.cell + 1 - end)
+        end = c.cell + 1
+    of_cell[end:] = [len(rows) - 1] * (CELLS - end)
+    return ListParts(low, step, tuple(of_cell), tuple(least), tuple(most), tuple(rows))
+
+
+def _numbers(values: Sequence[float], kind: str) -> Column:
+    """A constant array, folded once by the planner."""
+    return F.split(F.lit(",".join(map(repr, values))), ",").cast(f"array<{kind}>")
+
+
+def list_part(value: Column, parts: ListParts) -> Column:
+    """The part of a score: one look-up by its cell."""
+    return F.get(_numbers(parts.of_cell, "int"), _cell(value, parts.low, parts.step))
+
+
+def multipivot_join(scored: DataFrame, pivots: Sequence[Sequence[float]], queries: DataFrame, cfg: RangeConfig, bounds: ListParts | None = None, refined: bool = True, distances: bool = False) -> DataFrame:
+    """Batch search: (qid, obj_id, dist), or (qid, obj_id) of the candidates, or those with eps
+    and their ``distances``.
+
+    A query meets the parts of the sorted list whose least small score and largest large score
+    allow a candidate (an equi-join, never a nested loop over the whole table), then the score
+    tests and the exact distance. A batch of over BLOCK queries is shuffled instead of
+    broadcast; parts with many rows are then dealt to several tasks.
     """
-    bounds = list_bounds(scored) if bounds is None else bounds
+    parts = list_bounds(scored) if bounds is None else bounds
+    if not parts.rows:
+        out = scored.where("false").select(F.lit(0).cast("long").alias("qid"), "obj_id", F.lit(0.0).alias("eps"), F.lit(0.0).alias("dist"))
+        return out if distances else out.select("qid", "obj_id", "dist") if refined else out.select("qid", "obj_id")
     q = batch_plan(queries, pivots, cfg)
-    last = (F.col("lq0") + F.col("eps") + cfg.slack * (1 + F.col("lq0") + F.col("eps"))) / F.col("k")
-    q = q.withColumn("part_no", F.explode(F.sequence(F.lit(0), list_part(last, bounds))))
-    small = queries.limit(BLOCK + 1).count() <= BLOCK
-    met = scored.withColumn("part_no", list_part(F.col("p0_lo"), bounds)).join(F.broadcast(q) if small else q, "part_no").where(batch_keep(len(pivots), cfg))
-    if not refined:
+    reach = F.col("eps") + cfg.slack * (1 + F.col("lq0") + F.col("eps"))
+    up, down = (F.col("lq0") + reach) / F.col("k"), (F.col("lq0") - reach) / F.col("k")
+    least, most = _numbers(parts.least, "double"), _numbers(parts.most, "double")
+    met = F.filter(F.sequence(F.lit(0), F.lit(len(parts.rows) - 1)), lambda i: (F.get(least, i) <= up) & (F.get(most, i) >= down))
+    q = q.withColumn("part_no", F.explode(met))
+    rows = scored.withColumn("part_no", list_part(F.col("p0_lo"), parts))
+    if queries.limit(BLOCK + 1).count() <= BLOCK:
+        met = rows.join(F.broadcast(q), "part_no")
+    else:
+        salts = -(-max(parts.rows) // SALT_ROWS)
+        q = q.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+        met = rows.withColumn("salt", F.pmod(F.xxhash64("obj_id"), F.lit(salts)).cast("int")).join(q, ["part_no", "salt"])
+    met = met.where(batch_keep(len(pivots), cfg))
+    if not refined and not distances:
         return met.select("qid", "obj_id")
     dist = subspace_distance(F.array(*dim_cols(width(scored))), F.col("dims"), F.col("qv"), cfg.p)
+    if distances:
+        return met.select("qid", "obj_id", "eps", dist.alias("dist"))
     return met.withColumn("dist", dist).where(F.col("dist") <= F.col("eps")).select("qid", "obj_id", "dist")
 
 
+def query_blocks(queries: DataFrame) -> list[DataFrame]:
+    """The queries in blocks of about BLOCK, each of which may be broadcast."""
+    n = queries.count()
+    blocks = -(-n // BLOCK)
+    return [queries] if blocks <= 1 else [queries.where(F.pmod(F.xxhash64("qid"), F.lit(blocks)) == i) for i in range(blocks)]
+
+
 def scan_join(objects: DataFrame, queries: DataFrame, p: float) -> DataFrame:
-    """Every query against every object (the scan as a baseline for batches)."""
-    q = F.broadcast(queries)
+    """Every query against every object, block by block (the scan as a baseline for batches)."""
     dist = subspace_distance(F.array(*dim_cols(width(objects))), F.col("dims"), F.col("qv"), p)
-    return objects.join(q, dist <= F.col("eps")).select("qid", "obj_id", dist.alias("dist"))
+    met = [objects.join(F.broadcast(q), dist <= F.col("eps")).select("qid", "obj_id", dist.alias("dist")) for q in query_blocks(queries)]
+    return reduce(DataFrame.unionAll, met)
 
 
 def lower_bound(q_k: int, lqs: Sequence[float]) -> Column:
@@ -162,14 +228,30 @@ def subspace_self_join(objects: DataFrame, dims: Sequence[int], eps: float, p: f
     return pairs.withColumn("dist", lp_distance(F.col("xa"), F.col("x"), p)).where(F.col("dist") <= eps).select("a", F.col("obj_id").alias("b"), "dist")
 
 
-def interval_search(objects: DataFrame, pivots: Sequence[Sequence[float]], q: RangeQuery, cfg: RangeConfig, cuts: Sequence[int]) -> DataFrame:
-    """Scores kept for several shorter intervals of k; a query uses those of its interval.
-
-    ``cuts`` are the last sizes of the intervals; 2 m numbers are stored for each."""
+def interval_of(k: int, cfg: RangeConfig, cuts: Sequence[int]) -> RangeConfig:
+    """The configuration of the interval of sizes that holds k; ``cuts`` are the last sizes of all but the last."""
     first = cfg.kmin
     for last in (*cuts, cfg.kmax):
-        if first <= q.k <= last:
-            own = RangeConfig(cfg.n, cfg.p, first, last, cfg.bound, cfg.slack)
-            return pivot_search(add_scores(objects, pivots, own), pivots, q, own)
+        if first <= k <= last:
+            return RangeConfig(cfg.n, cfg.p, first, last, cfg.bound, cfg.slack)
         first = last + 1
     raise ValueError("k lies in no interval")
+
+
+def build_intervals(objects: DataFrame, pivots: Sequence[Sequence[float]], cfg: RangeConfig, cuts: Sequence[int], path: str) -> None:
+    """Scores of each interval of sizes, beside the coordinates, stored in a folder each: 2 m numbers an interval."""
+    for last in (*cuts, cfg.kmax):
+        own = interval_of(last, cfg, cuts)
+        add_scores(objects, pivots, own).write.parquet(f"{path}/{own.kmin}-{own.kmax}")
+
+
+def stored_interval_search(spark: SparkSession, path: str, pivots: Sequence[Sequence[float]], q: RangeQuery, cfg: RangeConfig, cuts: Sequence[int]) -> DataFrame:
+    """A query reads the scores of its interval."""
+    own = interval_of(q.k, cfg, cuts)
+    return pivot_search(spark.read.parquet(f"{path}/{own.kmin}-{own.kmax}"), pivots, q, own)
+
+
+def interval_search(objects: DataFrame, pivots: Sequence[Sequence[float]], q: RangeQuery, cfg: RangeConfig, cuts: Sequence[int]) -> DataFrame:
+    """The same with the scores of the query's interval made on the way."""
+    own = interval_of(q.k, cfg, cuts)
+    return pivot_search(add_scores(objects, pivots, own), pivots, q, own)

@@ -5,13 +5,14 @@ from __future__ import annotations
 import math
 import time
 from collections.abc import Callable, Sequence
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subrange.config import RangeConfig
 from subrange.functions.scores import prune_flags
-from subrange.operators.search import batch_plan, multipivot_join, scan_join
+from subrange.operators.search import batch_plan, multipivot_join, query_blocks, scan_join
 
 PAGE = 10_240
 
@@ -19,9 +20,10 @@ PAGE = 10_240
 def flagged(scored: DataFrame, queries: DataFrame, pivots: Sequence[Sequence[float]], cfg: RangeConfig) -> DataFrame:
     """(qid, k, obj_id, x0, x1, ...): which pivots exclude each object for each (test) query.
 
-    Every query meets every object here, by the definition of the measure: for samples and test
-    batches, whose queries are broadcast."""
-    met = scored.join(F.broadcast(batch_plan(queries, pivots, cfg)), F.lit(True))
+    Every query meets every object here, by the definition of the measure, in blocks of queries
+    that are broadcast; coordinates aren't read."""
+    scores = scored.select("obj_id", *[f"p{i}_{f}" for i in range(len(pivots)) for f in ("lo", "hi")])
+    met = reduce(DataFrame.unionAll, [scores.join(F.broadcast(batch_plan(q, pivots, cfg).drop("dims", "qv")), F.lit(True)) for q in query_blocks(queries)])
     either = []
     for i in range(len(pivots)):
         hi, lo = prune_flags(F.col("k"), F.col(f"lq{i}"), F.col("eps"), F.col(f"p{i}_lo"), F.col(f"p{i}_hi"))
@@ -43,9 +45,9 @@ def actual_cc(pruned: DataFrame, m: int) -> DataFrame:
 
 def candidate_report(scored: DataFrame, queries: DataFrame, pivots: Sequence[Sequence[float]], cfg: RangeConfig) -> DataFrame:
     """(qid, candidates, answers, false_positives), queries without any included."""
-    c = multipivot_join(scored, pivots, queries, cfg, refined=False).groupBy("qid").agg(F.count("*").alias("candidates"))
-    a = multipivot_join(scored, pivots, queries, cfg).groupBy("qid").agg(F.count("*").alias("answers"))
-    out = queries.select("qid").join(c, "qid", "left").join(a, "qid", "left").na.fill(0)
+    met = multipivot_join(scored, pivots, queries, cfg, refined=False, distances=True)
+    both = met.groupBy("qid").agg(F.count("*").alias("candidates"), F.count_if(F.col("dist") <= F.col("eps")).alias("answers"))
+    out = queries.select("qid").join(both, "qid", "left").na.fill(0)
     return out.withColumn("false_positives", F.col("candidates") - F.col("answers"))
 
 

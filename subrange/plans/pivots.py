@@ -68,14 +68,17 @@ def choose_sort(stat: DataFrame) -> tuple[str, float]:
     return column, share
 
 
+#: Objects whose distances to each other give the intrinsic dimensionality: a sample of fixed size.
+SAMPLED = 512
+
+
 def intrinsic_dim(objects: DataFrame, p: float = 2.0, seed: int = 42) -> DataFrame:
-    """Squared mean over twice the variance of distances between hash-matched pairs."""
+    """Squared mean over twice the variance of the distances between the SAMPLED objects of the
+    lowest hashes: an estimate from a fixed number of pairs at any N."""
     n = width(objects)
-    base = objects.select("obj_id", F.array(*dim_cols(n)).alias("v"), portable_hash(F.col("obj_id"), F.lit(11), seed).alias("h"))
-    cell = F.pmod(F.col("h"), F.lit(64))
-    a, b = base.withColumn("cell", cell), base.select(F.col("obj_id").alias("o2"), F.col("v").alias("v2"), F.pmod(F.col("h") + 1, F.lit(64)).alias("cell"), F.col("h").alias("h2"))
-    near = a.join(b, "cell").where("obj_id <> o2 and pmod(h + h2, 4) = 0")
-    d = near.select(lp_distance(F.col("v"), F.col("v2"), p).alias("d"))
+    base = objects.select("obj_id", F.array(*dim_cols(n)).alias("v"), portable_hash(F.col("obj_id"), F.lit(11), seed).alias("h")).orderBy("h", "obj_id").limit(SAMPLED)
+    pairs = base.join(F.broadcast(base.select(F.col("obj_id").alias("o2"), F.col("v").alias("v2"))), F.col("obj_id") < F.col("o2"))
+    d = pairs.select(lp_distance(F.col("v"), F.col("v2"), p).alias("d"))
     return d.agg(F.count("*").alias("pairs"), F.avg("d").alias("mean"), F.var_pop("d").alias("var")).withColumn("rho", F.col("mean") * F.col("mean") / (2 * F.col("var")))
 
 

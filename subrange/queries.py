@@ -301,7 +301,11 @@ def knn_subspace(spark, sf_dir):
 
 
 def _scratch(spark: SparkSession, name: str) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or "file:///tmp/subrange-shared"
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+        root = "file:///tmp/subrange-shared"
     path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
     atexit.register(_remove, spark, path)
     return path
@@ -422,7 +426,62 @@ for _u in ("zero", "frontier"):
 
     @entry("search_list_merge" if _u == "frontier" else "search_list_merge_zero", _answer())
     def _merge(spark, sf_dir, _u=_u):
-        return rounded(B.list_merge_search(objects(spark, sf_dir), FIXED, 2, 400, _u))
+        return rounded(B.list_merge_search(B.coord_table(objects(spark, sf_dir)), FIXED, 2, 8, _u))
+
+
+_FRONT = f"{QEPS!r} * (1 + 1e-12) + 1e-12"
+_MERGE = f"""gp1 AS (SELECT obj_id, abs(val - q) AS gap FROM c JOIN qd USING (dim) WHERE abs(val - q) <= {_FRONT}),
+fr AS (SELECT r, CASE WHEN r = 7 THEN {_FRONT} ELSE {QEPS!r} / 8 * (r + 1) END AS f FROM range(8) x(r)),
+rd AS (SELECT obj_id, r, count(*) FILTER (WHERE gap <= f) AS seen, sqrt(coalesce(sum(gap * gap) FILTER (WHERE gap <= f), 0) + ({len(QDIMS)} - count(*) FILTER (WHERE gap <= f)) * any_value(f) * any_value(f)) AS least, any_value(f) AS f FROM gp1, fr GROUP BY obj_id, r),
+ob2 AS (SELECT obj_id, coalesce(min(r) FILTER (WHERE seen > 0 AND least > {_FRONT}), 8) AS pruned FROM rd GROUP BY obj_id)"""
+
+
+@entry("measure_list_merge", O.sql(f"""SELECT 8::BIGINT AS rounds, (SELECT count(*) FROM gp1) AS entries_read,
+  (SELECT count(*) FROM gp1 JOIN ob2 USING (obj_id) JOIN fr ON r = least(pruned, 7) WHERE gap <= f) AS updates, (SELECT count(*) FROM ob2) AS met, (SELECT count(*) FROM ob2 WHERE pruned < 8) AS dropped""", O.base(), O.one_query(), _MERGE))
+def measure_list_merge(spark, sf_dir):
+    """What list merging reads and drops for the fixed query."""
+    return B.list_merge_cost(B.coord_table(objects(spark, sf_dir)), FIXED, 2)
+
+
+@entry("search_stored_lists", _answer())
+def search_stored_lists(spark, sf_dir):
+    t = objects(spark, sf_dir)
+    return rounded(B.column_index_search(B.build_lists(t, _scratch(spark, "lists")), t, FIXED, 2))
+
+
+@entry("search_stored_list_merge", _answer())
+def search_stored_list_merge(spark, sf_dir):
+    return rounded(B.list_merge_search(B.build_lists(objects(spark, sf_dir), _scratch(spark, "lists")), FIXED, 2))
+
+
+@entry("search_stored_boxes", _answer())
+def search_stored_boxes(spark, sf_dir):
+    path = _scratch(spark, "boxes")
+    B.build_boxes(objects(spark, sf_dir), path)
+    return rounded(B.stored_box_search(spark, path, FIXED, 2))
+
+
+@entry("search_stored_subspaces", _answer())
+def search_stored_subspaces(spark, sf_dir):
+    path = _scratch(spark, "subspaces")
+    B.build_subspaces(objects(spark, sf_dir), [QDIMS, (0, 1)], path)
+    return rounded(B.stored_subspace_search(spark, path, FIXED, 2))
+
+
+@entry("search_stored_intervals", _answer())
+def search_stored_intervals(spark, sf_dir):
+    s, path = Setting(spark, sf_dir), _scratch(spark, "intervals")
+    S.build_intervals(s.objects, s.pivots, s.cfg, (3,), path)
+    return rounded(S.stored_interval_search(spark, path, s.pivots, FIXED, s.cfg, (3,)))
+
+
+@entry("search_both_layouts", _answer())
+def search_both_layouts(spark, sf_dir):
+    """The index kept in both directions; the one that leaves fewer rows is read."""
+    from subrange.plans.index import SubspaceIndex
+
+    s = Setting(spark, sf_dir)
+    return rounded(SubspaceIndex.build(s.objects, s.cfg, s.pivots, _scratch(spark, "index"), files=8, sort_by=("p0_lo", "p0_hi")).search(FIXED, "pivot"))
 
 
 @entry("subspace_counts", "SELECT CAST(k AS INT) AS k, CAST(round(factorial(20) / (factorial(CAST(k AS INT)) * factorial(CAST(20 - k AS INT)))) AS BIGINT) AS subspaces FROM range(1, 7) r(k)")
@@ -531,7 +590,7 @@ def model_expected_cc(spark, sf_dir):
 
 
 @entry("intrinsic_dimensionality", O.sql(f"""SELECT count(*) AS pairs, round(avg(d), 6) AS mean, round(var_pop(d), 6) AS var, round(avg(d) * avg(d) / (2 * var_pop(d)), 4) AS rho FROM (
-  SELECT a.obj_id, b.obj_id AS o2, sqrt(list_sum(list_transform(list_zip(a.v, b.v), lambda z: (z[1] - z[2]) * (z[1] - z[2])))) AS d FROM vv a JOIN vv b ON a.h % 64 = (b.h + 1) % 64 AND a.obj_id <> b.obj_id AND (a.h + b.h) % 4 = 0)""", O.base(), f"vv AS (SELECT obj_id, {O.h('obj_id', 11)} AS h, list(val ORDER BY dim) AS v FROM c GROUP BY obj_id)"))
+  SELECT a.obj_id, b.obj_id AS o2, sqrt(list_sum(list_transform(list_zip(a.v, b.v), lambda z: (z[1] - z[2]) * (z[1] - z[2])))) AS d FROM vv a JOIN vv b ON a.obj_id < b.obj_id)""", O.base(), f"vv AS (SELECT obj_id, {O.h('obj_id', 11)} AS h, list(val ORDER BY dim) AS v FROM c GROUP BY obj_id ORDER BY h, obj_id LIMIT {PV.SAMPLED})"))
 def intrinsic_dimensionality(spark, sf_dir):
     t = PV.intrinsic_dim(objects(spark, sf_dir))
     return t.select("pairs", r6("mean").alias("mean"), r6("var").alias("var"), F.round("rho", 4).alias("rho"))

@@ -129,7 +129,10 @@ def test_every_method_gives_the_scan(spark, cloud, p, eps):
             assert ids(B.column_index_search(coords, t, q, p, how)) == want
         assert ids(B.box_index_search(t, q, p)) == want
         for unseen in ("zero", "frontier"):
-            assert ids(B.list_merge_search(t, q, p, 40, unseen)) == want
+            assert ids(B.list_merge_search(coords, q, p, 5, unseen)) == want
+            cost = B.list_merge_cost(coords, q, p, 5, unseen).first()
+            assert len(want) <= cost.met <= cost.entries_read <= 3 * len(x)
+            assert cost.met - cost.dropped >= len(want)
 
 
 def test_query_outside_the_domain_and_limits(cloud):
