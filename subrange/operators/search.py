@@ -168,7 +168,9 @@ def multipivot_join(scored: DataFrame, pivots: Sequence[Sequence[float]], querie
     least, most = _numbers(parts.least, "double"), _numbers(parts.most, "double")
     met = F.filter(F.sequence(F.lit(0), F.lit(len(parts.rows) - 1)), lambda i: (F.get(least, i) <= up) & (F.get(most, i) >= down))
     q = q.withColumn("part_no", F.explode(met))
-    rows = scored.withColumn("part_no", list_part(F.col("p0_lo"), parts))
+    need = [f"p{i}_{f}" for i in range(len(pivots)) for f in ("lo", "hi")]
+    v = F.array(*dim_cols(width(scored))).alias("v")  # one array an object, not one a pair
+    rows = scored.select("obj_id", *need, *([v] if refined or distances else []), list_part(F.col("p0_lo"), parts).alias("part_no"))
     if queries.limit(BLOCK + 1).count() <= BLOCK:
         met = rows.join(F.broadcast(q), "part_no")
     else:
@@ -178,7 +180,7 @@ def multipivot_join(scored: DataFrame, pivots: Sequence[Sequence[float]], querie
     met = met.where(batch_keep(len(pivots), cfg))
     if not refined and not distances:
         return met.select("qid", "obj_id")
-    dist = subspace_distance(F.array(*dim_cols(width(scored))), F.col("dims"), F.col("qv"), cfg.p)
+    dist = subspace_distance(F.col("v"), F.col("dims"), F.col("qv"), cfg.p)
     if distances:
         return met.select("qid", "obj_id", "eps", dist.alias("dist"))
     return met.withColumn("dist", dist).where(F.col("dist") <= F.col("eps")).select("qid", "obj_id", "dist")
@@ -193,8 +195,9 @@ def query_blocks(queries: DataFrame) -> list[DataFrame]:
 
 def scan_join(objects: DataFrame, queries: DataFrame, p: float) -> DataFrame:
     """Every query against every object, block by block (the scan as a baseline for batches)."""
-    dist = subspace_distance(F.array(*dim_cols(width(objects))), F.col("dims"), F.col("qv"), p)
-    met = [objects.join(F.broadcast(q), dist <= F.col("eps")).select("qid", "obj_id", dist.alias("dist")) for q in query_blocks(queries)]
+    rows = objects.select("obj_id", F.array(*dim_cols(width(objects))).alias("v"))
+    dist = subspace_distance(F.col("v"), F.col("dims"), F.col("qv"), p)
+    met = [rows.join(F.broadcast(q), dist <= F.col("eps")).select("qid", "obj_id", dist.alias("dist")) for q in query_blocks(queries)]
     return reduce(DataFrame.unionAll, met)
 
 

@@ -55,8 +55,18 @@ SETS = {
 }
 
 
+_STORED: dict[tuple, str] = {}
+
+
 def objects(spark: SparkSession, sf_dir: str, name: str = "cust", n: int = N) -> DataFrame:
-    return V.normalize(SETS[name](spark, sf_dir, n))
+    """A normalised vector set, made once a session for each table folder and stored; searches read it."""
+    key = (spark.sparkContext.applicationId, sf_dir, name, n)
+    if key not in _STORED:
+        path = _scratch(spark, f"vectors-{name}")
+        parts = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+        V.normalize(SETS[name](spark, sf_dir, n)).repartition(parts).write.parquet(path)
+        _STORED[key] = path
+    return spark.read.parquet(_STORED[key])
 
 
 class Setting:
@@ -334,7 +344,7 @@ _BATCH = [O.base(), O.pivots(), O.scores(2), O.batch(), O.batch_lq(2)]
 
 @entry("search_batch", O.sql("SELECT qid, obj_id, round(dist, 6) AS dist FROM bd JOIN qry USING (qid) WHERE dist <= eps", O.base(), O.batch(), O.batch_dist(2)))
 def search_batch(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return S.multipivot_join(s.scored, s.pivots, s.queries, s.cfg).select("qid", "obj_id", r6("dist").alias("dist"))
 
 
@@ -383,7 +393,7 @@ def anti_pruned(spark, sf_dir):
 
 @entry("set_except_check", "SELECT 0::BIGINT AS missing, 0::BIGINT AS surplus")
 def set_except_check(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     a = S.multipivot_join(s.scored, s.pivots, s.queries, s.cfg).select("qid", "obj_id")
     b = S.scan_join(s.objects, s.queries, 2).select("qid", "obj_id")
     n = lambda df, name: df.agg(F.count("*").alias(name))
@@ -543,19 +553,19 @@ def _round_all(df: DataFrame, keep: tuple[str, ...]) -> DataFrame:
 
 @entry("model_score_moments", O.sql("SELECT CAST(piv_no AS INT) AS piv_no, round(mu_hi, 6) AS mu_hi, round(var_hi, 6) AS var_hi, round(mu_lo, 6) AS mu_lo, round(var_lo, 6) AS var_lo FROM sm", *_MODEL))
 def model_score_moments(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return _round_all(CM.score_moments(s.scored, s.m), ("piv_no",))
 
 
 @entry("model_query_moments", O.sql("SELECT CAST(piv_no AS INT) AS piv_no, CAST(k AS INT) AS k, round(mu_q, 6) AS mu_q, round(var_q, 6) AS var_q, round(mu_r, 6) AS mu_r, round(var_r, 6) AS var_r FROM qm", *_MODEL))
 def model_query_moments(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return _round_all(CM.query_moments(_train(s), s.pivots, s.cfg), ("piv_no", "k"))
 
 
 @entry("model_probabilities", O.sql("SELECT CAST(piv_no AS INT) AS piv_no, CAST(k AS INT) AS k, round(pr_a, 6) AS pr_a, round(pr_b, 6) AS pr_b, round(pr_c, 6) AS pr_c FROM pr", *_MODEL))
 def model_probabilities(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return _round_all(CM.unpruned_prob(CM.statistics(s.scored, _train(s), s.pivots, s.cfg)).select("piv_no", "k", "pr_a", "pr_b", "pr_c"), ("piv_no", "k"))
 
 
@@ -571,20 +581,20 @@ def model_pp_by_k(spark, sf_dir):
 
 @entry("model_expected_pp", O.sql("SELECT round(sum(pk * pp), 4) AS pp FROM pp JOIN pk USING (k)", *_MODEL))
 def model_expected_pp(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return CM.expected(_pp(s)[0], W.size_frequencies(s.queries), "pp").select(F.round("pp", 4).alias("pp"))
 
 
 @entry("model_cc_by_k", O.sql(f"SELECT CAST(k AS INT) AS k, round(pp, 4) AS pp, round(k * ({M} + (SELECT count(*) FROM objs) - pp), 4) AS cc FROM pp", *_MODEL))
 def model_cc_by_k(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     pp, n = _pp(s)
     return CM.computation_cost(pp, n, s.m).select("k", F.round("pp", 4).alias("pp"), F.round("cc", 4).alias("cc"))
 
 
 @entry("model_expected_cc", O.sql(f"SELECT round(sum(pk * k * ({M} + (SELECT count(*) FROM objs) - pp)), 4) AS cc FROM pp JOIN pk USING (k)", *_MODEL))
 def model_expected_cc(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     pp, n = _pp(s)
     return CM.expected(CM.computation_cost(pp, n, s.m), W.size_frequencies(s.queries), "cc").select(F.round("cc", 4).alias("cc"))
 
@@ -639,7 +649,7 @@ def choose_m_table(spark, sf_dir):
 
 @entry("sort_choice")
 def sort_choice(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     column, share = PV.choose_sort(CM.statistics(s.scored, _train(s), s.pivots, s.cfg))
     return spark.createDataFrame([(column, float(share))], "sort_by string, expected_share double")
 
@@ -677,13 +687,13 @@ def measure_actual_pp(spark, sf_dir):
 
 @entry("measure_actual_cc", O.sql(f"SELECT ac.qid, CAST(ac.k AS INT) AS k, ac.k * ({M} + n_others - pruned) AS cc FROM {_TEST}", *_BATCH, O.FLAGS, _ACT))
 def measure_actual_cc(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return ME.actual_cc(_actual(s), s.m).select("qid", "k", F.col("cc").cast("long").alias("cc"))
 
 
 @entry("measure_model_error", O.sql(f"SELECT CAST(k AS INT) AS k, round(pp, 4) AS est, round(act, 4) AS act, round(pp - act, 4) + 0.0 AS signed FROM pp JOIN (SELECT ac.k, avg(pruned) AS act FROM {_TEST} GROUP BY ac.k) USING (k)", *_MODEL, O.FLAGS, _ACT))
 def measure_model_error(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     act = _actual(s).groupBy("k").agg(F.avg("pruned").alias("act"))
     e = ME.model_error(_pp(s)[0].withColumnRenamed("pp", "est"), act)
     return e.select("k", F.round("est", 4).alias("est"), F.round("act", 4).alias("act"), (F.round("signed", 4) + 0.0).alias("signed"))
@@ -694,7 +704,7 @@ _REPORT = "SELECT qid, count(*) FILTER (WHERE kept) AS candidates, count(*) FILT
 
 @entry("measure_candidates", O.sql(_REPORT, *_BATCH, O.FLAGS, O.batch_dist(2)))
 def measure_candidates(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return ME.candidate_report(s.scored, s.queries, s.pivots, s.cfg)
 
 
@@ -706,7 +716,7 @@ _SCAN = "sf AS (SELECT qid, count(*) FILTER (WHERE lo <= (lq + eps) / k) AS scan
 
 @entry("measure_scan_fraction", O.sql("SELECT qid, scanned, round(scanned / n, 6) AS fraction FROM sf", *_BATCH, _SCAN))
 def measure_scan_fraction(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return ME.scan_fraction(s.scored, s.queries, s.pivots, s.cfg).select("qid", "scanned", r6("fraction").alias("fraction"))
 
 
@@ -735,13 +745,13 @@ def page_table(s: Setting, n: int) -> DataFrame:
 
 @entry("measure_answer_check", O.sql("SELECT n AS found, n AS wanted, n AS common, 1.0::DOUBLE AS recall, 1.0::DOUBLE AS precision FROM (SELECT count(*) AS n FROM bd JOIN qry USING (qid) WHERE dist <= eps)", O.base(), O.batch(), O.batch_dist(2)))
 def measure_answer_check(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return ME.answer_check(s.scored, s.queries, s.pivots, s.cfg)
 
 
 @entry("measure_error_breakdown", O.sql(f"""SELECT round((SELECT avg(a) FROM si), 6) AS mean_single, round(1 - (SELECT product(1 - a) FROM si), 6) AS product, round((SELECT avg(CASE WHEN kept THEN 0.0 ELSE 1.0 END) FROM kept JOIN qry USING (qid) WHERE part = 'test' AND obj_id NOT IN (SELECT obj_id FROM piv)), 6) AS "union" """, *_BATCH, O.FLAGS, "si AS (SELECT piv_no, avg(CASE WHEN by_hi OR by_lo THEN 1.0 ELSE 0.0 END) AS a FROM fl JOIN qry USING (qid) WHERE part = 'test' AND obj_id NOT IN (SELECT obj_id FROM piv) GROUP BY piv_no)"))
 def measure_error_breakdown(spark, sf_dir):
-    s = Setting(spark, sf_dir)
+    s = Setting(spark, sf_dir).store()
     return _round_all(ME.error_breakdown(s.scored, s.queries.where("part = 'test'"), s.pivots, s.ids, s.cfg), ())
 
 from subrange import surroundings  # noqa: E402, F401  the entries of the operators around search

@@ -68,36 +68,28 @@ def supplier_walk(spark: SparkSession, sf_dir: str, n: int = 64, step: int = 8)
     return each.select((F.col("l_suppkey") * 100000 + F.col("at")).alias("obj_id"), *[F.get(F.col("w")["s"], F.col("at") + i).cast("double").alias(dim_col(i)) for i in range(n)])
 
 
-def _order_buckets(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
-    """(obj_id, b0, b1, ...): cents ordered by each customer in n equal stretches of time."""
+def _order_sums(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
+    """(obj_id, s0, s1, ...): cents that each customer has ordered by the end of each of n equal stretches of time."""
     t = read_table(spark, sf_dir, "orders").select("o_custkey", F.to_date("o_orderdate").alias("day"), F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
     span = t.agg(F.min("day").alias("d0"), F.max("day").alias("d1"))
     t = t.join(F.broadcast(span), F.lit(True))
     bucket = F.floor(F.datediff("day", "d0") * n / (F.datediff("d1", "d0") + 1))
     t = t.select("o_custkey", bucket.alias("b"), "cents")
-    return t.groupBy(F.col("o_custkey").cast("long").alias("obj_id")).agg(*[F.sum(F.when(F.col("b") == i, F.col("cents")).otherwise(0)).alias(f"b{i}") for i in range(n)])
-
-
-def _running(columns: list[Column]) -> list[Column]:
-    out = []
-    for c in columns:
-        out.append(c if not out else out[-1] + c)
-    return out
+    return t.groupBy(F.col("o_custkey").cast("long").alias("obj_id")).agg(*[F.sum(F.when(F.col("b") <= i, F.col("cents")).otherwise(0)).alias(f"s{i}") for i in range(n)])
 
 
 def customer_cumulative(spark: SparkSession, sf_dir: str, n: int = 64) -> DataFrame:
-    t = _order_buckets(spark, sf_dir, n)
-    return t.select("obj_id", *[F.aggregate(F.array(*[f"b{j}" for j in range(i + 1)]), F.lit(0).cast("long"), lambda s, x: s + x).cast("double").alias(dim_col(i)) for i in range(n)])
+    t = _order_sums(spark, sf_dir, n)
+    return t.select("obj_id", *[F.col(f"s{i}").cast("double").alias(dim_col(i)) for i in range(n)])
 
 
 def customer_level(spark: SparkSession, sf_dir: str, n: int = 64) -> DataFrame:
     """Series that their level dominates: the balance, plus the drift from the mean bucket."""
-    t = _order_buckets(spark, sf_dir, n)
-    total = reduce(lambda a, b: a + b, [F.col(f"b{i}") for i in range(n)])
-    mean = t.agg((F.sum(total) / (F.count("*") * n)).cast("long").alias("mean"))
+    t = _order_sums(spark, sf_dir, n)
+    mean = t.agg((F.sum(f"s{n - 1}") / (F.count("*") * n)).cast("long").alias("mean"))
     c = read_table(spark, sf_dir, "customer").select(F.col("c_custkey").cast("long").alias("obj_id"), (500 * F.round(F.col("c_acctbal") * 100)).cast("long").alias("base"))
     t = t.join(c, "obj_id").join(F.broadcast(mean), F.lit(True))
-    return t.select("obj_id", *[(F.col("base") + F.aggregate(F.array(*[f"b{j}" for j in range(i + 1)]), F.lit(0).cast("long"), lambda s, x: s + x) - (i + 1) * F.col("mean")).cast("double").alias(dim_col(i)) for i in range(n)])
+    return t.select("obj_id", *[(F.col("base") + F.col(f"s{i}") - (i + 1) * F.col("mean")).cast("double").alias(dim_col(i)) for i in range(n)])
 
 
 PART_FLAGS = ("A", "N", "R")
