@@ -33,6 +33,8 @@ def scratch(spark: SparkSession, name: str) -> str:
     if not root:
         root = spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
         jvm = spark.sparkContext._jvm
         root = f"file://{jvm.System.getProperty('java.io.tmpdir')}/subrange-shared"
     path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
@@ -62,6 +64,18 @@ def plan_bytes(df: DataFrame) -> int:
     return 0 if n >= 1 << 60 else n
 
 
+#: Rows of a batch that goes to a Python worker, at most; a batch is held by the JVM and the worker.
+BATCH_ROWS = 2000
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """``df``, with the session's limit on rows of an Arrow batch lowered to BATCH_ROWS where it is higher."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name)) <= BATCH_ROWS:
+        conf.set(name, BATCH_ROWS)
+    return df
+
+
 def tidy() -> None:
     """Frees what earlier tasks left in a worker that Spark uses again: their functions and the
     arrays these hold lie in cycles, and Arrow's pool keeps what it has freed."""
@@ -236,7 +250,7 @@ STATE_TASKS, MERGED_TASKS = 4096, 64
 
 def few_tasks(df: DataFrame) -> DataFrame:
     """``df`` in STATE_TASKS partitions at most, so that the states of all tasks together have a bound."""
-    return df.coalesce(STATE_TASKS)
+    return small_batches(df).coalesce(STATE_TASKS)
 
 
 def merged(states: DataFrame, part: str, merge) -> DataFrame:
@@ -314,6 +328,7 @@ def without(df: DataFrame, *names: str) -> DataFrame:
 def mapped(df: DataFrame, fn, added: dict[str, str]) -> DataFrame:
     """Rows of ``df`` with the columns ``added`` (name to SQL type), which ``fn(batch)`` gives
     as a dict of Arrow arrays; columns of these names in ``df`` give way, ``text`` too if added."""
+    small_batches(df)
     kept = [c for c in df.columns if c.lower() not in added]
     passed = without(df, *added)
     schema = passed.schema
