@@ -13,7 +13,8 @@ reference, cut into shards so that each text meets one shard only:
 3. A shard holds the segments of the anchors that hash to it. Its suffix automaton knows how
    often each word sequence occurs in the shard, copies included, which for windows is how
    often they occur in the corpus. The shard's segments stream through it for their matching
-   statistics, and maximal spans of windows that occur twice or more are removed.
+   statistics, and maximal spans of windows that occur twice or more are removed. Most segments
+   that pass the filters are repeated from end to end; only the others are sent back.
 4. An anchor with more than ``crowded`` distinct segments is dealt anew by the hash of each
    whole window, so that no shard has to hold it.
 
@@ -176,13 +177,13 @@ def _chunk_windows(batch: pa.RecordBatch, window: int, anchor_bits=None, window_
         yield w
 
 
-SENT = pa.schema([("anchor", pa.int64()), ("digest", pa.binary()), ("words", pa.binary()), ("doc", pa.binary()), ("at", pa.list_(pa.int64())), ("digests", pa.binary())])
-SENT_SQL = "anchor long, digest binary, words binary, doc binary, at array<long>, digests binary"
+SENT = pa.schema([("anchor", pa.int64()), ("digest", pa.binary()), ("words", pa.binary()), ("doc", pa.binary()), ("at", pa.list_(pa.int32())), ("size", pa.list_(pa.int32())), ("digests", pa.binary())])
+SENT_SQL = "anchor long, digest binary, words binary, doc binary, at array<int>, size array<int>, digests binary"
 
 
 def _segments(batches, window: int, anchor_bits, window_bits):
     """Rows of two sorts: segments (anchor, digest, words: null from the second time on), and for
-    each distinct text (doc) the first words and digests of its segments."""
+    each distinct text (doc) the first words, sizes and digests of its segments."""
     C.tidy()
     seen: dict[bytes, bool] = {}
     docs: set[bytes] = set()
@@ -218,7 +219,7 @@ def _segments(batches, window: int, anchor_bits, window_bits):
                 if doc not in docs:
                     docs.add(doc)
                     last = int(np.searchsorted(of, r, "right"))
-                    send(doc=doc, at=(begin[k:last] - a).tolist(), digests=digest[16 * k : 16 * last])
+                    send(doc=doc, at=(begin[k:last] - a).tolist(), size=(end[k:last] - begin[k:last]).tolist(), digests=digest[16 * k : 16 * last])
             yield pa.RecordBatch.from_pydict(rows, SENT)
             if len(seen) > REMEMBERED:
                 seen = {}
@@ -226,26 +227,33 @@ def _segments(batches, window: int, anchor_bits, window_bits):
                 docs = set()
 
 
-def _repeated(table: pa.Table, window: int) -> pa.Table:
-    """(digest, spans) of a shard's segments that hold repeated windows, read from the shard's automaton."""
+def _exceptions(table: pa.Table, window: int) -> pa.Table:
+    """(digest, spans) of a shard's segments that aren't repeated from end to end, read from the
+    shard's automaton: the spans of their windows that are, if any."""
+    text: dict[bytes, bytes] = {}
+    times: dict[bytes, int] = {}
+    for d, n, x in zip(table["digest"].to_pylist(), table["n"].to_pylist(), table["words"].to_pylist(), strict=True):
+        times[d] = min(2, times.get(d, 0) + n)
+        if x is not None:
+            text[d] = x
     numbers: dict[bytes, int] = {}
-    stretches = [[numbers.setdefault(w, len(numbers) + 1) for w in x.as_py().split(b" ")] for x in table["words"]]
-    automaton = Automaton(stretches, table["n"].to_pylist())
+    stretches = [[numbers.setdefault(w, len(numbers) + 1) for w in x.split(b" ")] for x in text.values()]
+    automaton = Automaton(stretches, [times[d] for d in text])
     digests, spans = [], []
-    for d, words in zip(table["digest"].to_pylist(), stretches, strict=True):
+    for d, words in zip(text, stretches, strict=True):
         found = automaton.spans(words, window, 2)
-        if found:
+        if found != [(0, len(words))]:
             digests.append(d)
             spans.append([v for s in found for v in s])
     return pa.table({"digest": pa.array(digests, pa.binary()), "spans": pa.array(spans, pa.list_(pa.int64()))})
 
 
-def _shard_answers(reference: DataFrame, window: int) -> DataFrame:
-    """(digest, spans) of the segments (anchor, digest, n, words), shard by shard."""
-    size = reference.agg(F.sum(F.octet_length("words"))).first()[0] or 0
-    shards = reference.withColumn("shard", F.pmod(F.xxhash64("anchor"), F.lit(max(1, -(-size // SHARD_BYTES)))))
+def _shard_answers(segments: DataFrame, window: int) -> DataFrame:
+    """(digest, spans) of the segments (anchor, digest, n, words) that aren't repeated as a whole, shard by shard."""
+    size = segments.agg(F.sum(F.octet_length("words"))).first()[0] or 0
+    shards = segments.withColumn("shard", F.pmod(F.xxhash64("anchor"), F.lit(max(1, -(-size // SHARD_BYTES)))))
     dealt = shards.select("shard", "digest", "n", "words").groupBy("shard")
-    return dealt.applyInArrow(lambda table: _repeated(table, window), "digest binary, spans array<long>")
+    return dealt.applyInArrow(lambda table: _exceptions(table, window), "digest binary, spans array<long>")
 
 
 def _counted(rows: DataFrame) -> DataFrame:
@@ -254,9 +262,17 @@ def _counted(rows: DataFrame) -> DataFrame:
     return rows.groupBy("anchor", "digest").agg(n, F.first("words", ignorenulls=True).alias("words"))
 
 
+def _crowded_anchors(segments: DataFrame, crowded: int) -> DataFrame:
+    """Anchors with more distinct segments than ``crowded``; those with few rows are out at once."""
+    rows = segments.where("words is not null")
+    many = rows.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > crowded).select("anchor")
+    distinct = rows.select("anchor", "digest").join(many, "anchor", "left_semi").distinct()
+    return distinct.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > crowded).select("anchor")
+
+
 def _crowded_answers(reference: DataFrame, window: int) -> DataFrame:
-    """(digest, spans) of segments whose anchors have too many: their windows, counted together,
-    are dealt by the hash of the whole window, and what the automata say goes back."""
+    """(digest, spans) of all segments (counted) whose anchors have too many: their windows, counted
+    together, are dealt by the hash of the whole window, and what the automata say goes back."""
 
     def cut(batches):
         for batch in (part for whole in batches for part in C.slices(whole)):
@@ -271,9 +287,9 @@ def _crowded_answers(reference: DataFrame, window: int) -> DataFrame:
             yield pa.RecordBatch.from_pydict(out, pa.schema([("segment", pa.binary()), ("at", pa.int64()), ("anchor", pa.int64()), ("digest", pa.binary()), ("n", pa.int32()), ("words", pa.binary())]))
 
     windows = C.stored(reference.select("digest", "n", "words").mapInArrow(cut, "segment binary, at long, anchor long, digest binary, n int, words binary"), "crowded-windows")
-    twice = C.stored(_shard_answers(C.stored(_counted(windows), "window-reference"), window).select("digest"), "crowded-answers")
-    found = windows.select("segment", "at", "digest").join(twice, "digest", "left_semi")
-    span = F.array(F.col("at"), F.col("at") + window)
+    once = C.stored(_shard_answers(C.stored(_counted(windows), "window-reference"), window).select("digest", F.lit(True).alias("once")), "crowded-answers")
+    found = windows.select("segment", "at", "digest").join(once, "digest", "left")
+    span = F.when(F.col("once").isNull(), F.array(F.col("at"), F.col("at") + window))
     return found.groupBy(F.col("segment").alias("digest")).agg(F.flatten(F.array_sort(F.collect_list(span))).alias("spans"))
 
 
@@ -294,31 +310,50 @@ def repeated_spans(docs: DataFrame, window: int = 35, crowded: int = CROWDED) ->
     texts, context = docs.select("text"), docs.sparkSession.sparkContext
     anchor_bits = context.broadcast(C.twice_filter(lambda b: (w.value[w.new_anchor()] for w in _chunk_windows(b, window)), texts, C.filter_bits(docs, per_byte=0.25)))
     window_bits = context.broadcast(C.twice_filter(lambda b: (w.hashes() for w in _chunk_windows(b, window, anchor_bits.value)), texts, C.filter_bits(docs, per_byte=1.0)))
-    sent = C.stored(texts.mapInArrow(lambda it: _segments(it, window, anchor_bits, window_bits), SENT_SQL), "segments")
+    sent = C.stored(C.few_tasks(texts).mapInArrow(lambda it: _segments(it, window, anchor_bits, window_bits), SENT_SQL), "segments")
     for used in (anchor_bits, window_bits):
         used.unpersist()
-    reference = C.stored(_counted(sent.where("doc is null").select("anchor", "digest", F.lit(1).alias("n"), "words")), "reference")
-    many = C.stored(reference.groupBy("anchor").agg(F.count("*").alias("segments")).where(F.col("segments") > crowded).select("anchor"), "crowded-anchors")
+    segments = sent.where("doc is null").select("anchor", "digest", F.lit(1).alias("n"), "words")
+    many = C.stored(_crowded_anchors(segments, crowded), "crowded-anchors")
     n = many.count()
     if n:
         hot = C.broadcast_if(many, n * 16, BROADCAST_BYTES)
-        few, most = reference.join(hot, "anchor", "left_anti"), reference.join(hot, "anchor", "left_semi")
-        answers = _shard_answers(few, window).union(_crowded_answers(most, window))
+        few, most = segments.join(hot, "anchor", "left_anti"), segments.join(hot, "anchor", "left_semi")
+        answers = _shard_answers(few, window).union(_crowded_answers(C.stored(_counted(most), "crowded-segments"), window))
+    else:
+        answers = _shard_answers(segments, window)
+    answers = C.stored(answers, "exceptions")
+    held = sent.where("doc is not null").select("doc", "at", "size", "digests")
+    n, size = answers.agg(F.count("*"), F.coalesce(F.sum(F.size("spans")), F.lit(0))).first()
+    if n * 24 + size * 4 <= BROADCAST_BYTES:
+        shared = docs.sparkSession.sparkContext.broadcast(SpanTable(answers.toArrow(), "digest"))
+
+        def found(batches):
+            C.tidy()
+            for batch in batches:
+                out = []
+                for at, sizes, digests in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                    spans = []
+                    for i, (a, b) in enumerate(zip(at, sizes, strict=True)):
+                        own = shared.value.get(digests[16 * i : 16 * i + 16])
+                        spans += [a, a + b] if own is None else (own + a).tolist()
+                    out.append(_joined(spans))
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.list_(pa.int64()))], names=["doc", "spans"])
+
+        spans = held.mapInArrow(found, "doc binary, spans array<long>").where("size(spans) > 0")
     else:
-        answers = _shard_answers(reference, window)
-    answers = C.stored(answers, "segment-spans")
-    held = sent.where("doc is not null").groupBy("doc").agg(F.first(F.struct("at", "digests")).alias("s"))
-    held = held.select("doc", "s.digests", F.posexplode("s.at").alias("i", "at"))
-    held = held.select("doc", "at", F.expr("substring(digests, 16 * i + 1, 16)").alias("digest"))
-    size = answers.agg(F.coalesce(F.sum(F.size("spans") * 8 + 48), F.lit(0))).first()[0]
-    held = held.join(C.broadcast_if(answers, size, BROADCAST_BYTES), "digest")
-    spans = held.groupBy("doc").agg(F.flatten(F.collect_list(F.transform("spans", lambda x: x + F.col("at")))).alias("spans"))
+        each = held.select("doc", "size", "digests", F.posexplode("at").alias("i", "at"))
+        each = each.select("doc", "at", F.get("size", F.col("i")).alias("size"), F.expr("substring(digests, 16 * i + 1, 16)").alias("digest"))
+        own = F.coalesce("spans", F.array(F.lit(0).cast("long"), F.col("size").cast("long")))
+        each = each.join(answers, "digest", "left").select("doc", F.transform(own, lambda x: x + F.col("at")).alias("spans"))
 
-    def join_up(batches):
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_joined(x.as_py()) for x in batch.column(1)], pa.list_(pa.int64()))], names=["doc", "spans"])
+        def join_up(batches):
+            for batch in batches:
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([_joined(x.as_py()) for x in batch.column(1)], pa.list_(pa.int64()))], names=["doc", "spans"])
 
-    return C.stored(spans.mapInArrow(join_up, "doc binary, spans array<long>"), "repeated-spans")
+        together = each.groupBy("doc").agg(F.flatten(F.collect_list("spans")).alias("spans"))
+        spans = together.mapInArrow(join_up, "doc binary, spans array<long>").where("size(spans) > 0")
+    return C.stored(spans.groupBy("doc").agg(F.first("spans").alias("spans")), "repeated-spans")
 
 
 BROADCAST_BYTES = 16 << 20
@@ -355,10 +390,10 @@ def _doc_key(text: bytes) -> bytes | None:
 
 
 class SpanTable:
-    """Word ranges by document key, as flat arrays sorted by key."""
+    """Ranges of words by 128-bit key, as flat arrays sorted by key."""
 
-    def __init__(self, table: pa.Table):
-        keys = np.frombuffer(b"".join(table["doc"].to_pylist()), "<u8").reshape(-1, 2)
+    def __init__(self, table: pa.Table, key: str = "doc"):
+        keys = np.frombuffer(b"".join(table[key].to_pylist()), "<u8").reshape(-1, 2)
         order = np.lexsort((keys[:, 1], keys[:, 0]))
         self.high, self.low = keys[order, 0].copy(), keys[order, 1].copy()
         lists = table["spans"].combine_chunks() if len(table) else pa.array([], pa.list_(pa.int64()))
