@@ -140,10 +140,10 @@ EXAMPLES = 240
 def examples(seed: int = 12345, each: int = EXAMPLES) -> list[tuple[str, int, int]]:
     """(text, kind, whether the kind's span in it is personal data), from a fixed rule.
 
-    Both classes stand in sentences of the same invented words. Half of the personal ones follow
-    a phrase that introduces them, and a tenth a phrase of things; of the others half follow a
-    phrase of things and a tenth one that introduces. So no phrase decides by itself, and
-    what is glued to other text or breaks the rules of its kind counts too.
+    Both classes stand in sentences of the same invented words, two fifths without a phrase in
+    front. Most of the other personal ones follow a phrase that introduces them, most of the
+    others one of things, and one in eighteen the wrong one. So no phrase decides by itself,
+    and what is glued to other text or breaks the rules of its kind counts too.
     """
     state = seed
 
@@ -196,8 +196,8 @@ def examples(seed: int = 12345, each: int = EXAMPLES) -> list[tuple[str, int, in
     for kind, form in forms.items():
         for i in range(2 * each):
             good = i % 2 == 0
-            r = pick(10)
-            before = "" if r < 4 else (towards if (r < 9) == good else things)[pick(10)] + " "
+            r = pick(30)
+            before = "" if r < 12 else (towards if (r < 29) == good else things)[pick(10)] + " "
             glue = ("x", "", "", "", "")[pick(5)], ("7", "a", "", "", "", "")[pick(6)]
             lead, tail = ("", "") if good else glue
             span = form(good)
@@ -274,8 +274,8 @@ def odds_of(trees: list, x: np.ndarray) -> np.ndarray:
 
 def fit_candidates(spark: SparkSession, precision: float = 0.93) -> tuple[list, list[float]]:
     """(trees, threshold of the log odds for each kind). Trees are grown on two thirds of the
-    generated examples; a kind's threshold is the least with that precision on its part of the
-    rest, or above all odds where no threshold has it."""
+    generated examples; a kind's threshold is the least from even odds up with that precision on
+    its part of the rest, or above all odds where no threshold has it."""
     i, y, x = example_features(spark, examples())
     held = i // 2 % 3 == 0
     trees = grow(x[~held], y[~held])
@@ -284,7 +284,7 @@ def fit_candidates(spark: SparkSession, precision: float = 0.93) -> tuple[list,
     for k in range(len(KINDS)):
         own = held & (x[:, 0] == k)
         pairs = [(s, y[own & (odds >= s)].mean()) for s in sorted(set(odds[own].tolist()))]
-        least.append(float(min((s for s, p in pairs if p >= precision), default=odds.max(initial=0) + 1)))
+        least.append(float(max(0.0, min((s for s, p in pairs if p >= precision), default=odds.max(initial=0) + 1))))
     return trees, least
 
 
