@@ -3,9 +3,11 @@
 import base64
 import hashlib
 import re
+import time
 from collections import Counter, defaultdict
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -83,6 +85,20 @@ def test_substrings(spark, docs, texts, limit):
         assert r.n_words - r.n_removed == len(want[r.doc_id])
 
 
+@pytest.mark.parametrize("case", ["crowded", "no filters", "shuffled"])
+def test_substrings_other_ways(spark, docs, texts, case, monkeypatch):
+    """Anchors dealt by whole windows; automata without any filter before them; all by shuffles."""
+    ids = sorted(texts)[:300]
+    t = docs.select("doc_id", "text").where(F.col("doc_id").isin(ids)).repartition(3)
+    want = covered([(i, texts[i].encode().split()) for i in ids], 35)
+    if case == "no filters":
+        monkeypatch.setattr(SS.C, "suspected", lambda packed, h: h == h)
+    if case == "shuffled":
+        monkeypatch.setattr(SS, "BROADCAST_BYTES", -1)
+    got = SS.dedup_substrings(t, broadcast_bytes=-1 if case == "shuffled" else 1 << 20, crowded=0 if case == "crowded" else 1000)
+    assert {r.doc_id: r.text.encode().split() for r in got.collect()} == want
+
+
 def test_substrings_edges_and_reference(spark, edge):
     got = {(r.doc_id, r.n_words, r.n_removed) for r in SS.dedup_substrings(edge).collect()}
     assert {(1, 0, 0), (4, 1, 0), (6, 30_000, 30_000), (7, 30_000, 30_000)} <= got
@@ -94,6 +110,14 @@ def test_substrings_edges_and_reference(spark, edge):
     assert got[2].startswith("r0")
 
 
+def test_automaton_counts_occurrences():
+    a = SS.Automaton([[1, 2, 3, 4], [2, 3, 4, 5], [6, 7, 8, 9]], [1, 1, 2])
+    assert a.spans([1, 2, 3, 4], 3, 2) == [(1, 4)]
+    assert a.spans([2, 3, 4, 5], 3, 2) == [(0, 3)]
+    assert a.spans([6, 7, 8, 9], 3, 2) == [(0, 4)]
+    assert SS.Automaton([[1, 1, 1, 1]]).spans([1, 1, 1, 1], 3, 2) == [(0, 4)]
+
+
 def test_automaton_spans():
     a = SS.Automaton([[1, 2, 3, 4, 5], [7, 8, 9]])
     assert a.spans([9, 1, 2, 3, 4, 0, 7, 8, 9], 3) == [(1, 5), (6, 9)]
@@ -152,6 +176,8 @@ def test_pii(spark, docs, texts, edge):
         assert {x[2] for x in want} <= set(r.spans.split(","))
     found = {r.doc_id: r.spans for r in rows}
     assert "phone_local:5:19" in found[5002]
+    assert {s for r in rows for s in r.selected.split(",")} <= {s for r in rows for s in r.spans.split(",")}
+    assert all(r.n_spans == len([s for s in r.spans.split(",") if s]) for r in rows)
     assert "email_spelled" in found[5002]
     assert found[5002].count("phone_local") == 1
     plan = PI.find_pii(t, model)._jdf.queryExecution().toString()
@@ -162,6 +188,29 @@ def test_pii(spark, docs, texts, edge):
     assert PI.find_pii(edge.where("false"), model).count() == 0
 
 
+def test_pii_trees_on_fresh_examples(spark):
+    """Precision and recall of every kind on examples that neither trees nor thresholds have seen."""
+    trees, least = PI.fit_candidates(spark)
+    _, y, x = PI.example_features(spark, PI.examples(777, 100))
+    good = PI.odds_of(trees, x) >= np.array(least)[x[:, 0].astype(int)]
+    for k, kind in enumerate(PI.KINDS):
+        own = x[:, 0] == k
+        assert y[own & good].mean() >= 0.85, kind
+        assert good[own & (y == 1)].mean() >= 0.8, kind
+
+
+def test_pii_long_runs_and_many_matches(spark):
+    model = PI.fit_candidates(spark)
+    long = spark.range(1).select(F.concat(F.lit("1.2.3 a@b.c "), F.repeat(F.lit("7"), 1_000_000), F.lit(" a.b@c.de_f@g.hi 1.2.3.4.5.6.7.8")).alias("text"))
+    began = time.perf_counter()
+    row = PI.find_pii(long, model).first()
+    assert (row.n_email, row.n_ip, row.n_card) == (3, 2, 0)
+    assert time.perf_counter() - began < 30
+    many = PI.find_pii(spark.range(1).select(F.repeat(F.lit("a@b.cd 1.2.3.4 "), 1000).alias("text")), model).first()
+    assert (many.n_email, many.n_ip, many.n_spans) == (1000, 1000, 2000)
+    assert many.spans.split(",")[-1] == "ip:14992:14999"
+
+
 def test_decontamination_by_blocks(spark, docs, sf_dir):
     bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
     names = ["doc_id", "n_words", "n_hit", "item_ids", "contaminated"]
