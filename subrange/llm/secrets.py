@@ -88,28 +88,43 @@ def is_der_key(b: bytes) -> bool:
         return t2 in (number, 0x04) and n2 >= 8 or t2 == sequence and bool(in2) and in2[0][0] == 0x06
     if t1 == number:  # modulus and exponent
         return t2 == number and n1 >= 16
-    return t1 == sequence and bool(in1) and (in1[0][0] == 0x06 and t2 == 0x03 or t2 == sequence and len(tags[0][1]) == 3)
+    return t1 == sequence and bool(in1) and (in1[0][0] == 0x06 and (t2 == 0x03 or t2 == 0x04 and n2 >= 16 and len(tags[0][1]) == 2) or t2 == sequence and len(tags[0][1]) == 3)
 
 
-def is_ssh_key(b: bytes) -> bool:
-    """OpenSSH's private key form, or a public key: strings with lengths before them, to the end."""
-    if b.startswith(b"openssh-key-v1\0"):
-        return True
-    at, parts = 0, []
-    while at + 4 <= len(b):
+def strings(b: bytes, at: int, count: int | None) -> tuple[list[bytes], int] | None:
+    """(strings, end) of ``count`` strings with their lengths before them, or of all up to the end
+    exactly; None where a length doesn't fit."""
+    out: list[bytes] = []
+    while at < len(b) if count is None else len(out) < count:
         n = int.from_bytes(b[at : at + 4], "big")
         if at + 4 + n > len(b):
-            return False
-        parts.append(b[at + 4 : at + 4 + n])
+            return None
+        out.append(b[at + 4 : at + 4 + n])
         at += 4 + n
-    return at == len(b) and len(parts) >= 2 and bool(re.fullmatch(rb"(ssh|ecdsa|sk)-[a-z0-9@.-]+", parts[0]))
+    return out, at
+
+
+def is_ssh_key(b: bytes) -> bool:
+    """OpenSSH's private key form, or a public key: strings with lengths before them, to the end."""
+    magic = b"openssh-key-v1\0"
+    if b.startswith(magic):
+        head = strings(b, len(magic), 3)  # cipher, key derivation and its options
+        if head is None or head[1] + 4 > len(b):
+            return False
+        keys = int.from_bytes(b[head[1] : head[1] + 4], "big")
+        if not 1 <= keys <= 64:
+            return False
+        rest = strings(b, head[1] + 4, keys + 1)  # the public keys, then the private part
+        return rest is not None and bool(rest[0][-1]) and all(strings(x, 0, 2) for x in rest[0][:-1]) and not b[rest[1] :].strip(b"\0")
+    parts = strings(b, 0, None)
+    return parts is not None and len(parts[0]) >= 2 and bool(re.fullmatch(rb"(ssh|ecdsa|sk)-[a-z0-9@.-]+", parts[0][0]))
 
 
 def confirmed(run: str) -> str | None:
     """The kind that a base64 or hex run decodes to."""
     bare = run.rstrip("=")
     forms = []
-    if bare[:2] == "30" and len(bare) % 2 == 0 and re.fullmatch(r"[0-9a-fA-F]+", bare):
+    if bare[:2].lower() in ("30", "00", "6f") and len(bare) % 2 == 0 and re.fullmatch(r"[0-9a-fA-F]+", bare):
         forms.append(bytes.fromhex(bare))
     if bare[0] in "MAb" and (b := from_base64(run)) is not None:
         forms.append(b)
