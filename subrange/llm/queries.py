@@ -26,7 +26,8 @@ def op5_hilbert_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     from subrange.llm.sharding import hilbert_shards
 
     docs = tables(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
-    return hilbert_shards(docs).withColumn("grown_shard", F.lit(None).cast("int"))
+    cut = hilbert_shards(docs)
+    return cut.select("doc_id", "size", "text_crc32", "law", "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "place")
 
 
 def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,12 +16,18 @@ an empty table.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from subrange.llm import common as C
 
 
+#: Most bits a dimension by default: three of them make 32,768 cells.
+MOST_BITS = 5
+
+
 def hilbert_place(cell: list[int], bits: int) -> int:
     """Place of a cell on the Hilbert curve of len(cell) dimensions, by Gray-code rotations."""
     x, n = list(cell), len(cell)
@@ -51,9 +57,19 @@ def hilbert_place(cell: list[int], bits: int) -> int:
     return place
 
 
-def category_level(c: Column, bits: int) -> Column:
-    """A level for a name: 0 for null, else 1 to 2**bits - 1 by its checksum."""
-    return F.coalesce(F.crc32(c.cast("string").cast("binary")) % ((1 << bits) - 1) + 1, F.lit(0)).cast("int")
+def frequent_values(docs: DataFrame, name: str, most: int) -> list[str]:
+    """The ``most`` most frequent names of a column, in their order; the rest share a level."""
+    counts = docs.where(F.col(f"`{name}`").isNotNull()).groupBy(F.col(f"`{name}`").cast("string").alias("v")).agg(F.count("*").alias("n"))
+    return sorted(r.v for r in counts.orderBy(F.desc("n"), "v").limit(most).collect())
+
+
+def category_level(c: Column, values: list[str], bits: int) -> Column:
+    """A level for a name: 0 for null, its rank among the frequent ``values`` from 1 on, and the
+    last level for all others. Neighbouring names are neighbours, and no two frequent ones share a level."""
+    rank = F.lit(None).cast("int")
+    if values:
+        rank = F.create_map(*[F.lit(x) for i, v in enumerate(values) for x in (v, i + 1)])[c.cast("string")]
+    return F.when(c.isNull(), F.lit(0)).otherwise(F.coalesce(rank, F.lit((1 << bits) - 1))).cast("int")
 
 
 def size_level(c: Column, bits: int) -> Column:
@@ -61,18 +77,22 @@ def size_level(c: Column, bits: int) -> Column:
     return F.least(F.floor(F.log2(F.greatest(c, F.lit(1)).cast("double"))), F.lit((1 << bits) - 1)).cast("int")
 
 
-def hilbert_shards(docs: DataFrame, n_shards: int = 16, law: str = "rows", dims: tuple[str, ...] = ("lang", "source"), bits: int = 4, id_col: str = "doc_id", rows_each: int = 20_000) -> DataFrame:
+def hilbert_shards(docs: DataFrame, n_shards: int = 16, law: str = "rows", dims: tuple[str, ...] = ("lang", "source"), bits: int | None = None, id_col: str = "doc_id", rows_each: int = 20_000) -> DataFrame:
     """One row a document: id, size, text_crc32, law, place, shard and slot (its rank in the shard).
 
     ``rows`` cuts runs whose counts differ by one at most; ``bytes`` cuts at equal shares of
-    the running sum of sizes. ``dims`` are quantised by name, the size by its logarithm.
+    the running sum of sizes. ``dims`` are quantised by rank among their frequent names, the
+    size by its logarithm, all to 2**bits levels; without ``bits`` as many as the names need,
+    4 to MOST_BITS.
     """
     if law not in ("rows", "bytes"):
         raise ValueError("the law of runs of a curve is 'rows' or 'bytes'")
     spark = docs.sparkSession
     raw = F.coalesce(F.col("text").cast("binary"), F.lit(b""))
     size = (F.octet_length(raw) + 1).cast("long")
-    levels = [category_level(F.col(c), bits) for c in dims]
+    names = [frequent_values(docs, c, (1 << (bits or MOST_BITS)) - 2) for c in dims]
+    bits = bits or max(4, *(math.ceil(math.log2(len(v) + 2)) for v in names))
+    levels = [category_level(F.col(f"`{c}`"), v, bits) for c, v in zip(dims, names, strict=True)]
     rows = docs.select(F.col(id_col).alias("id"), size.alias("size"), F.crc32(raw).alias("crc"), *[v.alias(f"level{i}") for i, v in enumerate(levels)])
     rows = rows.withColumn(f"level{len(dims)}", size_level(F.col("size"), bits))
     n = len(dims) + 1
@@ -94,12 +114,12 @@ def hilbert_shards(docs: DataFrame, n_shards: int = 16, law: str = "rows", dims:
     ranked = rows.select("*", F.row_number().over(inside).alias("r"), F.coalesce(F.sum("size").over(run), F.lit(0)).alias("b"))
     ranked = ranked.join(starts, ["place", "part"]).withColumn("rank", F.col("rank0") + F.col("r") - 1).withColumn("at", F.col("bytes0") + F.col("b"))
     shard = F.expr(f"rank * {n_shards} div {all_n}" if law == "rows" else f"at * {n_shards} div {all_b}")
-    out = ranked.select(F.col("id").alias(id_col), "size", F.col("crc").alias("text_crc32"), F.lit(law).alias("law"), "place", shard.cast("int").alias("shard"), "rank")
+    out = ranked.select(F.col("id").alias(id_col), "size", F.col("crc").alias("text_crc32"), F.lit(law).alias("law"), shard.cast("int").alias("shard"), "rank", "place")
     if law == "rows":  # the first rank of a shard is the least r with r * n_shards >= shard * all_n
         first = F.expr(f"(shard * {all_n}L + {n_shards - 1}) div {n_shards}")
-        return out.withColumn("slot", (F.col("rank") - first).cast("long")).drop("rank")
+        return out.select(id_col, "size", "text_crc32", "law", "shard", (F.col("rank") - first).cast("long").alias("slot"), "place")
     least = out.groupBy("shard").agg(F.min("rank").alias("rank1"))
-    return out.join(F.broadcast(least), "shard").withColumn("slot", F.col("rank") - F.col("rank1")).select(id_col, "size", "text_crc32", "law", "place", "shard", "slot")
+    return out.join(F.broadcast(least), "shard").withColumn("slot", F.col("rank") - F.col("rank1")).select(id_col, "size", "text_crc32", "law", "shard", "slot", "place")
 
 
 def write_shards(docs: DataFrame, path: str, id_col: str = "doc_id", **options) -> DataFrame:
