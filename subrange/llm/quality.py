@@ -93,9 +93,19 @@ def _factored(rows: DataFrame, ridge: float) -> DataFrame:
     return est.select("g", *[f"m{i}" for i in range(DIMS)], *[f"l{i}{j}" for i, j in PAIRS])
 
 
+#: Estimates are broadcast while all groups' rows measure no more; beyond, rows and estimates are shuffled.
+BROADCAST_BYTES = 16 << 20
+
+
+def _few(groups: DataFrame) -> DataFrame:
+    """A table of one row a group, broadcast if it is small, so that a group that holds a third
+    of all rows stays where its rows are."""
+    return C.broadcast_if(groups, groups.count() * 8 * (len(groups.columns) + 4), BROADCAST_BYTES)
+
+
 def _distances(rows: DataFrame, est: DataFrame) -> DataFrame:
     """``rows`` with the squared Mahalanobis distance d2, by forward substitution."""
-    out = rows.join(est, "g")
+    out = rows.join(_few(est), "g")
     for i in range(DIMS):
         left = F.col(X[i]) - F.col(f"m{i}") - sum((F.col(f"l{i}{j}") * F.col(f"y{j}") for j in range(i)), F.lit(0.0))
         out = out.withColumn(f"y{i}", left / F.col(f"l{i}{i}"))
@@ -121,14 +131,14 @@ def robust_estimates(rows: DataFrame, coverage: float = 0.75, steps: int = 3, ri
     est = C.stored(_start(rows, ridge), "mcd-start")
     for _ in range(steps):
         near = _distances(rows, est)
-        cut = near.groupBy("g").agg(F.percentile_approx("d2", coverage, 2000).alias("cut"))
-        est = C.stored(_factored(near.join(cut, "g").where("d2 <= cut"), ridge), "mcd-step")
+        cut = C.stored(near.groupBy("g").agg(F.percentile_approx("d2", coverage, 2000).alias("cut")), "mcd-cut")
+        est = C.stored(_factored(near.join(_few(cut), "g").where("d2 <= cut"), ridge), "mcd-step")
     middle = _distances(rows, est).groupBy("g").agg(F.greatest(F.percentile_approx("d2", 0.5, 2000), F.lit(1.0)).alias("middle"))
     return C.stored(est.join(middle, "g"), "mcd")
 
 
 def judge_quality(docs: DataFrame, min_words: int = 50, most_repeated: float = 0.5, min_rows: int = 100, far: float = CHI_FAR, coverage: float = 0.75, id_col: str = "doc_id") -> DataFrame:
-    """(id, counts, base_failed, distance, kept) of every document; the distance is null where
+    """(id, counts, base_failed, kept, distance) of every document; the distance is null where
     a document isn't judged by it."""
     counted = text_counts(docs.select(F.col(id_col), "lang", "source", "text")).drop("text")
     failed = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > round(100 * most_repeated) * F.col("n_words"))
@@ -142,14 +152,14 @@ def judge_quality(docs: DataFrame, min_words: int = 50, most_repeated: float = 0
     groups = C.stored(sizes.select("own", F.when(F.col("n") >= min_rows, F.col("own")).otherwise(F.col("wide")).alias("g"), "n"), "groups")
     large = groups.groupBy("g").agg(F.sum("n").alias("all")).where(F.col("all") >= min_rows)
     groups = C.stored(groups.join(large, "g").select("own", "g"), "groups-judged")
-    grouped = C.stored(good.select(id_col, own.alias("own"), *X).join(groups, "own").select("g", *X), "grouped")
-    est = robust_estimates(grouped, coverage).join(groups, "g")
+    grouped = C.stored(good.select(id_col, own.alias("own"), *X).join(_few(groups), "own").select("g", *X), "grouped")
+    est = C.stored(robust_estimates(grouped, coverage).join(groups, "g"), "estimates")
     bare = counted.withColumn("own", F.when(~F.col("base_failed"), own))
-    out = bare.join(est, "own", "left")
+    out = bare.join(_few(est), "own", "left")
     for i in range(DIMS):
         left = F.col(X[i]) - F.col(f"m{i}") - sum((F.col(f"l{i}{j}") * F.col(f"y{j}") for j in range(i)), F.lit(0.0))
         out = out.withColumn(f"y{i}", left / F.col(f"l{i}{i}"))
     d2 = sum((F.col(f"y{i}") * F.col(f"y{i}") for i in range(DIMS)), F.lit(0.0))
     out = out.withColumn("distance", d2 / F.col("middle") * CHI_MEDIAN)
     kept = ~F.col("base_failed") & (F.col("distance").isNull() | (F.col("distance") <= far))
-    return out.select(id_col, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "distance", kept.alias("kept"))
+    return out.select(id_col, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "distance")
