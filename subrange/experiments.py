@@ -8,14 +8,16 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from subrange.operators.search import multipivot_join
 from subrange.plans import costmodel as CM
 from subrange.plans import measures as ME
 from subrange.plans import pivots as PV
-from subrange.queries import POOL, PoolSetting, Setting, page_table
+from subrange.queries import PoolSetting, Setting, page_table
 from subrange.sources import workload as W
 
-COLUMNS = ("experiment", "vectors", "setting", "n_objects", "est_share", "act_share", "product_share", "candidates", "answers", "scan_pages", "pivot_pages", "column_pages")
+COLUMNS = ("experiment", "vectors", "setting", "n_objects", "est_share", "act_share", "product_share", "candidates", "answers", "scan_pages", "pivot_pages", "column_pages", "merge_pages")
+PAGES = COLUMNS[-4:]
+#: What a query pays for its pages, by method.
+COSTS = tuple(c.replace("pages", "io_ms") for c in PAGES)
 
 
 def row(spark: SparkSession, name: str, vectors: str, setting: str, s: Setting, pages: bool = False) -> DataFrame:
@@ -30,12 +32,13 @@ def row(spark: SparkSession, name: str, vectors: str, setting: str, s: Setting,
     rep = ME.candidate_report(s.scored, test, s.pivots, s.cfg).agg(F.avg("candidates").alias("candidates"), F.avg("answers").alias("answers"))
     out = est.join(parts, F.lit(True)).join(rep, F.lit(True))
     if pages:
-        p = page_table(s, n).agg(*[F.avg(c).alias(c) for c in COLUMNS[-3:]])
+        p = page_table(s, n).agg(*[F.avg(c).alias(c) for c in PAGES])
         out = out.join(p, F.lit(True))
     else:
-        out = out.withColumns({c: F.lit(None).cast("double") for c in COLUMNS[-3:]})
+        out = out.withColumns({c: F.lit(None).cast("double") for c in PAGES})
+    out = out.withColumns({ms: F.col(c) * ME.PAGE_MS for ms, c in zip(COSTS, PAGES, strict=True)})
     head = [F.lit(name).alias("experiment"), F.lit(vectors).alias("vectors"), F.lit(setting).alias("setting"), F.lit(n).cast("long").alias("n_objects")]
-    return out.select(*head, *[(F.round(F.col(c).cast("double"), 6) + 0.0).alias(c) for c in COLUMNS[4:]])
+    return out.select(*head, *[(F.round(F.col(c).cast("double"), 6) + 0.0).alias(c) for c in (*COLUMNS[4:], *COSTS)])
 
 
 def stacked(frames: Iterable[DataFrame]) -> DataFrame:
@@ -121,4 +124,3 @@ def chosen(spark: SparkSession, d: str) -> DataFrame:
 
 
 ALL = {"exp_k_range": k_range, "exp_mu": mu, "exp_sigma": sigma, "exp_m": pivots, "exp_n": dimensions, "exp_N": size, "exp_norm": norms, "exp_ablation_bounds": bounds, "exp_ablation_pivots": chosen}
-__all__ = ["ALL", "POOL", "multipivot_join"]

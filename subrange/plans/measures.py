@@ -14,7 +14,8 @@ from subrange.config import RangeConfig
 from subrange.functions.scores import prune_flags
 from subrange.operators.search import batch_plan, multipivot_join, query_blocks, scan_join
 
-PAGE = 10_240
+#: Bytes of a page, and milliseconds charged for reading one.
+PAGE, PAGE_MS = 10_240, 10
 
 
 def flagged(scored: DataFrame, queries: DataFrame, pivots: Sequence[Sequence[float]], cfg: RangeConfig) -> DataFrame:

@@ -722,13 +722,14 @@ def measure_scan_fraction(spark, sf_dir):
 
 @entry("measure_pages", O.sql(f"""SELECT qid, CAST(ceil((SELECT count(*) FROM objs) / {ME.per_page(N + 1)}.0) AS BIGINT) AS scan_pages,
   CAST(ceil(scanned / {ME.per_page(2 * M + 1)}.0) AS BIGINT) + candidates AS pivot_pages,
-  lp + un AS column_pages FROM sf JOIN ({_REPORT}) USING (qid)
+  lp + un AS column_pages, lp AS merge_pages FROM sf JOIN ({_REPORT}) USING (qid)
   JOIN (SELECT qid, CAST(sum(ceil(hits / {ME.per_page(2)}.0)) AS BIGINT) AS lp FROM (SELECT qid, dim, count(*) FILTER (WHERE val BETWEEN q - eps AND q + eps) AS hits FROM qx JOIN qry USING (qid) JOIN c USING (dim) GROUP BY qid, dim) GROUP BY qid) USING (qid)
   JOIN (SELECT qid, count(DISTINCT obj_id) FILTER (WHERE val BETWEEN q - eps AND q + eps) AS un FROM qx JOIN qry USING (qid) JOIN c USING (dim) GROUP BY qid) USING (qid)""", *_BATCH, O.FLAGS, O.batch_dist(2), _SCAN))
 def measure_pages(spark, sf_dir):
     """Pages by the declared model: scan, pivots (scores read, then a page a candidate), and one
-    ordered list a dimension (lists read, then a page for each object found)."""
-    s = Setting(spark, sf_dir)
+    ordered list a dimension (lists read, then a page for each object found). List merging reads
+    the same entries of the lists, up to a frontier of eps, and no coordinates."""
+    s = Setting(spark, sf_dir).store()
     return page_table(s, s.objects.count())
 
 
@@ -740,7 +741,7 @@ def page_table(s: Setting, n: int) -> DataFrame:
     lists = hits.groupBy("qid", "dim").agg(F.count("*").alias("hits")).groupBy("qid").agg(F.sum(ME.list_pages(F.col("hits"))).alias("lp"))
     union = hits.groupBy("qid").agg(F.countDistinct("obj_id").alias("un"))
     out = sf.join(rep, "qid").join(lists, "qid").join(union, "qid")
-    return out.select("qid", ME.scan_pages(n, s.cfg.n).cast("long").alias("scan_pages"), (ME.score_pages(F.col("scanned"), s.m) + ME.data_pages(F.col("candidates"))).cast("long").alias("pivot_pages"), (F.col("lp") + F.col("un")).cast("long").alias("column_pages"))
+    return out.select("qid", ME.scan_pages(n, s.cfg.n).cast("long").alias("scan_pages"), (ME.score_pages(F.col("scanned"), s.m) + ME.data_pages(F.col("candidates"))).cast("long").alias("pivot_pages"), (F.col("lp") + F.col("un")).cast("long").alias("column_pages"), F.col("lp").cast("long").alias("merge_pages"))
 
 
 @entry("measure_answer_check", O.sql("SELECT n AS found, n AS wanted, n AS common, 1.0::DOUBLE AS recall, 1.0::DOUBLE AS precision FROM (SELECT count(*) AS n FROM bd JOIN qry USING (qid) WHERE dist <= eps)", O.base(), O.batch(), O.batch_dist(2)))
