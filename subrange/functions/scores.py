@@ -99,6 +99,18 @@ def score_block_udf(pivots: Sequence[Sequence[float]], cfg: RangeConfig):
     return pair_scores_block
 
 
+def query_block_udf(pivots: Sequence[Sequence[float]], p: float):
+    """Arrow UDF from a query's dimensions and values to its distance from every pivot, over those dimensions."""
+    block = np.array(pivots, float)
+
+    @F.pandas_udf("array<double>")
+    def pivot_distance_block(dims: pd.Series, qv: pd.Series) -> pd.Series:
+        gaps = (np.abs(block[:, np.asarray(d, int)] - np.asarray(q, float)) for d, q in zip(dims, qv, strict=True))
+        return pd.Series([g.max(axis=1) if math.isinf(p) else (g**p).sum(axis=1) ** (1 / p) for g in gaps], dtype=object)
+
+    return pivot_distance_block
+
+
 def keep_predicate(cfg: RangeConfig, lqs: Sequence[float], k: int, eps: float) -> Column:
     """Objects that no pivot excludes: comparisons of score columns with literals, which reach
     the scan. The slack only ever keeps more."""

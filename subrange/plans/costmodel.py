@@ -9,9 +9,9 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from subrange.config import RangeConfig
+from subrange.config import RangeConfig, dim_cols
 from subrange.functions.distance import std_normal_cdf
-from subrange.functions.scores import prune_flags
+from subrange.functions.scores import prune_flags, query_block_udf, score_block_udf
 from subrange.operators.search import batch_plan
 
 
@@ -27,7 +27,10 @@ def query_moments(train: DataFrame, pivots: Sequence[Sequence[float]], cfg: Rang
     """(piv_no, k, mean and variance of the pivot distance and of the radius) of the training queries."""
     planned = batch_plan(train, pivots, cfg)
     each = F.explode(F.array(*[F.struct(F.lit(i).alias("piv_no"), F.col(f"lq{i}").alias("lq")) for i in range(len(pivots))]))
-    rows = planned.select("k", "eps", each.alias("e")).select("k", "eps", "e.*")
+    return _by_size(planned.select("k", "eps", each.alias("e")).select("k", "eps", "e.*"))
+
+
+def _by_size(rows: DataFrame) -> DataFrame:
     return rows.groupBy("piv_no", "k").agg(F.avg("lq").alias("mu_q"), F.var_pop("lq").alias("var_q"), F.avg("eps").alias("mu_r"), F.var_pop("eps").alias("var_r"))
 
 
@@ -36,6 +39,19 @@ def statistics(scored: DataFrame, train: DataFrame, pivots: Sequence[Sequence[fl
     return query_moments(train, pivots, cfg).join(F.broadcast(score_moments(scored, len(pivots))), "piv_no")
 
 
+def pool_statistics(objects: DataFrame, train: DataFrame, pool: Sequence[Sequence[float]], cfg: RangeConfig) -> DataFrame:
+    """``statistics`` of any number of candidates: scores and distances come from Arrow functions
+    as arrays, so that plans don't grow with the pool; each candidate adds one row an object to a
+    partial aggregation."""
+    each = objects.select(F.posexplode(score_block_udf(pool, cfg)(F.array(*dim_cols(cfg.n)))).alias("at", "x"))
+    lo = F.col("at") % 2 == 0
+    one = each.groupBy("at").agg(F.avg("x").alias("mu"), F.var_pop("x").alias("var"))
+    sides = [F.max(F.when(is_side, F.col(c))).alias(f"{c}_{side}") for side, is_side in (("hi", ~lo), ("lo", lo)) for c in ("mu", "var")]
+    scores = one.groupBy(F.floor(F.col("at") / 2).cast("int").alias("piv_no")).agg(*sides)
+    rows = train.select("k", "eps", F.posexplode(query_block_udf(pool, cfg.p)("dims", "qv")).alias("piv_no", "lq"))
+    return _by_size(rows).join(F.broadcast(scores), "piv_no")
+
+
 def _below(mean: Column, var: Column) -> Column:
     """Probability that a normal variable is below 0; a step where it doesn't vary."""
     z = -mean / F.sqrt(F.when(var > 0, var).otherwise(F.lit(1.0)))
@@ -90,10 +106,14 @@ class PoolTable:
 
 
 def pool_table(scored: DataFrame, train: DataFrame, pool: Sequence[Sequence[float]], cfg: RangeConfig, pk: DataFrame, n_objects: int) -> PoolTable:
-    rows = unpruned_prob(statistics(scored, train, pool, cfg)).select("piv_no", "k", "pr_c").collect()
-    weights = {r.k: r.pk for r in pk.collect()}
+    return table_of(statistics(scored, train, pool, cfg), len(pool), {r.k: r.pk for r in pk.collect()}, n_objects)
+
+
+def table_of(stat: DataFrame, size: int, weights: dict[int, float], n_objects: int) -> PoolTable:
+    """The table of a pool of so many candidates, from their moments: one row a (candidate, k)."""
+    rows = unpruned_prob(stat).select("piv_no", "k", "pr_c").collect()
     sizes = sorted(weights)
-    c = np.ones((len(pool), len(sizes)))
+    c = np.ones((size, len(sizes)))
     for r in rows:
         if r.k in weights:
             c[r.piv_no, sizes.index(r.k)] = r.pr_c

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from subrange.config import RangeConfig, RangeQuery, dim_cols
 from subrange.functions.distance import lp_distance, portable_hash
+from subrange.plans import costmodel as CM
 from subrange.sources.vectors import width
 
 
@@ -52,6 +53,73 @@ def swap_search(table, m: int, max_failures: int = 50, max_swaps: int = 200, res
     return best, trace
 
 
+#: Candidates scored in one pass over the objects, and blocks of them that one draw fetches.
+BLOCK, DRAWN = 64, 4
+
+
+def choose_pivots(objects: DataFrame, train: DataFrame, weights: dict[int, float], cfg: RangeConfig, m: int, n_objects: int, objective: str = "pp", max_failures: int = 50, max_swaps: int = 200, restarts: int = 3, seed: int = 42) -> tuple[list[tuple[int, list[float]]], float, list[Trial]]:
+    """m pivots as (obj_id, coordinates), the objective's value and all trials. Replacements come
+    from all objects, in an order by hash of each restart's own: every trial has the next object.
+    They are scored a block at a time, in one pass over the objects; a round goes on from the
+    pivots of the last, until ``max_failures`` trials in a row, whatever their blocks, have failed,
+    ``max_swaps`` have succeeded or no object is left. With fewer objects than pivots all are pivots."""
+    best, best_value, trace = [], -np.inf, []
+    for r in range(restarts):
+        rng = random.Random(f"{seed}-{r}")
+        drawn = _draw(objects, m + BLOCK * DRAWN, r, seed)
+        chosen, at = drawn[:m], m
+        failures = swaps = trial = 0
+        while True:
+            if at == len(drawn):
+                drawn = _draw(objects, at + BLOCK * DRAWN, r, seed)
+            fresh = drawn[at : at + BLOCK]
+            at += len(fresh)
+            pool = [*chosen, *fresh]
+            table = CM.table_of(CM.pool_statistics(objects, train, [v for _, v in pool], cfg), len(pool), weights, n_objects)
+            now = list(range(len(chosen)))
+            value = table.value(now, objective)
+            for new in range(len(chosen), len(pool)):
+                if failures >= max_failures or swaps >= max_swaps:
+                    break
+                trial += 1
+                i = rng.randrange(len(now))
+                other = [*now[:i], new, *now[i + 1 :]]
+                v = table.value(other, objective)
+                ok = v > value
+                trace.append(Trial(r, trial, pool[now[i]][0], pool[new][0], v, ok))
+                if ok:
+                    now, value, failures, swaps = other, v, 0, swaps + 1
+                else:
+                    failures += 1
+            chosen = [pool[i] for i in now]
+            if not fresh or failures >= max_failures or swaps >= max_swaps:
+                break
+        if value > best_value:
+            best, best_value = sorted(chosen), value
+    return best, float(best_value), trace
+
+
+def _draw(objects: DataFrame, count: int, restart: int, seed: int) -> list[tuple[int, list[float]]]:
+    """The first objects of a restart's order; a few hundred rows."""
+    cols = dim_cols(width(objects))
+    order = portable_hash(F.col("obj_id"), F.lit(5000 + restart), seed)
+    rows = objects.select("obj_id", *cols).orderBy(order, "obj_id").limit(count).collect()
+    return [(r.obj_id, [float(r[c]) for c in cols]) for r in rows]
+
+
+def sweep_m(objects: DataFrame, train: DataFrame, weights: dict[int, float], cfg: RangeConfig, n_objects: int, objective: str = "cc", seed: int = 42) -> list[tuple[int, float]]:
+    """(m, value of the pivots chosen) for m = 1, 2, 4, ... up to half the objects, ending after
+    the first m whose value isn't above the one before it."""
+    out: list[tuple[int, float]] = []
+    m = 1
+    while m <= max(1, n_objects // 2):
+        out.append((m, choose_pivots(objects, train, weights, cfg, m, n_objects, objective, restarts=1, seed=seed)[1]))
+        if len(out) > 1 and out[-1][1] <= out[-2][1]:
+            break
+        m *= 2
+    return out
+
+
 def choose_m(table, grid: list[int], objective: str = "pp", seed: int = 42) -> list[tuple[int, float]]:
     """(m, best value) for each number of pivots in the grid."""
     return [(m, table.value(swap_search(table, m, seed=seed, restarts=1, objective=objective)[0], objective)) for m in grid]
@@ -60,9 +128,7 @@ def choose_m(table, grid: list[int], objective: str = "pp", seed: int = 42) -> l
 def choose_sort(stat: DataFrame) -> tuple[str, float]:
     """The score column and side that leave least of the list to read, by the normal laws:
     ascending lo stops past (lq + eps) / k, descending hi past (lq - eps) / k."""
-    from subrange.plans.costmodel import unpruned_prob
-
-    rows = unpruned_prob(stat).groupBy("piv_no").agg(F.avg("pr_b").alias("lo"), F.avg("pr_a").alias("hi")).collect()
+    rows = CM.unpruned_prob(stat).groupBy("piv_no").agg(F.avg("pr_b").alias("lo"), F.avg("pr_a").alias("hi")).collect()
     options = [(r[side], f"p{r.piv_no}_{side}") for r in rows for side in ("lo", "hi")]
     share, column = min(options)
     return column, share

@@ -624,27 +624,47 @@ class PoolSetting(Setting):
             self.table = CM.pool_table(self.scored, _train(self), self.pivots, self.cfg, W.size_frequencies(self.queries), self.n)
 
 
+def _basis(s: Setting) -> tuple:
+    """Objects, training queries (a batch is Q rows at most, held as rows of the plan), shares of sizes and settings."""
+    batch = s.objects.sparkSession.createDataFrame(s.queries.collect(), s.queries.schema)
+    weights = {r.k: r.pk for r in W.size_frequencies(batch).collect()}
+    return s.objects, batch.where("part = 'train'"), weights, s.cfg
+
+
+def _searched(spark, sf_dir, objective: str = "pp"):
+    s = Setting(spark, sf_dir)
+    return PV.choose_pivots(*_basis(s), M, s.objects.count(), objective)
+
+
 def _chosen(spark, sf_dir, objective: str) -> DataFrame:
-    s = PoolSetting(spark, sf_dir, objective)
-    best, _ = PV.swap_search(s.table, M, objective=objective)
-    return spark.createDataFrame([(i, s.ids[b], float(s.table.value(best, objective))) for i, b in enumerate(best)], "piv_no int, obj_id long, value double")
+    best, value, _ = _searched(spark, sf_dir, objective)
+    return spark.createDataFrame([(i, x, value) for i, (x, _) in enumerate(best)], "piv_no int, obj_id long, value double")
+
 
+def _chosen_joint(spark, sf_dir) -> DataFrame:
+    """The joint count of sets of a pool's candidates: counters by bit mask bound the pool."""
+    s = PoolSetting(spark, sf_dir, "joint")
+    best, _ = PV.swap_search(s.table, M, objective="joint")
+    return spark.createDataFrame([(i, s.ids[b], float(s.table.value(best, "joint"))) for i, b in enumerate(best)], "piv_no int, obj_id long, value double")
 
-for _o in ("pp", "cc", "joint"):
-    QUERIES["pivots_chosen" if _o == "pp" else f"pivots_chosen_{_o}"] = lambda spark, sf_dir, _o=_o: _chosen(spark, sf_dir, _o)
+
+QUERIES["pivots_chosen"] = lambda spark, sf_dir: _chosen(spark, sf_dir, "pp")
+QUERIES["pivots_chosen_cc"] = lambda spark, sf_dir: _chosen(spark, sf_dir, "cc")
+QUERIES["pivots_chosen_joint"] = _chosen_joint
 
 
 @entry("swap_trace")
 def swap_trace(spark, sf_dir):
-    s = PoolSetting(spark, sf_dir)
-    _, trace = PV.swap_search(s.table, M)
-    return spark.createDataFrame([(t.restart, t.trial, t.out, t.into, float(t.value), t.accepted) for t in trace], "restart int, trial int, out int, into int, value double, accepted boolean")
+    """Every trial of the search: objects that went out and came in."""
+    trace = _searched(spark, sf_dir)[2]
+    return spark.createDataFrame([(t.restart, t.trial, t.out, t.into, float(t.value), t.accepted) for t in trace], "restart int, trial int, out long, into long, value double, accepted boolean")
 
 
 @entry("choose_m_table")
 def choose_m_table(spark, sf_dir):
-    s = PoolSetting(spark, sf_dir)
-    return spark.createDataFrame([(m, float(v)) for m, v in PV.choose_m(s.table, [1, 2, 3, 5, 8])], "m int, value double")
+    """By expected cost, for m doubled up to N / 2 as long as that lowers it."""
+    s = Setting(spark, sf_dir)
+    return spark.createDataFrame([(m, float(v)) for m, v in PV.sweep_m(*_basis(s), s.objects.count())], "m int, value double")
 
 
 @entry("sort_choice")

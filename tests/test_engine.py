@@ -227,6 +227,29 @@ def test_swaps_rise_and_repeat():
     assert PV.choose_intervals(lambda a, b: (b - a) ** 2, 2, 9, 2) in ([5], [6])
 
 
+def test_pivots_from_all_objects(cloud):
+    t, _ = cloud
+    cfg = RangeConfig(12, 2, 2, 4)
+    n = t.count()
+    made = W.make_queries(t, 40, 2, 4, 0.1, 0.02)
+    queries = t.sparkSession.createDataFrame(made.collect(), made.schema)
+    train = queries.where("part = 'train'")
+    weights = {r.k: r.pk for r in W.size_frequencies(queries).collect()}
+    best, value, trace = PV.choose_pivots(t, train, weights, cfg, 2, n, restarts=2, max_failures=70)
+    for r in (0, 1):
+        rose = [x.value for x in trace if x.restart == r and x.accepted]
+        assert rose == sorted(rose)
+    assert len({x.into for x in trace}) > PV.BLOCK
+    pool = [v for _, v in best]
+    stat = CM.statistics(SC.add_scores(t, pool, cfg), train, pool, cfg)
+    assert CM.expected(CM.pruning_power(stat, n, 2), W.size_frequencies(queries), "pp").first().pp == pytest.approx(value)
+    few = t.orderBy("obj_id").limit(2)
+    assert [x for x, _ in PV.choose_pivots(few, train, weights, cfg, 5, 2, restarts=1)[0]] == [r.obj_id for r in few.collect()]
+    sweep = PV.sweep_m(t, train, weights, cfg, n)
+    assert [m for m, _ in sweep] == [2**i for i in range(len(sweep))]
+    assert all(a[1] < b[1] for a, b in zip(sweep, sweep[1:-1], strict=False))
+
+
 def test_measures(cloud):
     t, x = cloud
     cfg = RangeConfig(12, 2, 2, 4)
