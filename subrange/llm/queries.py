@@ -105,6 +105,39 @@ flagged AS (
 SELECT doc_id, count(*) AS n_lines, count(*) FILTER (WHERE gone) AS n_dropped,
        sha256(coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (WHERE NOT gone), '')) AS kept_sha256
 FROM flagged GROUP BY doc_id""",
+    "op6_jaccard_join": r"""
+WITH RECURSIVE split AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+           '[\x20\x09-\x0D]+'), lambda w: w <> '') AS w FROM documents),
+words AS (SELECT doc_id, len(w) AS n, unnest(w) AS word, generate_subscripts(w, 1) AS k FROM split),
+runs AS (
+  SELECT doc_id, n, k, word, lead(word, 1) OVER d AS second, lead(word, 2) OVER d AS third
+  FROM words WINDOW d AS (PARTITION BY doc_id ORDER BY k)),
+grams AS MATERIALIZED (
+  SELECT DISTINCT doc_id, concat_ws(' ', word, second, third) AS g
+  FROM runs WHERE third IS NOT NULL OR (n < 3 AND k = 1)),
+sizes AS (SELECT doc_id, count(*) AS n FROM grams GROUP BY doc_id),
+common AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM grams a JOIN grams b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY ALL),
+links AS MATERIALIZED (
+  SELECT x, y FROM common JOIN sizes p ON p.doc_id = x JOIN sizes q ON q.doc_id = y WHERE 100 * c >= 90 * (p.n + q.n - c)),
+reach AS (SELECT doc_id AS x, doc_id AS y FROM documents UNION SELECT reach.x, links.y FROM reach JOIN links ON links.x = reach.y),
+least AS (SELECT x, min(y) AS component_id FROM reach GROUP BY x)
+SELECT split.doc_id, coalesce(n, 0) AS n_shingles, component_id
+FROM split LEFT JOIN sizes USING (doc_id) JOIN least ON x = split.doc_id""",
+    "op8_substring_dedup": r"""
+WITH split AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda w: w <> '') AS w FROM documents),
+words AS MATERIALIZED (SELECT doc_id, len(w) AS n, unnest(w) AS word, generate_subscripts(w, 1) AS k FROM split),
+windows AS (
+  SELECT doc_id, n, k, string_agg(word, ' ') OVER (PARTITION BY doc_id ORDER BY k ROWS BETWEEN CURRENT ROW AND 34 FOLLOWING) AS run FROM words),
+counted AS (SELECT doc_id, k, count(*) OVER (PARTITION BY run) AS c FROM windows WHERE k + 34 <= n),
+gone AS (SELECT DISTINCT doc_id, unnest(range(k, k + 35)) AS k FROM counted WHERE c > 1),
+judged AS (SELECT words.*, gone.k IS NOT NULL AS gone FROM words LEFT JOIN gone ON gone.doc_id = words.doc_id AND gone.k = words.k),
+kept AS (
+  SELECT doc_id, count(*) FILTER (WHERE gone) AS n_removed, string_agg(word, ' ' ORDER BY k) FILTER (WHERE NOT gone) AS rest
+  FROM judged GROUP BY doc_id)
+SELECT split.doc_id, len(w) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(rest, '')) AS kept_sha256
+FROM split LEFT JOIN kept ON kept.doc_id = split.doc_id""",
     "op9_decontaminate": r"""
 WITH dw AS (
   SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
