@@ -109,11 +109,16 @@ def _draw(objects: DataFrame, count: int, restart: int, seed: int) -> list[tuple
 
 def sweep_m(objects: DataFrame, train: DataFrame, weights: dict[int, float], cfg: RangeConfig, n_objects: int, objective: str = "cc", seed: int = 42) -> list[tuple[int, float]]:
     """(m, value of the pivots chosen) for m = 1, 2, 4, ... up to half the objects, ending after
-    the first m whose value isn't above the one before it."""
+    the first m whose value isn't above the one before it. Each m is chosen by swaps within the
+    first max(BLOCK * DRAWN, 2 m) objects by hash, whose moments come from one pass over all."""
     out: list[tuple[int, float]] = []
-    m = 1
+    table, m = None, 1
     while m <= max(1, n_objects // 2):
-        out.append((m, choose_pivots(objects, train, weights, cfg, m, n_objects, objective, restarts=1, seed=seed)[1]))
+        size = min(n_objects, max(BLOCK * DRAWN, 2 * m))
+        if table is None or table.size < size:
+            drawn = _draw(objects, size, 0, seed)
+            table = CM.table_of(CM.pool_statistics(objects, train, [v for _, v in drawn], cfg), len(drawn), weights, n_objects)
+        out.append((m, table.value(swap_search(table, m, seed=seed, restarts=1, objective=objective)[0], objective)))
         if len(out) > 1 and out[-1][1] <= out[-2][1]:
             break
         m *= 2
