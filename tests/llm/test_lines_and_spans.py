@@ -23,7 +23,7 @@ def sha(x):
     return hashlib.sha256(x if isinstance(x, bytes) else x.encode()).hexdigest()
 
 
-@pytest.mark.parametrize("name", ["op2_line_dedup", "op9_decontaminate"])
+@pytest.mark.parametrize("name", ["op2_line_dedup", "op6_jaccard_join", "op8_substring_dedup", "op9_decontaminate"])
 def test_sql_twins(spark, sf_dir, name):
     con = duckdb.connect()
     for t in ("documents", "benchmark"):
