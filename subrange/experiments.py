@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Iterable
+from collections.abc import Callable, Iterable
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,6 +17,8 @@ from subrange.sources import workload as W
 
 COLUMNS = ("experiment", "vectors", "setting", "n_objects", "est_share", "act_share", "product_share", "candidates", "answers", "scan_pages", "pivot_pages", "column_pages", "merge_pages")
 PAGES = COLUMNS[-4:]
+#: Ranges of query sizes.
+K_RANGES = ((2, 2), (2, 4), (2, 10), (2, 20), (8, 10))
 #: What a query pays for its pages, by method.
 COSTS = tuple(c.replace("pages", "io_ms") for c in PAGES)
 
@@ -50,25 +53,30 @@ def stacked(frames: Iterable[DataFrame]) -> DataFrame:
 
 def k_range(spark: SparkSession, d: str) -> DataFrame:
     """Over the range of query sizes: long ranges prune less."""
-    return stacked(row(spark, "k_range", v, f"{a}-{b}", Setting(spark, d, name=v, n=32, m=5, kmin=a, kmax=b, mu=0.01, sigma=0.005)) for v in ("cust", "level") for a, b in ((2, 2), (2, 4), (2, 10), (2, 20), (8, 10)))
+    return stacked(row(spark, "k_range", v, f"{a}-{b}", Setting(spark, d, name=v, n=32, m=5, kmin=a, kmax=b, mu=0.01, sigma=0.005)) for v in ("cust", "level") for a, b in K_RANGES)
 
 
-def mu(spark: SparkSession, d: str) -> DataFrame:
-    return stacked(row(spark, "mu", "level", str(x), Setting(spark, d, name="level", n=48, m=5, kmin=2, kmax=4, mu=x, sigma=0.0005)) for x in (0.005, 0.008, 0.01, 0.02, 0.05))
+def k_range_wide(spark: SparkSession, d: str, name: str) -> DataFrame:
+    """The same ranges at 64 dimensions."""
+    return stacked(row(spark, "k_range", name, f"{a}-{b}", Setting(spark, d, name=name, n=64, m=5, kmin=a, kmax=b, mu=0.01, sigma=0.005)) for a, b in K_RANGES)
 
 
-def sigma(spark: SparkSession, d: str) -> DataFrame:
-    return stacked(row(spark, "sigma", "level", str(x), Setting(spark, d, name="level", n=48, m=5, kmin=2, kmax=4, mu=0.01, sigma=x)) for x in (0.005, 0.007, 0.01))
+def mu(spark: SparkSession, d: str, name: str = "level", n: int = 48) -> DataFrame:
+    return stacked(row(spark, "mu", name, str(x), Setting(spark, d, name=name, n=n, m=5, kmin=2, kmax=4, mu=x, sigma=0.0005)) for x in (0.005, 0.008, 0.01, 0.02, 0.05))
 
 
-def pivots(spark: SparkSession, d: str) -> DataFrame:
+def sigma(spark: SparkSession, d: str, name: str = "level", n: int = 48) -> DataFrame:
+    return stacked(row(spark, "sigma", name, str(x), Setting(spark, d, name=name, n=n, m=5, kmin=2, kmax=4, mu=0.01, sigma=x)) for x in (0.005, 0.007, 0.01))
+
+
+def pivots(spark: SparkSession, d: str, name: str = "level") -> DataFrame:
     """Over the number of pivots, with pages: more pivots, more score pages."""
-    return stacked(row(spark, "m", "level", str(m), Setting(spark, d, name="level", n=64, m=m, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for m in (2, 4, 6, 8, 10))
+    return stacked(row(spark, "m", name, str(m), Setting(spark, d, name=name, n=64, m=m, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for m in (2, 4, 6, 8, 10))
 
 
-def dimensions(spark: SparkSession, d: str) -> DataFrame:
+def dimensions(spark: SparkSession, d: str, name: str = "level", grid: tuple[int, ...] = (32, 48, 64, 96)) -> DataFrame:
     """Over n, with pages: a row-wise scan grows with n."""
-    return stacked(row(spark, "n", "level", str(n), Setting(spark, d, name="level", n=n, m=5, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for n in (32, 48, 64, 96))
+    return stacked(row(spark, "n", name, str(n), Setting(spark, d, name=name, n=n, m=5, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for n in grid)
 
 
 class Part(Setting):
@@ -80,13 +88,13 @@ class Part(Setting):
         self.objects, self.scored = keep(self.objects), keep(self.scored)
 
 
-def size(spark: SparkSession, d: str) -> DataFrame:
+def size(spark: SparkSession, d: str, name: str = "level", n: int = 32) -> DataFrame:
     """Over N (hash shares of the set), with pages."""
-    return stacked(row(spark, "N", "level", f"{x}%", Part(spark, d, x, name="level", n=32, m=5, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for x in (25, 50, 100))
+    return stacked(row(spark, "N", name, f"{x}%", Part(spark, d, x, name=name, n=n, m=5, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for x in (25, 50, 100))
 
 
-def norms(spark: SparkSession, d: str) -> DataFrame:
-    return stacked(row(spark, "norm", "level", str(p), Setting(spark, d, p=p, name="level", n=32, m=5, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for p in (1, 2, 3, math.inf))
+def norms(spark: SparkSession, d: str, name: str = "level", n: int = 32) -> DataFrame:
+    return stacked(row(spark, "norm", name, str(p), Setting(spark, d, p=p, name=name, n=n, m=5, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for p in (1, 2, 3, math.inf))
 
 
 def bounds(spark: SparkSession, d: str) -> DataFrame:
@@ -124,3 +132,22 @@ def chosen(spark: SparkSession, d: str) -> DataFrame:
 
 
 ALL = {"exp_k_range": k_range, "exp_mu": mu, "exp_sigma": sigma, "exp_m": pivots, "exp_n": dimensions, "exp_N": size, "exp_norm": norms, "exp_ablation_bounds": bounds, "exp_ablation_pivots": chosen}
+
+#: The two sets nearest to those of the reference, with their dimensions for the radius
+#: experiments and their grids of n: pairs of documents' densities and suppliers' walks.
+TWINS = {"pairs": (48, (32, 40, 48, 56, 64)), "walk": (64, (48, 56, 64, 96, 128))}
+
+
+def on_twin(name: str) -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    """X2 to X8 on one of TWINS. A setting takes as long as one of a registered experiment, so
+    these stay out of the registry."""
+    n, grid = TWINS[name]
+    return {
+        "exp_k_range": partial(k_range_wide, name=name),
+        "exp_mu": partial(mu, name=name, n=n),
+        "exp_sigma": partial(sigma, name=name, n=n),
+        "exp_m": partial(pivots, name=name),
+        "exp_n": partial(dimensions, name=name, grid=grid),
+        "exp_N": partial(size, name=name, n=64),
+        "exp_norm": partial(norms, name=name, n=64),
+    }
