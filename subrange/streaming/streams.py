@@ -29,6 +29,13 @@ def drain(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str
     return stream.sparkSession.table(name)
 
 
+def drain_files(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """All that a bounded replay yields by appending, as files that executors write: for results of
+    any size. Both folders must be ones that all machines share."""
+    stream.writeStream.format("parquet").option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start(path).awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(path)
+
+
 def tumbling(events: DataFrame, length: str = "1 day", late: str = "2 days") -> DataFrame:
     """Count and sum by window and type."""
     w = events.withWatermark("ts", late).groupBy(F.window("ts", length), "event_type")
@@ -45,7 +52,11 @@ def sessions(events: DataFrame, gap: str = "12 hours", late: str = "2 days") ->
     return w.agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").alias("start"), F.col("session_window.end").alias("end"), "n")
 
 
-def deduplicated(events: DataFrame, key: str = "event_id", late: str = "2 days") -> DataFrame:
+def deduplicated(events: DataFrame, key: str = "event_id", late: str | None = "2 days") -> DataFrame:
+    """First rows of each key. With a watermark, state is bounded, but rows that come later than
+    that are lost and repeats further apart stay; without one (None) all keys are kept as state."""
+    if late is None:
+        return events.dropDuplicates([key])
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
 
 
