@@ -15,3 +15,15 @@ def test_dedup_counts_files_in_any_order_of_time(spark, tmp_path):
     before = {t.name for t in spark.catalog.listTables()}
     assert QUERIES["stream_dedup"](spark, str(tmp_path)).first().n == 5
     assert {t.name for t in spark.catalog.listTables()} == before  # no table in the driver's memory
+
+
+def test_candidates_are_joined_in_order_without_a_shuffle(spark, sf_dir):
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "1k")  # only what must be broadcast is
+    try:
+        plan = QUERIES["join_refine_smj"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString().splitlines()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert sum("SortMergeJoin" in x for x in plan) == 1
+    pairs = next(i for i, x in enumerate(plan) if "BroadcastHashJoin" in x and "qid" in x)  # candidates with their queries
+    above = plan[next(i for i, x in enumerate(plan) if "SortMergeJoin" in x) : pairs]
+    assert not any("Sort [" in x or "Exchange" in x for x in above)
