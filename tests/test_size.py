@@ -27,3 +27,10 @@ def test_candidates_are_joined_in_order_without_a_shuffle(spark, sf_dir):
     pairs = next(i for i, x in enumerate(plan) if "BroadcastHashJoin" in x and "qid" in x)  # candidates with their queries
     above = plan[next(i for i, x in enumerate(plan) if "SortMergeJoin" in x) : pairs]
     assert not any("Sort [" in x or "Exchange" in x for x in above)
+
+
+def test_scored_stream_stays_out_of_the_driver(spark, sf_dir):
+    before = {t.name for t in spark.catalog.listTables()}
+    got = {(r.obj_id, r.piv_no): (r.lo, r.hi) for r in QUERIES["stream_scored_objects"](spark, sf_dir).collect()}
+    assert {t.name for t in spark.catalog.listTables()} == before
+    assert got == {(r.obj_id, r.piv_no): (r.lo, r.hi) for r in QUERIES["scores_l2"](spark, sf_dir).collect()}
