@@ -1,10 +1,18 @@
 """Entries that failed at 1 GB: whole results by ways that fit, and all tables read by Spark."""
 
 import datetime as dt
+import math
 
 import pytest
+from pyspark.sql import functions as F
 
-from subrange.queries import QUERIES
+from subrange.queries import QUERIES, Setting, page_table  # isort: skip  the registry goes first
+from subrange import experiments as EX
+from subrange import oracles as O
+from subrange.config import dim_cols
+from subrange.plans import costmodel as CM
+from subrange.plans import measures as ME
+from subrange.plans import tally as TA
 
 
 def test_dedup_counts_files_in_any_order_of_time(spark, tmp_path):
@@ -34,3 +42,58 @@ def test_scored_stream_stays_out_of_the_driver(spark, sf_dir):
     got = {(r.obj_id, r.piv_no): (r.lo, r.hi) for r in QUERIES["stream_scored_objects"](spark, sf_dir).collect()}
     assert {t.name for t in spark.catalog.listTables()} == before
     assert got == {(r.obj_id, r.piv_no): (r.lo, r.hi) for r in QUERIES["scores_l2"](spark, sf_dir).collect()}
+
+
+@pytest.mark.parametrize("p", [1, 2, math.inf])
+def test_tally_counts_what_joins_of_all_pairs_count(spark, sf_dir, p):
+    s = Setting(spark, sf_dir, p=p, name="level", m=3, kmin=2, kmax=4, mu=0.05, sigma=0.02).store()
+    n, test = s.objects.count(), s.queries.where("part = 'test'")
+    t = TA.tally(s.objects, s.queries, s.pivots, s.cfg, s.ids, lists=True)
+    at = {q: i for i, q in enumerate(t.batch.qid)}
+    for r in ME.candidate_report(s.scored, s.queries, s.pivots, s.cfg).collect():
+        assert (r.candidates, r.answers) == (t.sums["candidates"][at[r.qid]], t.sums["answers"][at[r.qid]])
+    for r in ME.actual_pruning(s.scored, s.queries, s.pivots, s.ids, s.cfg).collect():
+        assert (r.pruned, r.n_others) == (t.sums["any"][at[r.qid]], t.others)
+    want = ME.error_breakdown(s.scored, test, s.pivots, s.ids, s.cfg).first()
+    each, union = t.shares("test")
+    assert (union, sum(each) / 3) == pytest.approx((want["union"], want.mean_single))
+    pages = page_table(s, n).agg(*[F.avg(c) for c in EX.PAGES]).first()
+    assert [x.mean() for x in EX.page_counts(t, n, O.N, 3)] == pytest.approx(list(pages))
+    moments = {r.piv_no: r for r in CM.score_moments(s.scored, 3).collect()}
+    for i, *x in t.moments:
+        assert x == pytest.approx([moments[i].mu_hi, moments[i].var_hi, moments[i].mu_lo, moments[i].var_lo])
+
+
+def test_experiments_store_no_scores(spark, sf_dir, monkeypatch):
+    monkeypatch.setattr(Setting, "store", lambda self: pytest.fail("a setting was stored"))
+    got = {r.setting: r for r in EX.sigma(spark, sf_dir).collect()}
+    assert list(got) == ["0.005", "0.007", "0.01"]
+    assert all(0 <= r.act_share <= 1 and r.answers <= r.candidates for r in got.values())
+
+
+def _no_pairs(monkeypatch):
+    """Fails where a plan pairs rows by a nested loop."""
+    from pyspark.sql import DataFrame
+
+    join = DataFrame.join
+    monkeypatch.setattr(DataFrame, "join", lambda self, other, on=None, how=None: pytest.fail("rows are paired") if isinstance(on, type(F.lit(1))) else join(self, other, on, how))
+
+
+def test_violations_are_found_and_all_cases_counted(spark, sf_dir, monkeypatch):
+    s = Setting(spark, sf_dir)
+    n, q = s.objects.count(), s.queries.count()
+    broken = s.scored.withColumn("p1_lo", F.when(F.col("obj_id") % 5 == 0, F.col("p1_hi") * 32).otherwise(F.col("p1_lo"))).cache()
+    met = broken.join(s.queries.select("qid", "k", "dims"), F.lit(True))
+    d = F.sqrt(F.aggregate("dims", F.lit(0.0), lambda a, x: a + F.pow(F.get(F.array(*[F.col(c) - v for c, v in zip(dim_cols(O.N), s.pivots[1], strict=True)]), x), F.lit(2.0))))
+    want = met.where((F.col("k") * F.col("p1_lo") > d + 1e-9) | (F.col("k") * F.col("p1_hi") < d - 1e-9)).count()
+    assert want > 0
+    assert TA.violations(broken, s.queries, s.pivots, s.cfg) == (want, 3 * n * q)
+    _no_pairs(monkeypatch)
+    assert tuple(QUERIES["lemma_violations"](spark, sf_dir).first()) == (0, 3 * n * q)
+
+
+def test_joint_pivots_come_without_pairs_as_rows(spark, sf_dir, monkeypatch):
+    _no_pairs(monkeypatch)
+    assert len({r.obj_id for r in QUERIES["pivots_chosen_joint"](spark, sf_dir).collect()}) == O.M
+    got = {r.setting: r for r in QUERIES["exp_ablation_pivots"](spark, sf_dir).collect()}
+    assert got["joint"].joint_share >= got["model"].joint_share
