@@ -3,12 +3,14 @@
 import datetime as dt
 import math
 
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from subrange.queries import QUERIES, Setting, page_table  # isort: skip  the registry goes first
+from subrange.queries import ORACLES, QUERIES, Setting, page_table  # isort: skip  the registry goes first
 from subrange import experiments as EX
 from subrange import oracles as O
+from subrange.baselines import methods as B
 from subrange.config import dim_cols
 from subrange.plans import costmodel as CM
 from subrange.plans import measures as ME
@@ -97,3 +99,19 @@ def test_joint_pivots_come_without_pairs_as_rows(spark, sf_dir, monkeypatch):
     assert len({r.obj_id for r in QUERIES["pivots_chosen_joint"](spark, sf_dir).collect()}) == O.M
     got = {r.setting: r for r in QUERIES["exp_ablation_pivots"](spark, sf_dir).collect()}
     assert got["joint"].joint_share >= got["model"].joint_share
+
+
+@pytest.mark.parametrize(("name", "table", "size"), [("fn_math_phi", "orders", None), ("subspace_counts", "embeddings", 6), ("udtf_subspaces", "embeddings", 560)])
+def test_entries_read_a_given_table(spark, sf_dir, name, table, size):
+    got, con = QUERIES[name](spark, sf_dir), duckdb.connect()
+    assert [f.rsplit("/", 1)[1] for f in got.inputFiles()] == [f"{table}.parquet"]
+    con.sql(f"CREATE VIEW {table} AS SELECT * FROM '{sf_dir}/{table}.parquet'")
+    want = con.sql(ORACLES[name]).df()
+    assert len(want) == (size or con.sql("SELECT count(*) AS n FROM orders").df().n[0])
+    rows = got.toPandas()[list(want.columns)]
+    assert sorted(map(tuple, rows.to_numpy().tolist())) == sorted(map(tuple, want.to_numpy().tolist()))
+
+
+def test_subspaces_of_columns(spark):
+    t = spark.createDataFrame([(n, k) for n in (1, 6, 20, 64) for k in range(1, 7)], "n int, k int")
+    assert all(r.c == math.comb(r.n, r.k) for r in t.select("n", "k", B.subspaces_of(F.col("n"), F.col("k")).alias("c")).collect())
