@@ -115,3 +115,11 @@ def test_entries_read_a_given_table(spark, sf_dir, name, table, size):
 def test_subspaces_of_columns(spark):
     t = spark.createDataFrame([(n, k) for n in (1, 6, 20, 64) for k in range(1, 7)], "n int, k int")
     assert all(r.c == math.comb(r.n, r.k) for r in t.select("n", "k", B.subspaces_of(F.col("n"), F.col("k")).alias("c")).collect())
+
+
+def test_a_row_has_the_pages_of_the_page_table(spark, sf_dir):
+    s = Setting(spark, sf_dir, name="level", m=2, kmin=2, kmax=4, mu=0.01, sigma=0.005)
+    got = EX.row(spark, "n", "level", "32", s, True).first()
+    want = page_table(s.store(), s.objects.count()).agg(*[F.avg(c).alias(c) for c in EX.PAGES]).first()
+    assert [got[c] for c in EX.PAGES] == pytest.approx(list(want), abs=1e-5)
+    assert got.n_objects == s.objects.count() and got.scan_io_ms == pytest.approx(10 * got.scan_pages)
