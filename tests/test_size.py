@@ -11,10 +11,12 @@ from subrange.queries import ORACLES, QUERIES, Setting, page_table  # isort: ski
 from subrange import experiments as EX
 from subrange import oracles as O
 from subrange.baselines import methods as B
-from subrange.config import dim_cols
+from subrange.config import RangeConfig, dim_cols
 from subrange.plans import costmodel as CM
 from subrange.plans import measures as ME
 from subrange.plans import tally as TA
+from subrange.sources import vectors as V
+from subrange.sources import workload as W
 
 
 def test_dedup_counts_files_in_any_order_of_time(spark, tmp_path):
@@ -123,3 +125,48 @@ def test_a_row_has_the_pages_of_the_page_table(spark, sf_dir):
     want = page_table(s.store(), s.objects.count()).agg(*[F.avg(c).alias(c) for c in EX.PAGES]).first()
     assert [got[c] for c in EX.PAGES] == pytest.approx(list(want), abs=1e-5)
     assert got.n_objects == s.objects.count() and got.scan_io_ms == pytest.approx(10 * got.scan_pages)
+
+
+def _passes(monkeypatch):
+    """Counts passes over the objects by Arrow functions."""
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    seen, run = [], DataFrame.mapInArrow
+    monkeypatch.setattr(DataFrame, "mapInArrow", lambda self, *a, **b: (seen.append(1), run(self, *a, **b))[1])
+    return seen
+
+
+def _close(got, want):
+    assert [r.setting for r in got] == [r.setting for r in want]
+    for a, b in zip(got, want, strict=True):
+        assert a.asDict() == pytest.approx(b.asDict(), abs=2e-6)
+
+
+def test_all_numbers_of_pivots_share_a_pass(spark, sf_dir, monkeypatch):
+    seen = _passes(monkeypatch)
+    got = EX.pivots(spark, sf_dir).collect()
+    assert len(seen) == 1
+    _close(got, EX.stacked(EX.row(spark, "m", "level", str(m), Setting(spark, sf_dir, name="level", n=64, m=m, kmin=2, kmax=4, mu=0.01, sigma=0.005), True) for m in (2, 4, 6, 8, 10)).collect())
+
+
+@pytest.mark.parametrize("m", [0, 1, 3])
+def test_more_pivots_than_objects(spark, m):
+    t = spark.createDataFrame([(i, 0.1 * i, 0.5, 0.3 * i) for i in range(m)], "obj_id long, d000 double, d001 double, d002 double")
+    s = Setting.__new__(Setting)
+    s.cfg, s.objects, s.ids, s.pivots, s.m = RangeConfig(3, 2, 1, 2), t, list(range(m)), [[0.1 * i, 0.5, 0.3 * i] for i in range(m)], m
+    s.queries = W.make_queries(t, 4, 1, 2, 0.1, 0.01)
+    got = EX.rows(spark, "m", "few", s, [(str(x), 0, x) for x in (2, 4)], True).collect()
+    assert [r.setting for r in got] == ["2", "4"] and all(r.n_objects == m for r in got)
+    assert got[1].est_share is None and got[1].act_share is None  # every object is a pivot
+
+
+def test_vectors_are_made_once_from_narrow_rows(spark, sf_dir, monkeypatch):
+    from subrange import queries as QU
+
+    made = []
+    monkeypatch.setattr(QU, "_STORED", {})
+    monkeypatch.setattr(V, "normalize", lambda t, f=V.normalize: (made.append(t), f(t))[1])
+    QU.stored_objects(spark, sf_dir, "level", 48)
+    assert "HashAggregate" not in made[0]._jdf.queryExecution().executedPlan().toString()  # what is normalised is stored
+    plan = V.customer_cumulative(spark, sf_dir, 48)._jdf.queryExecution().executedPlan().toString().splitlines()
+    assert "REPARTITION_BY_COL" in next(x for x in plan if "Exchange" in x)  # customers' rows meet before they become columns
