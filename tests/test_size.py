@@ -170,3 +170,10 @@ def test_vectors_are_made_once_from_narrow_rows(spark, sf_dir, monkeypatch):
     assert "HashAggregate" not in made[0]._jdf.queryExecution().executedPlan().toString()  # what is normalised is stored
     plan = V.customer_cumulative(spark, sf_dir, 48)._jdf.queryExecution().executedPlan().toString().splitlines()
     assert "REPARTITION_BY_COL" in next(x for x in plan if "Exchange" in x)  # customers' rows meet before they become columns
+
+
+def test_all_means_of_radii_share_a_draw_and_a_pass(spark, sf_dir, monkeypatch):
+    seen = _passes(monkeypatch)
+    got = EX.mu(spark, sf_dir).collect()
+    assert len(seen) == 1
+    _close(got, EX.stacked(EX.row(spark, "mu", "level", str(x), Setting(spark, sf_dir, name="level", n=48, m=5, kmin=2, kmax=4, mu=x, sigma=0.0005)) for x in (0.005, 0.008, 0.01, 0.02, 0.05)).collect())
